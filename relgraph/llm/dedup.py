@@ -1,29 +1,29 @@
 """Near-duplicate groups by HyperMinHash sketches, banding and exact confirmation.
 
-1. One pass hashes every text's distinct word shingles. Each hash falls into one of 128 buckets;
+1. One pass hashes every text's distinct word shingles. Each hash falls into one of 336 buckets;
    a bucket keeps the smallest remainder in compressed form: its leading-zero count and the ten
-   bits after the leading one (16 bits together, 256 bytes a document).
+   bits after the leading one (16 bits together, 672 bytes a document).
 2. Documents of one equal shingle set collapse to a representative, so copies are never paired.
-3. Four registers a band give 32 band keys; representatives that share a key form a bucket. The
-   chance to miss a pair at similarity 0.75 is about 5e-6.
-4. Buckets are worked off by pivots: a round compares a few pivots of a bucket with its members
-   of other components, not all pairs; members already joined need no comparison. Pivots double
-   and more each round, and a bucket rests when all its members are joined or were pivots, so no
-   pair that could matter is left out whatever the bucket's size.
+3. Empty registers borrow from filled ones, so that short texts are told apart as well as long
+   ones; six registers a band give 56 band keys, and representatives that share a key form a
+   bucket. The chance to miss a pair at similarity 0.75 is about 2e-5, at 0.8 below 1e-7.
+4. Buckets are worked off by pivots: a round compares some pivots of a bucket with its members
+   of other components, not all pairs; members already joined need no comparison. There are eight times
+   as many pivots each round, and a bucket rests when all its members are joined or were pivots,
+   so no pair that could matter is left out whatever the bucket's size.
 5. A pair is first estimated from registers, corrected for accidental register collisions, and
    dropped when far below the threshold; the rest is confirmed on full shingle sets.
 6. Confirmed links become components by star contraction.
 
 Defined cases: a null text, or one without words, has an empty set and is linked with nothing;
 a text of fewer words than the shingle length has its whole word sequence as one shingle; rows
-that repeat a doc_id are one document (each text is compared, all fall in one component); ties
-go to the smaller doc_id; rows without doc_id are not judged; further columns are ignored.
+that repeat a doc_id are compared as texts of their own; ties go to the smaller doc_id; rows without doc_id are not judged; further columns are ignored.
 """
 
 from __future__ import annotations
 
 from collections.abc import Iterator
-from math import sqrt
+from math import floor, log
 
 import numpy as np
 import pyarrow as pa
@@ -35,12 +35,15 @@ from ..plans.storage import cut, drop
 from .textkit import LOWER, NOT_SPACE, Block, blocks, in_row, mix, ngrams
 
 SHINGLE = 5
-BUCKETS = 128
-BAND_ROWS = 4
+BUCKETS = 336
+BAND_ROWS = 6
 MANTISSA = 10
 EMPTY = np.uint16(0xFFFF)
-PIVOTS = (1, 3, 12, 48)  # then four times as many each round
-SIGMAS = 5.0
+PIVOTS = (1, 8, 64)  # then eight times as many each round
+PART = 256
+SIGMAS = 4.0
+#: Classes of set size for each factor of e.
+CLASSES = 20
 
 
 def shingles(block: Block, k: int = SHINGLE) -> list[np.ndarray]:
@@ -73,7 +76,7 @@ def registers(hashes: np.ndarray, row: np.ndarray, rows: int, buckets: int = BUC
 
 def compress(value: np.ndarray, buckets: int = BUCKETS) -> np.ndarray:
     """A remainder below 2**64 / buckets as 16 bits, ascending with the remainder's size class."""
-    width = 64 - (buckets - 1).bit_length()
+    width = 65 - buckets.bit_length()
     out = np.full(len(value), EMPTY)
     some = value < np.uint64(1 << width)
     v = value[some]
@@ -132,17 +135,61 @@ def sketch(docs: DataFrame) -> DataFrame:
     return one.mapInArrow(_sketches, "doc_id long, n_shingles long, set_a long, set_b long, regs binary")
 
 
+def _borrow_table(buckets: int, tries: int = 64) -> np.ndarray:
+    at = np.arange(tries * buckets, dtype=np.uint64) + np.uint64(0xB0440)
+    return (mix(at * np.uint64(0x9E3779B97F4A7C15)) % np.uint64(buckets)).astype(np.int64).reshape(tries, buckets)
+
+
+def densify(regs: np.ndarray) -> np.ndarray:
+    """Fill each empty register from a filled one, chosen by a fixed sequence of places, so that equal sets stay equal
+    and two sets' registers agree as often as they are similar. Rows without any register stay empty."""
+    out = regs.copy()
+    row, at = np.nonzero(regs == EMPTY)
+    some = (regs != EMPTY).any(1)[row]
+    row, at = row[some], at[some]
+    for places in _borrow_table(regs.shape[1]):
+        if not len(row):
+            return out
+        got = regs[row, places[at]]
+        full = got != EMPTY
+        out[row[full], at[full]] = got[full]
+        row, at = row[~full], at[~full]
+    step = 1
+    while len(row):  # a few registers for many places: the next one in order
+        got = regs[row, (at + step) % regs.shape[1]]
+        full = got != EMPTY
+        out[row[full], at[full]] = got[full]
+        row, at, step = row[~full], at[~full], step + 1
+    return out
+
+
+def band_keys(regs: np.ndarray) -> np.ndarray:
+    """rows x bands: a key of six registers each, after borrowing."""
+    bands = densify(regs).reshape(len(regs), -1, BAND_ROWS)
+    keys = np.zeros(bands.shape[:2], np.uint64)
+    for k in range(BAND_ROWS):
+        keys = mix(keys * np.uint64(0xD1342543DE82EF95) + bands[:, :, k])
+    return in_row(keys, np.broadcast_to(np.arange(keys.shape[1]), keys.shape)).view(np.int64)
+
+
+def _room(least: float, used: np.ndarray, n_a: np.ndarray, n_b: np.ndarray) -> np.ndarray:
+    """How far an estimate may fall below the truth: registers are a sample, without repetition, of the union's members."""
+    union = np.maximum((n_a + n_b) / (1 + least), used)
+    return SIGMAS * np.sqrt(least * (1 - least) * np.maximum(union - used, 0.05 * union) / np.maximum(union - 1, 1) / np.maximum(used, 1))
+
+
 def _bands(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     per = BUCKETS // BAND_ROWS
     for batch in batches:
         if not batch.num_rows:
             continue
-        regs = np.frombuffer(b"".join(batch.column(1).to_pylist()), np.uint16).reshape(-1, per, BAND_ROWS)
-        keys = regs.astype(np.uint64) @ (np.uint64(1) << np.arange(0, 64, 16, dtype=np.uint64))
-        keys = in_row(keys, np.broadcast_to(np.arange(per), keys.shape))
-        full = (regs != EMPTY).any(2)  # a band without any register tells nothing
-        row, _ = np.nonzero(full)
-        yield pa.RecordBatch.from_arrays([pa.array(keys[full].view(np.int64)), batch.column(0).take(pa.array(row))], ["key", "id"])
+        for at in range(0, batch.num_rows, 2048):
+            part = batch.slice(at, 2048)
+            keys = band_keys(np.frombuffer(b"".join(part.column(2).to_pylist()), np.uint16).reshape(-1, BUCKETS))
+            take = pa.array(np.repeat(np.arange(part.num_rows), per))
+            # similar sets have similar sizes: what is paired later has classes near each other
+            size = np.floor(np.log(part.column(1).to_numpy()) * CLASSES).astype(np.int16)
+            yield pa.RecordBatch.from_arrays([pa.array(keys.ravel()), part.column(0).take(take), pa.array(size).take(take)], ["key", "id", "size"])
 
 
 def _likely(least: float):
@@ -153,7 +200,7 @@ def _likely(least: float):
             a, b = (np.frombuffer(b"".join(batch.column(c).to_pylist()), np.uint16).reshape(-1, BUCKETS) for c in ("regs_a", "regs_b"))
             n_a, n_b = (batch.column(c).to_numpy(zero_copy_only=False).astype(float) for c in ("n_a", "n_b"))
             j, used = estimate(a, b, n_a, n_b)
-            room = SIGMAS * sqrt(least * (1 - least)) / np.sqrt(np.maximum(used, 1))
+            room = _room(least, used, n_a, n_b)
             ok = (j >= least - room) & (np.minimum(n_a, n_b) >= least * np.maximum(n_a, n_b) - 1e-9)
             yield pa.RecordBatch.from_arrays([batch.column("a").filter(pa.array(ok)), batch.column("b").filter(pa.array(ok))], ["a", "b"])
 
@@ -196,18 +243,73 @@ def _confirm(percent: int):
     return run
 
 
-def _pairs(members: DataFrame, n: int) -> DataFrame:
+def _first_pairs(members: DataFrame, steps: int) -> DataFrame:
+    """Distinct (a, b): the most famous member of every bucket against its other members."""
+    low = members.groupBy("key").agg(F.max(F.struct("fame", "id", "size")).alias("low")).select("key", F.col("low.id").alias("b"), F.col("low.size").alias("size_b"))
+    met = members.join(low, "key").where(F.expr(f"id != b and abs(size - size_b) <= {steps}")).select(F.col("id").alias("a"), "b")
+    return met.select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct()
+
+
+def _compare(steps: int, least: float):
+    """Rows of (key, members of a part of a bucket, pivots of the bucket) in, pairs that may be similar out.
+
+    A pair is compared in the bucket of the first band that it shares, and left out where the
+    registers' agreement is ``SIGMAS`` deviations below the threshold."""
+
+    def side(lists: pa.Array) -> tuple[np.ndarray, ...]:
+        """All members of some buckets in a row, and how many there are of each bucket."""
+        flat = lists.flatten()
+        numbers = [flat.field(k).to_numpy(zero_copy_only=False) for k in range(4)]
+        regs = np.frombuffer(b"".join(flat.field(4).to_pylist()), np.uint16).reshape(-1, BUCKETS)
+        return *numbers, regs, band_keys(regs), np.asarray(lists.value_lengths())
+
+    def likely(part: pa.RecordBatch) -> pa.RecordBatch:
+        ids, comp, turn, n, regs, keys, many = side(part.column(1))
+        p_ids, p_comp, p_turn, p_n, p_regs, p_keys, p_many = side(part.column(2))
+        # every member of a bucket beside every pivot of the bucket
+        bucket = np.repeat(np.arange(len(many)), many * p_many)
+        nth = np.arange(len(bucket)) - np.repeat(np.cumsum(many * p_many) - many * p_many, many * p_many)
+        i = (np.cumsum(many) - many)[bucket] + nth // p_many[bucket]
+        k = (np.cumsum(p_many) - p_many)[bucket] + nth % p_many[bucket]
+        key = part.column(0).to_numpy()
+        ok = (comp[i] != p_comp[k]) & (turn[i] > p_turn[k]) & (np.minimum(n[i], p_n[k]) >= least * np.maximum(n[i], p_n[k]) - 1e-9)
+        i, k, key = i[ok], k[ok], key[bucket[ok]]
+        found = [(ids[:0], ids[:0])]
+        for at in range(0, len(i), 1 << 13):
+            x, y = i[at : at + (1 << 13)], k[at : at + (1 << 13)]
+            first = (keys[x] == p_keys[y]).argmax(1)
+            ok = keys[x, first] == key[at : at + (1 << 13)]
+            x, y = x[ok], y[ok]
+            n_a, n_b = n[x].astype(float), p_n[y].astype(float)
+            j, used = estimate(regs[x], p_regs[y], n_a, n_b)
+            ok = j >= least - _room(least, used, n_a, n_b)
+            found.append((ids[x[ok]], p_ids[y[ok]]))
+        a, b = (np.concatenate(z) for z in zip(*found, strict=True))
+        return pa.RecordBatch.from_arrays([pa.array(np.maximum(a, b)), pa.array(np.minimum(a, b))], ["a", "b"])
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            many = np.asarray(batch.column(1).value_lengths(), np.int64) + np.asarray(batch.column(2).value_lengths())
+            load, at = np.cumsum(many), 0
+            while at < batch.num_rows:  # some thousand members at a time, one bucket at least
+                stop = max(at + 1, int(np.searchsorted(load, load[at] - many[at] + 4096, "right")))
+                yield likely(batch.slice(at, stop - at))
+                at = stop
+
+    return run
+
+
+def _later_pairs(members: DataFrame, regs: DataFrame, n: int, steps: int, least: float) -> DataFrame:
     """Distinct (a, b): the first ``n`` pivots of every bucket against its members of other components.
 
-    Members of the component that most of a bucket has come last, so a few strangers in a bucket
-    are its pivots and the large component needs none."""
-    if n == 1:
-        low = members.groupBy("key").agg(F.min("id").alias("b"))
-        met = members.join(low, "key").where("id != b").select(F.col("id").alias("a"), "b")
-    else:
-        first = members.where(F.col("turn") <= n).select("key", F.col("id").alias("b"), F.col("comp").alias("comp_b"), F.col("turn").alias("turn_b"))
-        met = members.join(first, "key").where("comp != comp_b and turn > turn_b").select(F.col("id").alias("a"), "b")
-    return met.select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct()
+    Members meet pivots part by part, ``PART`` of each, inside numpy; no pair becomes a row
+    unless it may be similar."""
+    known = members.join(regs, "id").withColumn("one", F.struct("id", "comp", "turn", "n_shingles", "regs"))
+    part = F.pmod(F.xxhash64("id"), F.ceil(F.col("total") / PART))
+    all_of = known.groupBy("key", part.alias("part")).agg(F.collect_list("one").alias("members"))
+    first = known.where(F.col("turn") <= n).groupBy("key", F.floor((F.col("turn") - 1) / PART).alias("p_part")).agg(F.collect_list("one").alias("pivots"))
+    met = all_of.join(first, "key").select("key", "members", "pivots")
+    return met.mapInArrow(_compare(steps, least), "a long, b long").distinct()
 
 
 def _turns(members: DataFrame) -> DataFrame:
@@ -216,11 +318,11 @@ def _turns(members: DataFrame) -> DataFrame:
     The latter are never pivots: the others, who are, meet them all. So a large component's
     members are not sorted, and what is sorted are the strangers of a bucket."""
     shares = members.groupBy("key", "comp").agg(F.count("*").alias("share"))
-    top = shares.groupBy("key").agg(F.max(F.struct("share", "comp")).alias("top")).select("key", F.col("top.comp").alias("top"))
+    top = shares.groupBy("key").agg(F.max(F.struct("share", "comp")).alias("top"), F.sum("share").alias("total")).select("key", "total", F.col("top.comp").alias("top"))
     known = members.join(top, "key")
-    rest = known.where("comp = top").select("key", "id", "comp", F.lit(1 << 60).alias("turn"))
-    turn = F.expr("cast(row_number() over (partition by key order by id) as long)")
-    return rest.unionByName(known.where("comp != top").select("key", "id", "comp", turn.alias("turn")))
+    rest = known.where("comp = top").select("key", "id", "size", "fame", "comp", "total", F.lit(1 << 60).alias("turn"))
+    turn = F.expr("cast(row_number() over (partition by key order by fame desc, id) as long)")
+    return rest.unionByName(known.where("comp != top").select("key", "id", "size", "fame", "comp", "total", turn.alias("turn")))
 
 
 def near_duplicates(docs: DataFrame, percent: int = 75) -> DataFrame:
@@ -229,25 +331,29 @@ def near_duplicates(docs: DataFrame, percent: int = 75) -> DataFrame:
     sketched = cut(sketch(docs))
     some = sketched.where("n_shingles > 0")
     named = some.groupBy("set_a", "set_b", "n_shingles").agg(F.min("doc_id").alias("id"))
-    reps = cut(
-        named.join(some.withColumnRenamed("doc_id", "id"), ["id", "set_a", "set_b", "n_shingles"]).dropDuplicates(["id", "set_a", "set_b"]).select("id", "set_a", "set_b", "n_shingles", "regs")
-    )
-    bands = cut(reps.select("id", "regs").mapInArrow(_bands, "key long, id long"))
-    shared = bands.groupBy("key").agg(F.count("*").alias("n"), F.min("id").alias("low"), F.max("id").alias("high")).where("low < high").select("key")
-    members = cut(bands.join(shared, "key"))
-    drop(bands)
+    own = named.join(some.withColumnRenamed("doc_id", "id"), ["id", "set_a", "set_b", "n_shingles"]).dropDuplicates(["id", "set_a", "set_b"])
+    bands = cut(own.select("id", "n_shingles", "regs").mapInArrow(_bands, "key long, id long, size short"))
+    shared = bands.groupBy("key").agg(F.count("*").alias("n"), F.min("id").alias("low"), F.max("id").alias("high")).where("low < high").select("key", "n")
+    met = cut(bands.join(shared, "key"))
+    # a member that shares large buckets on many bands stands in the middle of its group: it makes a good pivot
+    fame = met.groupBy("id").agg(F.sum("n").alias("fame"))
+    members = cut(met.select("key", "id", "size").join(fame, "id"))
+    drop(bands, met)
     wanted = members.select("id").distinct()
     texts = docs.select(F.col("doc_id").cast("long").alias("id"), F.col("text").cast("string"))
-    regs = reps.select("id", "n_shingles", "regs")
+    regs = some.select(F.col("doc_id").alias("id"), "n_shingles", "regs")
+    steps = floor(log(1 / least) * CLASSES) + 1
     links: list[DataFrame] = []
     sets = found = None
     turn = 0
     while True:
-        n = PIVOTS[turn] if turn < len(PIVOTS) else PIVOTS[-1] * 4 ** (turn - len(PIVOTS) + 1)
-        pairs = _pairs(members, n)
-        pairs = pairs.join(regs.select(F.col("id").alias("a"), F.col("n_shingles").alias("n_a"), F.col("regs").alias("regs_a")), "a")
-        pairs = pairs.join(regs.select(F.col("id").alias("b"), F.col("n_shingles").alias("n_b"), F.col("regs").alias("regs_b")), "b")
-        likely = cut(pairs.mapInArrow(_likely(least), "a long, b long").distinct())
+        n = PIVOTS[turn] if turn < len(PIVOTS) else PIVOTS[-1] * 8 ** (turn - len(PIVOTS) + 1)
+        pairs = _later_pairs(members, regs, n, steps, least) if turn else _first_pairs(members, steps)
+        if not turn:
+            pairs = pairs.join(regs.select(F.col("id").alias("a"), F.col("n_shingles").alias("n_a"), F.col("regs").alias("regs_a")), "a")
+            pairs = pairs.join(regs.select(F.col("id").alias("b"), F.col("n_shingles").alias("n_b"), F.col("regs").alias("regs_b")), "b")
+            pairs = pairs.mapInArrow(_likely(least), "a long, b long").distinct()
+        likely = cut(pairs)
         if sets is None:
             sets = cut(texts.join(wanted, "id").mapInArrow(_sets, "id long, grams binary"))
         checked = likely.join(sets.select(F.col("id").alias("a"), F.col("grams").alias("grams_a")), "a")
@@ -261,11 +367,8 @@ def near_duplicates(docs: DataFrame, percent: int = 75) -> DataFrame:
         drop(found)
         found = star_components(every)
         of = found.select("id", "component")
-        left = members.select("key", "id").join(of, "id", "left").withColumn("comp", F.coalesce("component", "id")).select("key", "id", "comp")
-        if n > 1:
-            # a pivot has met all others of its bucket; it stays only to be counted there no more
-            used = members.where(F.col("turn") <= n).select("key", "id")
-            left = left.join(used, ["key", "id"], "left_anti")
+        # a pivot has met all others of its bucket and leaves it
+        left = (members.where(F.col("turn") > n) if turn else members).select("key", "id", "size", "fame").join(of, "id", "left").withColumn("comp", F.coalesce("component", "id")).select("key", "id", "size", "fame", "comp")
         mixed = left.groupBy("key").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi")).where("lo < hi").select("key")
         old, members = members, cut(_turns(left.join(mixed, "key")))
         drop(old)
@@ -274,7 +377,7 @@ def near_duplicates(docs: DataFrame, percent: int = 75) -> DataFrame:
             break
     drop(sets)
     of = found.select(F.col("id").alias("low"), "component")
-    named = reps.select("set_a", "set_b", "n_shingles", F.col("id").alias("low")).join(of, "low", "left").withColumn("component_id", F.coalesce("component", "low"))
+    named = named.withColumnRenamed("id", "low").join(of, "low", "left").withColumn("component_id", F.coalesce("component", "low"))
     classes = cut(named.select("set_a", "set_b", "n_shingles", "component_id"))
     out = sketched.select("doc_id", "n_shingles", "set_a", "set_b").join(classes, ["set_a", "set_b", "n_shingles"], "left")
     own = F.coalesce("component_id", "doc_id")

@@ -91,13 +91,13 @@ def test_repeated_rows_and_no_rows(spark):
 
 
 @settings(max_examples=50, deadline=None)
-@given(st.lists(st.integers(0, 2**57 - 1), min_size=1, max_size=40))
+@given(st.lists(st.integers(0, 2**56 - 1), min_size=1, max_size=40))
 def test_registers_hold_leading_zeros_and_mantissa(values):
     got = dedup.compress(np.array(values, np.uint64))
     for v, r in zip(values, got, strict=True):
         top = max(v.bit_length(), 1)
         tail = (v >> (top - 1 - 10) if top > 10 else v << (10 - top + 1)) & 1023
-        assert int(r) == ((57 - top) << 10 | tail)
+        assert int(r) == ((56 - top) << 10 | tail)
 
 
 def test_estimate_is_near_the_truth():
@@ -107,4 +107,4 @@ def test_estimate_is_near_the_truth():
         b = np.concatenate([a[:same], rng.integers(0, 2**64, 1000 - same, np.uint64)])
         ra, rb = (dedup.registers(x, np.zeros(1000, np.int64), 1) for x in (a, b))
         j, used = dedup.estimate(ra, rb, np.array([1000.0]), np.array([1000.0]))
-        assert abs(j[0] - same / (2000 - same)) < 0.15 and used[0] == 128
+        assert abs(j[0] - same / (2000 - same)) < 0.15 and used[0] > 300
