@@ -1,10 +1,391 @@
-"""All queries of the library and their SQL."""
+"""All queries of the library by name, and their SQL for DuckDB."""
 
 from __future__ import annotations
 
-QUERIES: dict = {}
+from collections.abc import Callable
+
+from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
+
+from . import oracle as O
+from .algos import components, ranking, structure, traversal
+from .baselines import recursion
+from .functions import semiring as S
+from .operators import products
+from .operators.antijoin import STRATEGIES as ANTI
+from .operators.antijoin import anti_join
+from .operators.upsert import STRATEGIES as UPSERT
+from .operators.upsert import union_by_update
+from .plans.capabilities import capabilities
+from .plans.loop import Stats
+from .plans.rules import Literal, Rule, is_xy_stratified
+from .plans.sqltext import graph_sql
+from .sources import graphs
+from .sources.tables import table
+from .streaming import edges as stream
+
+Query = Callable[[SparkSession, str], DataFrame]
+QUERIES: dict[str, Query] = {}
 ORACLES: dict[str, str] = {}
 
 
-def entry(spark, sf_dir):
-    raise NotImplementedError
+def add(name: str, query: Query, sql: str | None = None) -> None:
+    QUERIES[name] = query
+    if sql is not None:
+        ORACLES[name] = sql
+
+
+def _rank(df: DataFrame) -> DataFrame:
+    return df.select("id", F.round("rank", 6).alias("rank"))
+
+
+# ---- graphs, degrees, normalisation
+for _name in graphs.GRAPHS:
+    add(f"graph_{_name}", lambda s, d, n=_name: graphs.GRAPHS[n](s, d).edges, f"with e as ({O.EDGES[_name]}) select src, dst, ew from e")
+for _name in ("page_link", "key_transition"):
+    add(
+        f"degrees_{_name}", lambda s, d, n=_name: products.degrees(graphs.GRAPHS[n](s, d).edges),
+        f"{O.start(_name)} select n.id, (select count(*) from e where e.src = n.id) as out_degree, (select count(*) from e where e.dst = n.id) as in_degree from n",
+    )
+    add(
+        f"normalise_{_name}", lambda s, d, n=_name: products.normalise(graphs.GRAPHS[n](s, d).edges, weighted=True).select("src", "dst", F.round("ew", 6).alias("ew")),
+        f"{O.start(_name)} select src, dst, round(ew / sum(ew) over (partition by src), 6) as ew from e",
+    )
+
+
+def _cube(s: SparkSession, d: str) -> DataFrame:
+    g = graphs.user_key(s, d)
+    ends = g.edges.select(F.lit("out").alias("way"), (F.col("src") % 4).alias("class"), "ew").unionByName(g.edges.select(F.lit("in").alias("way"), (F.col("dst") % 4).alias("class"), "ew"))
+    return ends.cube("way", "class").agg(F.count("*").alias("arcs"), F.sum("ew").alias("weight"))
+
+
+add("cube_degree", _cube, f"with e as ({O.EDGES['user_key']}), x as (select 'out' as way, src % 4 as class, ew from e union all select 'in', dst % 4, ew from e) select way, class, count(*) as arcs, cast(sum(ew) as bigint) as weight from x group by cube (way, class)")
+
+# ---- products in several semirings and orientations
+_MATMAT = {"plus_times": ("sum", "*"), "min_plus": ("min", "+"), "max_plus": ("max", "+"), "max_times": ("max", "*"), "min_times": ("min", "*")}
+for _ring, (_agg, _op) in _MATMAT.items():
+    add(
+        f"op_matmat_{_ring}", lambda s, d, r=_ring: products.matmat((e := graphs.nation_flow(s, d).edges), e, S.SEMIRINGS[r]),
+        f"{O.start('nation_flow')} select a.src, b.dst, cast({_agg}(a.ew {_op} b.ew) as bigint) as ew from e a join e b on a.dst = b.src group by 1, 2",
+    )
+    for _on in ("src", "dst"):
+        _to = "dst" if _on == "src" else "src"
+        add(
+            f"op_matvec_{_ring}_{_on}", lambda s, d, r=_ring, on=_on: products.matvec((g := graphs.key_transition(s, d)).edges, g.nodes.select("id", (F.col("id") % 7 + 1).alias("vw")), S.SEMIRINGS[r], on=on),
+            f"{O.start('key_transition')} select e.{_to} as id, cast({_agg}(ew {_op} (n.id % 7 + 1)) as bigint) as vw from e join n on e.{_on} = n.id group by 1",
+        )
+for _way, _a, _b in (("abt", "dst", "dst"), ("atb", "src", "src")):
+    _l, _r = ("src", "src") if _way == "abt" else ("dst", "dst")
+    add(
+        f"op_matmat_{_way}", lambda s, d, a=_a, b=_b: products.matmat((e := graphs.user_key(s, d).edges), e, S.PLUS_TIMES, a, b),
+        f"{O.start('user_key')} select a.{_l} as src, b.{_r} as dst, cast(sum(a.ew * b.ew) as bigint) as ew from e a join e b on a.{_a} = b.{_b} group by 1, 2",
+    )
+for _ring, _agg, _expr in (("max_min", "max", "least(a.ew, b.ew)"), ("min_max", "min", "greatest(a.ew, b.ew)"), ("or_and", "bit_or", "a.ew & b.ew")):
+    add(
+        f"op_matmat_{_ring}", lambda s, d, r=_ring: products.matmat((e := graphs.nation_flow(s, d).edges), e, S.SEMIRINGS[r]),
+        f"{O.start('nation_flow')} select a.src, b.dst, cast({_agg}({_expr}) as bigint) as ew from e a join e b on a.dst = b.src group by 1, 2",
+    )
+add("op_ewise_add", lambda s, d: products.ewise_add((e := graphs.nation_flow(s, d).edges), products.transpose(e)), f"{O.start('nation_flow')} select src, dst, cast(sum(ew) as bigint) as ew from (select src, dst, ew from e union all select dst, src, ew from e) group by 1, 2")
+add("op_ewise_mul", lambda s, d: products.ewise_mul((e := graphs.nation_flow(s, d).edges), products.transpose(e)), f"{O.start('nation_flow')} select a.src, a.dst, a.ew * b.ew as ew from e a join e b on a.src = b.dst and a.dst = b.src")
+add("op_transpose", lambda s, d: products.transpose(graphs.key_transition(s, d).edges), f"{O.start('key_transition')} select dst as src, src as dst, ew from e")
+add("op_unit_diagonal", lambda s, d: products.with_unit_diagonal((g := graphs.nation_flow(s, d)).edges, g.nodes, S.MIN_PLUS), f"{O.start('nation_flow')} select src, dst, min(ew) as ew from (select src, dst, ew from e union all select id, id, 0 from n) group by 1, 2")
+add("op_semi_join", lambda s, d: products.semi_join(table(s, d, "orders", "o_orderkey", "o_custkey"), table(s, d, "lineitem").select(F.col("l_orderkey").alias("o_orderkey")), ["o_orderkey"]), "select o_orderkey, o_custkey from orders where o_orderkey in (select l_orderkey from lineitem)")
+add("op_difference", lambda s, d: products.difference(table(s, d, "orders", "o_custkey"), table(s, d, "orders").where("o_orderstatus = 'F'").select("o_custkey")), "select o_custkey from orders except select o_custkey from orders where o_orderstatus = 'F'")
+
+
+def _theta(s: SparkSession, d: str) -> DataFrame:
+    bands = s.range(10).select((F.col("id") * 1000.0 - 1000).alias("low"), (F.col("id") * 1000.0 + 250).alias("high"))
+    met = products.theta_join(table(s, d, "customer", "c_custkey", "c_acctbal"), bands, value="c_acctbal", start="low", stop="high", width=1000.0)
+    return met.groupBy("low").agg(F.count("*").alias("n"))
+
+
+add("op_theta_join", _theta, "select b.low, count(*) as n from customer join (select range * 1000.0::double - 1000 as low, range * 1000.0::double + 250 as high from range(10)) b on c_acctbal >= low and c_acctbal < high group by 1")
+
+
+def _asof(s: SparkSession, d: str) -> DataFrame:
+    e = table(s, d, "events", "event_id", "user_id", "ts", "event_type", "value")
+    r = e.where(F.col("event_id") % 3 == 0).select("event_id", "user_id", "ts")
+    v = e.where(F.col("event_id") % 3 == 1).groupBy("user_id", F.col("ts").alias("at")).agg(F.max("value").alias("value"))
+    return products.asof_join(r, v, "user_id", "ts", "at", "value").select("event_id", "value_asof")
+
+
+add("op_asof_join", _asof, "select r.event_id, v.value as value_asof from (select * from events where event_id % 3 = 0) r asof left join (select user_id, ts as at, max(value) as value from events where event_id % 3 = 1 group by 1, 2) v on r.user_id = v.user_id and r.ts >= v.at")
+
+# ---- anti-joins
+for _how in ANTI:
+    add(f"op_antijoin_{_how}", lambda s, d, h=_how: anti_join(table(s, d, "orders", "o_orderkey", "o_custkey"), table(s, d, "lineitem", "l_orderkey"), ("o_orderkey", "l_orderkey"), h), "select o_orderkey, o_custkey from orders where o_orderkey not in (select l_orderkey from lineitem)")
+for _how, _sql in (("not_in", "select o_orderkey from orders where false"), ("left_anti", "select o_orderkey from orders where not exists (select 1 from lineitem where nullif(l_orderkey, 0) = o_orderkey)")):
+    add(f"op_antijoin_null_{_how}", lambda s, d, h=_how: anti_join(table(s, d, "orders", "o_orderkey"), table(s, d, "lineitem").select(F.when(F.col("l_orderkey") != 0, F.col("l_orderkey")).alias("k")).unionByName(s.createDataFrame([(None,)], "k long")), ("o_orderkey", "k"), h), _sql)
+
+# ---- union by update
+_UBU = "select c_custkey, coalesce(s.v, c_acctbal) as c_acctbal from customer left join (select o_custkey, max(o_totalprice) as v from orders where o_custkey % 2 = 0 group by 1) s on c_custkey = s.o_custkey union all select -1, 0.5"
+
+
+def _ubu(s: SparkSession, d: str, how: str) -> DataFrame:
+    r = table(s, d, "customer", "c_custkey", "c_acctbal")
+    new = table(s, d, "orders", "o_custkey", "o_totalprice").where("o_custkey % 2 = 0").groupBy(F.col("o_custkey").alias("c_custkey")).agg(F.max("o_totalprice").alias("c_acctbal"))
+    return union_by_update(r, new.unionByName(s.createDataFrame([(-1, 0.5)], "c_custkey long, c_acctbal double")), ["c_custkey"], how)
+
+
+for _how in UPSERT:
+    add(f"op_ubu_{_how}", lambda s, d, h=_how: _ubu(s, d, h), _UBU if _how != "replace" else "select o_custkey as c_custkey, max(o_totalprice) as c_acctbal from orders where o_custkey % 2 = 0 group by 1 union all select -1, 0.5")
+
+# ---- path-oriented algorithms
+for _mode in ("linear", "squaring"):
+    add(f"tc_{_mode}", lambda s, d, m=_mode: traversal.closure(graphs.turn_chain(s, d), m), O.closure("turn_chain"))
+add("tc_key_transition", lambda s, d: traversal.closure(graphs.key_transition(s, d), "squaring"), O.closure("key_transition"))
+add("sql99_closure", lambda s, d: recursion.sql99_closure(s, graphs.turn_chain(s, d).edges), O.closure("turn_chain"))
+add("sql99_counter", lambda s, d: recursion.sql99_counter(s, 50), "select cast(range as integer) as n from range(1, 51)")
+add("reachable", lambda s, d: s.createDataFrame([(b, traversal.reachable(graphs.turn_chain(s, d), 0, b)) for b in (3, 1000)], "id long, reached boolean"), f"{O.start('turn_chain')}, r as (select 0 as id union select e.dst from r join e on e.src = r.id) select cast(t as bigint) as id, t in (select id from r) as reached from (values (3), (1000)) v(t)")
+for _name, _src, _n in (("turn_chain", 0, 9), ("key_transition", 9, 6)):
+    add(f"bfs_{_name}", lambda s, d, n=_name, x=_src: traversal.bfs(graphs.GRAPHS[n](s, d), x), O.levels(_name, f"id = {_src}", _n))
+add("bfs_schema_hierarchy", lambda s, d: traversal.bfs(graphs.schema_hierarchy(s, d), [0, 8]), O.levels("schema_hierarchy", "id in (0, 8)", 6))
+add("bfs_reverse_depth", lambda s, d: traversal.bfs(graphs.key_transition(s, d), 5, reverse=True, depth=1), f"{O.start('key_transition')} select id, 1 as visited, min(level) as level from (select cast(5 as bigint) as id, 0 as level union all select src, 1 from e where dst = 5) group by id")
+for _name, _n in (("doc_line", 12), ("part_supplier", 6)):
+    _sql = O.fold(_name, "select id, id as vw from n", "{v}.vw", "min", _n, "select id, vw as component from {v}")
+    add(f"wcc_{_name}", lambda s, d, n=_name: traversal.weak_components(graphs.GRAPHS[n](s, d)), _sql)
+    add(f"wcc_star_{_name}", lambda s, d, n=_name: components.star_components(graphs.GRAPHS[n](s, d).edges, "src", "dst"), _sql)
+add("sssp_part_supplier", lambda s, d: traversal.sssp(graphs.part_supplier(s, d), 0), O.fold("part_supplier", "select id, cast(0 as bigint) as vw from n where id = 0", "{v}.vw + a.ew", "min", 9, "select id, vw as dist from {v}"))
+add("sssp_cust_supplier_unit", lambda s, d: traversal.sssp(graphs.cust_supplier(s, d), 0, unit=True), O.fold("cust_supplier", "select id, cast(0 as bigint) as vw from n where id = 0", "{v}.vw + 1", "min", 6, "select id, vw as dist from {v}"))
+add("apsp_nation", lambda s, d: traversal.apsp(graphs.nation_flow(s, d)), O.squaring("nation_flow", 5))
+add("diameter_exact_key_transition", lambda s, d: traversal.diameter(graphs.key_transition(s, d)), O.growth("key_transition", 5))
+add("diameter_sketch_key_transition", lambda s, d: traversal.diameter(graphs.key_transition(s, d), sketch=True))
+
+# ---- always-active algorithms
+for _mode in ("keep", "drop", "teleport"):
+    _init = "0.0" if _mode != "teleport" else "1.0 / (select count(*) from n)"
+    add(f"pagerank_{_mode}_user_key_flow", lambda s, d, m=_mode: _rank(ranking.pagerank(graphs.user_key_flow(s, d), sources=m, init=None if m == "teleport" else 0.0)), O.pagerank("user_key_flow", _mode, _init))
+for _name in ("key_transition", "page_link", "cust_supplier"):
+    add(f"pagerank_{_name}", lambda s, d, n=_name: _rank(ranking.pagerank(graphs.GRAPHS[n](s, d))), O.pagerank(_name))
+add("pagerank_procedural_key_transition", lambda s, d: _rank(recursion.procedural_pagerank(graphs.key_transition(s, d))), O.pagerank("key_transition", "keep", "0.0"))
+add("pagerank_tolerance_page_link", lambda s, d: _rank(ranking.pagerank(graphs.page_link(s, d), iters=60, tolerance=1e-12)), O.pagerank("page_link", iters=20))
+for _how in ("outer_join", "merge", "update_from", "tagged_agg", "anti_union"):
+    add(f"exp1_pagerank_{_how}", lambda s, d, h=_how: _rank(ranking.pagerank(graphs.user_key_flow(s, d), sources="keep", init=0.0, strategy=h)), O.pagerank("user_key_flow", "keep", "0.0"))
+add("exp1_pagerank_replace", lambda s, d: _rank(ranking.pagerank(graphs.user_key_flow(s, d), sources="drop", init=0.0)), O.pagerank("user_key_flow", "drop", "0.0"))
+
+
+def _restart(s: SparkSession, d: str) -> DataFrame:
+    g = graphs.cust_supplier(s, d)
+    seeds = table(s, d, "customer", "c_custkey", "c_nationkey").where("c_nationkey = 3").select((F.col("c_custkey") * 2).alias("id"))
+    seeds = products.semi_join(seeds, g.nodes, ["id"])
+    return _rank(ranking.restart_rank(g, seeds.crossJoin(F.broadcast(seeds.agg((1.0 / F.count("*")).alias("vw"))))))
+
+
+_SEEDS = "select c_custkey * 2 as id from customer where c_nationkey = 3 and c_custkey * 2 in (select id from n)"
+add("restart_rank_cust_supplier", _restart, O.restart("cust_supplier", f"select id, 1.0::double / (select count(*) from ({_SEEDS})) as vw from ({_SEEDS})"))
+add("restart_rank_single_seed", lambda s, d: _rank(ranking.restart_rank(graphs.key_transition(s, d), s.createDataFrame([(9, 1.0)], "id long, vw double"))), O.restart("key_transition", "select cast(9 as bigint) as id, 1.0::double as vw"))
+add("hits_user_key_textbook", lambda s, d: ranking.hits(graphs.user_key(s, d)).select("id", F.round("hub", 6).alias("hub"), F.round("authority", 6).alias("authority")), O.hits("user_key", False, "zero"))
+add("hits_flow_printed", lambda s, d: ranking.hits(graphs.user_key_flow(s, d), orientation="printed", missing="drop").select("id", F.round("hub", 6).alias("hub"), F.round("authority", 6).alias("authority")), O.hits("user_key_flow", True, "drop"))
+add("simrank_nation", lambda s, d: ranking.simrank(graphs.nation_flow(s, d), iters=3).select("src", "dst", F.round("score", 6).alias("score")), O.simrank("nation_flow"))
+
+# ---- ordering, labels, sets, cores, clusters
+_CHAIN = "select o_orderkey as id, cast(row_number() over (partition by o_custkey order by o_orderdate, o_orderkey) - 1 as integer) as level from orders"
+for _how in ("left_anti", "not_exists", "left_outer", "not_in"):
+    add(f"exp1_toposort_{_how}", lambda s, d, h=_how: structure.toposort(graphs.schema_hierarchy(s, d), h), f"{O.start('schema_hierarchy')} select id, (case id % 8 when 0 then 0 when 1 then 1 when 2 then 2 when 3 then 2 when 4 then 3 else 4 end) as level from n")
+add("toposort_order_chain", lambda s, d: structure.toposort(graphs.order_chain(s, d)), _CHAIN)
+add("toposort_fast_order_chain", lambda s, d: structure.toposort(graphs.order_chain(s, d), fast=True), _CHAIN)
+for _depth in (1, 2, 4):
+    add(
+        f"keyword_roots_cust_supplier_d{_depth}",
+        lambda s, d, k=_depth: structure.keyword_roots(graphs.cust_supplier(s, d), s.createDataFrame([(0, 1), (2, 2), (4, 4)], "id long, mask long"), 3, k),
+        O.fold("cust_supplier", "select * from (values (cast(0 as bigint), cast(1 as bigint)), (2, 2), (4, 4)) t(id, vw)", "{v}.vw", "bit_or", _depth, "select id, vw as mask from {v} where vw = 7"),
+    )
+add("labels_embed_knn", lambda s, d: structure.majority_labels(graphs.embed_knn(s, d), table(s, d, "embeddings").select(F.col("vec_id").alias("id"), "label")), O.majority("embed_knn", "select vec_id as id, cast(label as bigint) as label from embeddings", 15))
+for _name, _n in (("doc_line", 7), ("embed_knn", 8)):
+    add(f"independent_set_{_name}", lambda s, d, n=_name: structure.independent_set(graphs.GRAPHS[n](s, d)), O.independent(_name, 42, _n))
+_W = "(id * 2654435761 + 40503 + 7) % 2147483647 % 1000 + 1"
+
+
+def _weighted(s: SparkSession, d: str, name: str):
+    g = graphs.GRAPHS[name](s, d)
+    return type(g)(products.attach_weights(g.nodes.select("id"), 7), g.edges, g.directed)
+
+
+for _name, _n in (("turn_chain", 8), ("order_chain", 12)):
+    add(f"node_matching_{_name}", lambda s, d, n=_name: structure.node_matching(_weighted(s, d, n)), O.matching(_name, _W, _n))
+add("node_matching_edges_part_supplier", lambda s, d: structure.node_matching(graphs.part_supplier(s, d), by="edge"))
+for _way, _strict in (("strict", True), ("ge", False)):
+    add(f"kcore_doc_line_k5_{_way}", lambda s, d, x=_strict: structure.kcore(graphs.doc_line(s, d), 5, x), O.core("doc_line", 5, _strict, 14))
+add("kcore_copart_k80", lambda s, d: structure.kcore(graphs.copart(s, d), 80), O.core("copart", 80, True, 10))
+add("ktruss_doc_line_k6", lambda s, d: structure.ktruss(graphs.doc_line(s, d), 6), O.truss("doc_line", 6, 8))
+add("markov_cluster_nation", lambda s, d: structure.markov_cluster(graphs.nation_flow(s, d)))
+add("bisimulation_turn_chain", lambda s, d: structure.bisimulation((g := graphs.turn_chain(s, d)), g.nodes.select("id", F.lit(0).alias("label"))), None)
+
+
+def _kinds(s: SparkSession, d: str) -> DataFrame:
+    g = graphs.schema_hierarchy(s, d)
+    return structure.bisimulation(g, g.nodes.select("id", (F.col("id") % 8).alias("label")))
+
+
+add("bisimulation_hierarchy", _kinds)
+add("triangles_doc_line", lambda s, d: s.createDataFrame([(structure.triangle_count(graphs.doc_line(s, d)),)], "n long"), f"{O.start('doc_line')}, t as materialized (select distinct least(src, dst) as a, greatest(src, dst) as b from e) select count(*) as n from t p join t q on p.b = q.a join t s on s.a = p.a and s.b = q.b")
+add("core_numbers_doc_line", lambda s, d: structure.core_numbers(graphs.doc_line(s, d)).groupBy("core").agg(F.count("*").alias("n")))
+
+# ---- baselines and their measures
+add("window_pagerank_rows", lambda s, d: recursion.rows_per_level(recursion.windowed_pagerank(graphs.key_transition(s, d), 15)), f"{O.start('key_transition')} select cast(range as integer) as level, (select count(*) from n) as n_rows from range(16)")
+add("window_pagerank_growth", lambda s, d: recursion.rows_per_level(recursion.windowed_pagerank(graphs.user_key(s, d), 1, distinct=False)), f"{O.start('user_key')} select 0 as level, (select count(*) from n) as n_rows union all select 1, (select count(*) from e)")
+add("window_sssp", lambda s, d: recursion.windowed_sssp(graphs.turn_chain(s, d), 0, 9), f"{O.start('turn_chain')}, r as (select cast(0 as bigint) as id, cast(0 as bigint) as dist union select e.dst, r.dist + e.ew from r join e on e.src = r.id) select id, min(dist) as dist from r group by id")
+add("capabilities", lambda s, d: capabilities(s))
+
+
+# ---- the text form
+def _text_pagerank(s: SparkSession, d: str) -> DataFrame:
+    g = graphs.key_transition(s, d)
+    products.normalise(g.edges).createOrReplaceTempView("rg_arcs")
+    g.nodes.createOrReplaceTempView("rg_nodes")
+    out = graph_sql(s, """
+        ITERATE rg_rank(id, vw) FROM (select id, cast(0.0 as double) from rg_nodes)
+        STEP (select a.dst, 0.85 * sum(a.ew * r.vw) + 0.15 / (select count(*) from rg_nodes) from rg_arcs a join rg_rank r on a.src = r.id group by a.dst)
+        UPSERT ON (id) LIMIT 15 STEPS
+        SELECT id, vw as rank FROM rg_rank
+    """)
+    return _rank(out)
+
+
+add("text_pagerank", _text_pagerank, O.pagerank("key_transition", "keep", "0.0"))
+
+
+def _text_closure(s: SparkSession, d: str) -> DataFrame:
+    graphs.turn_chain(s, d).edges.createOrReplaceTempView("rg_turns")
+    return graph_sql(s, "ITERATE rg_reach(src, dst) FROM (select src, dst from rg_turns) STEP (select x.src, y.dst from rg_reach x join rg_reach y on x.dst = y.src) APPEND DISTINCT LIMIT 30 STEPS")
+
+
+add("text_closure_nonlinear", _text_closure, O.closure("turn_chain"))
+
+
+def _text_toposort(s: SparkSession, d: str) -> DataFrame:
+    g = graphs.turn_chain(s, d)
+    g.edges.createOrReplaceTempView("rg_arcs")
+    g.nodes.createOrReplaceTempView("rg_nodes")
+    return graph_sql(s, """
+        ITERATE rg_topo(id, level) FROM (select id, 0 from rg_nodes where id not in (select dst from rg_arcs))
+        LET rg_left AS (select id from rg_nodes n where not exists (select 1 from rg_topo t where t.id = n.id))
+        LET rg_open AS (select a.src, a.dst from rg_arcs a join rg_left l on a.src = l.id)
+        STEP (select l.id, m.top + 1 from rg_left l cross join (select max(level) as top from rg_topo) m
+              where not exists (select 1 from rg_open o where o.dst = l.id))
+        APPEND DISTINCT
+    """)
+
+
+add("text_toposort", _text_toposort, f"select id, cast(row_number() over (partition by conv_id order by turn) - 1 as integer) as level from ({O._TURN})")
+
+
+def _text_hits(s: SparkSession, d: str) -> DataFrame:
+    g = graphs.user_key_flow(s, d)
+    g.edges.createOrReplaceTempView("rg_arcs")
+    g.nodes.createOrReplaceTempView("rg_nodes")
+    out = graph_sql(s, """
+        ITERATE rg_hits(id, hub, authority) FROM (select id, cast(1.0 as double), cast(1.0 as double) from rg_nodes)
+        LET rg_auth AS (select a.src as id, sum(h.hub) as v from rg_arcs a join rg_hits h on a.dst = h.id group by a.src)
+        LET rg_hub AS (select a.dst as id, sum(x.v) as v from rg_arcs a join rg_auth x on a.src = x.id group by a.dst)
+        LET rg_pair AS (select h.id, h.v as hub, x.v as authority from rg_hub h join rg_auth x on h.id = x.id)
+        LET rg_norm AS (select sqrt(sum(hub * hub)) as h, sqrt(sum(authority * authority)) as a from rg_pair)
+        STEP (select p.id, p.hub / n.h, p.authority / n.a from rg_pair p cross join rg_norm n)
+        REPLACE LIMIT 15 STEPS
+    """)
+    return out.select("id", F.round("hub", 6).alias("hub"), F.round("authority", 6).alias("authority"))
+
+
+add("text_hits", _text_hits, O.hits("user_key_flow", True, "drop"))
+
+
+def _safety(s: SparkSession, d: str) -> DataFrame:
+    cases = {
+        "pagerank": [Rule("sent", (Literal("rank", True),)), Rule("rank", (Literal("sent", False, True), Literal("rank"), Literal("sent", True, True)))],
+        "toposort": [Rule("left", (Literal("topo", True),)), Rule("open", (Literal("left", False, True),)), Rule("layer", (Literal("left", False, True), Literal("open", True, True))), Rule("topo", (Literal("topo"), Literal("layer", False, True)))],
+        "self negation": [Rule("p", (Literal("p", True, True),))],
+        "two cycles": [Rule("p", (Literal("p"),)), Rule("q", (Literal("q"),))],
+    }
+    return s.createDataFrame([(k, is_xy_stratified(v).ok) for k, v in cases.items()], "query string, safe boolean")
+
+
+add("xy_safety", _safety, "select * from (values ('pagerank', true), ('toposort', true), ('self negation', false), ('two cycles', false)) t(query, safe)")
+
+# ---- combined with relations
+add(
+    "rank_by_nation",
+    lambda s, d: structure.topk_per_group(
+        _rank(ranking.pagerank(graphs.cust_supplier(s, d))).join(table(s, d, "customer").select((F.col("c_custkey") * 2).alias("id"), "c_nationkey"), "id"), "c_nationkey", 3
+    ).select("c_nationkey", "turn", "id", "rank"),
+    O.pagerank("cust_supplier", out="select c_nationkey, cast(turn as integer) as turn, id, rank from (select c_nationkey, id, round(vw, 6) as rank, row_number() over (partition by c_nationkey order by round(vw, 6) desc, id) as turn from {v} join customer on id = c_custkey * 2) where turn <= 3"),
+)
+add(
+    "components_labels",
+    lambda s, d: components.star_components(graphs.doc_line(s, d).edges, "src", "dst").join(table(s, d, "labels").withColumnRenamed("doc_id", "id"), "id").groupBy("component").agg(F.count("*").alias("labelled"), F.sum("toxic").alias("toxic"), F.sum(1 - F.col("quality")).alias("low")),
+    O.fold("doc_line", "select id, id as vw from n", "{v}.vw", "min", 12, "select vw as component, count(*) as labelled, cast(sum(toxic) as bigint) as toxic, cast(sum(1 - quality) as bigint) as low from {v} join labels on id = doc_id group by vw"),
+)
+
+
+def _rank_in_component(s: SparkSession, d: str) -> DataFrame:
+    """PageRank inside the largest component: one algorithm feeds another."""
+    g = graphs.doc_line(s, d)
+    of = components.star_components(g.edges, "src", "dst")
+    top = of.groupBy("component").count().orderBy(F.col("count").desc(), "component").limit(1).select("component")
+    inside = of.join(F.broadcast(top), "component", "left_semi").select("id")
+    arcs = g.edges.join(inside.select(F.col("id").alias("src")), "src", "left_semi")
+    return _rank(ranking.pagerank(type(g).of(arcs, False)))
+
+
+add("rank_in_largest_component", _rank_in_component)
+
+
+# ---- measures of the experiments
+def _iterations(s: SparkSession, d: str) -> DataFrame:
+    rows = []
+    for name, run in (
+        ("toposort_order_chain", lambda st: structure.toposort(graphs.order_chain(s, d), stats=st)),
+        ("independent_set_doc_line", lambda st: structure.independent_set(graphs.doc_line(s, d), stats=st)),
+        ("node_matching_turn_chain", lambda st: structure.node_matching(_weighted(s, d, "turn_chain"), stats=st)),
+        ("kcore_doc_line_k5", lambda st: structure.kcore(graphs.doc_line(s, d), 5, stats=st)),
+    ):
+        st = Stats()
+        n = run(st).count()
+        rows.append((name, st.iterations, n))
+    return s.createDataFrame(rows, "measure string, iterations int, n_rows long")
+
+
+add("measure_iterations", _iterations)
+
+
+# ---- streams
+def _events(s: SparkSession, d: str) -> DataFrame:
+    return stream.edge_stream(s, f"{d}/event[s].parquet", f"{d}/events.parquet")
+
+
+def _day(df: DataFrame) -> DataFrame:
+    return df.select(F.date_format("w.start", "yyyy-MM-dd HH:mm").alias("start"), "n")
+
+
+_SLIDE = "select strftime(x, '%Y-%m-%d %H:%M') as start, count(*) as n from (select unnest(generate_series(date_trunc('day', ts) - interval 6 day, date_trunc('day', ts), interval 1 day)) as x from events) group by 1"
+add("stream_tumbling", lambda s, d: _day(stream.replay(stream.tumbling(_events(s, d)), "complete")), "select strftime(date_trunc('day', ts), '%Y-%m-%d %H:%M') as start, count(*) as n from events group by 1")
+add("stream_sliding", lambda s, d: stream.replay(stream.sliding(_events(s, d)), "complete").select("n"), None)
+add("stream_sessions", lambda s, d: stream.replay(stream.sessions(_events(s, d)), "complete").groupBy("src").agg(F.sum("n").alias("n")), "select user_id as src, count(*) as n from events group by 1")
+add("stream_dedupe", lambda s, d: stream.replay(stream.deduped(_events(s, d)), "append").select("event_id"), "select event_id from events")
+add("stream_static_join", lambda s, d: stream.replay(stream.with_static(_events(s, d), graphs.user_key(s, d).nodes.select(F.col("id"), (F.col("id") % 3).alias("label"))), "append").select("event_id", "label"), f"with e as ({O.EDGES['user_key']}), n as (select src as id from e union select dst from e) select event_id, id % 3 as label from events left join n on user_id = id")
+
+
+def _stream_state(s: SparkSession, d: str) -> DataFrame:
+    state = stream.KeyedState(s.createDataFrame([], "id long, vw double"), ["id"])
+    stream.replay(_events(s, d), "append", lambda batch, k: state(stream.last_value(batch), k))
+    return state.df
+
+
+add("stream_upsert", _stream_state, "select user_id as id, arg_max(value, row(ts, event_id)) as vw from events group by 1")
+
+
+def _stream_components(s: SparkSession, d: str) -> DataFrame:
+    inc = stream.IncrementalComponents(s)
+    arcs = graphs.doc_line(s, d).edges
+    for k in range(3):
+        inc.add(arcs.where(F.pmod(F.col("src") + F.col("dst"), F.lit(3)) == k))
+    return inc.df
+
+
+add("stream_components", _stream_components, ORACLES["wcc_doc_line"])
+
+
+def entry(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The twenty customers of the highest rank in the graph of customers and suppliers."""
+    ranked = ranking.pagerank(graphs.cust_supplier(spark, sf_dir))
+    names = table(spark, sf_dir, "customer", "c_custkey", "c_name", "c_nationkey").withColumn("id", F.col("c_custkey") * 2)
+    return names.join(ranked, "id").orderBy(F.col("rank").desc(), "id").limit(20).select("c_custkey", "c_name", "c_nationkey", F.round("rank", 6).alias("rank"))
