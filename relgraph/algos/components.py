@@ -2,6 +2,10 @@
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -22,6 +26,32 @@ def _stars(edges: DataFrame) -> DataFrame:
     return small.unionByName(low.select("a", F.col("m").alias("b"))).distinct()
 
 
+#: So many arcs are finished in one task; above it, and until a round gets below it, stars are contracted.
+SMALL = 100_000
+
+
+def _finish(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Components of a counted, small number of arcs by union-find."""
+    root: dict[int, int] = {}
+
+    def find(x: int) -> int:
+        top = x
+        while root[top] != top:
+            top = root[top]
+        while root[x] != top:
+            root[x], x = top, root[x]
+        return top
+
+    for batch in batches:
+        for a, b in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
+            for x in (a, b):
+                root.setdefault(x, x)
+            low, high = sorted((find(a), find(b)))
+            root[high] = low
+    ids = np.fromiter(root, np.int64, len(root))
+    yield pa.RecordBatch.from_arrays([pa.array(ids), pa.array([find(int(x)) for x in ids], pa.int64())], ["id", "component"])
+
+
 def star_components(links: DataFrame, a: str = "a", b: str = "b", max_rounds: int = 64) -> DataFrame:
     """Every node of ``links`` with the smallest node of its component: (id, component).
 
@@ -35,6 +65,10 @@ def star_components(links: DataFrame, a: str = "a", b: str = "b", max_rounds: in
         state = now.agg(F.count("*"), F.expr("bit_xor(xxhash64(a, b))"), F.sum(F.expr("pmod(xxhash64(b, a), 1000003)"))).first()
         if state == seen or not state[0]:
             break
+        if state[0] <= SMALL:
+            out = cut(now.coalesce(1).select(F.col("a").cast("long"), F.col("b").cast("long")).mapInArrow(_finish, "id long, component long"))
+            drop(now)
+            return out
         seen, old = state, now
         now = cut(_stars(now))
         drop(old)
