@@ -313,16 +313,18 @@ def _later_pairs(members: DataFrame, regs: DataFrame, n: int, steps: int, least:
 
 
 def _turns(members: DataFrame) -> DataFrame:
-    """Number the members of each unsettled bucket but those of its most frequent component.
+    """The buckets of several components, with their members but those of the most frequent component numbered.
 
     The latter are never pivots: the others, who are, meet them all. So a large component's
     members are not sorted, and what is sorted are the strangers of a bucket."""
     shares = members.groupBy("key", "comp").agg(F.count("*").alias("share"))
-    top = shares.groupBy("key").agg(F.max(F.struct("share", "comp")).alias("top"), F.sum("share").alias("total")).select("key", "total", F.col("top.comp").alias("top"))
-    known = members.join(top, "key")
+    top = shares.groupBy("key").agg(F.max(F.struct("share", "comp")).alias("top"), F.sum("share").alias("total"), F.count("*").alias("comps"))
+    known = cut(members.join(top.where("comps > 1").select("key", "total", F.col("top.comp").alias("top")), "key"))
     rest = known.where("comp = top").select("key", "id", "size", "fame", "comp", "total", F.lit(1 << 60).alias("turn"))
     turn = F.expr("cast(row_number() over (partition by key order by fame desc, id) as long)")
-    return rest.unionByName(known.where("comp != top").select("key", "id", "size", "fame", "comp", "total", turn.alias("turn")))
+    out = rest.unionByName(known.where("comp != top").select("key", "id", "size", "fame", "comp", "total", turn.alias("turn")))
+    out.known = known
+    return out
 
 
 def near_duplicates(docs: DataFrame, percent: int = 75) -> DataFrame:
@@ -360,18 +362,19 @@ def near_duplicates(docs: DataFrame, percent: int = 75) -> DataFrame:
         checked = checked.join(sets.select(F.col("id").alias("b"), F.col("grams").alias("grams_b")), "b")
         new = cut(checked.mapInArrow(_confirm(percent), "a long, b long").distinct())
         drop(likely)
-        links.append(new)
-        every = links[0]
-        for more in links[1:]:
-            every = every.unionByName(more)
-        drop(found)
-        found = star_components(every)
+        if found is None or not new.isEmpty():
+            links.append(new)
+            every = links[0]
+            for more in links[1:]:
+                every = every.unionByName(more)
+            drop(found)
+            found = star_components(every)
         of = found.select("id", "component")
         # a pivot has met all others of its bucket and leaves it
         left = (members.where(F.col("turn") > n) if turn else members).select("key", "id", "size", "fame").join(of, "id", "left").withColumn("comp", F.coalesce("component", "id")).select("key", "id", "size", "fame", "comp")
-        mixed = left.groupBy("key").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi")).where("lo < hi").select("key")
-        old, members = members, cut(_turns(left.join(mixed, "key")))
-        drop(old)
+        numbered = _turns(left)
+        old, members = members, cut(numbered)
+        drop(old, numbered.known)
         turn += 1
         if members.isEmpty():
             break
