@@ -12,7 +12,7 @@ from pyspark.sql import types as T
 def read_edge_list(spark: SparkSession, path: str, sep: str = " ") -> DataFrame:
     """Text lines "src dst [weight]"; # starts a comment; parallel edges are added up."""
     schema = T.StructType([T.StructField("src", T.LongType()), T.StructField("dst", T.LongType()), T.StructField("ew", T.DoubleType())])
-    raw = spark.read.csv(path, sep=sep, comment="#", schema=schema, mode="DROPMALFORMED", enforceSchema=True)
+    raw = spark.read.csv(path, sep=sep, comment="#", schema=schema, mode="PERMISSIVE", enforceSchema=True)
     return raw.where("src is not null and dst is not null").groupBy("src", "dst").agg(F.sum(F.coalesce("ew", F.lit(1.0))).alias("ew"))
 
 
