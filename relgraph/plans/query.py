@@ -28,6 +28,8 @@ class SchemaMismatchError(QueryError):
 
 
 _NEGATIVE = ("Aggregate", "Distinct", "Except", "Window", "LateralJoin")
+#: Aggregates without GROUP BY are still plain projections in a parsed plan.
+_AGGREGATES = frozenset("sum count min max avg mean min_by max_by first last any every some bool_or bool_and bit_or bit_and bit_xor collect_list collect_set stddev variance approx_count_distinct percentile median mode".split())
 
 
 def references(spark: SparkSession, sql: str) -> list[tuple[str, bool]]:
@@ -48,6 +50,12 @@ def references(spark: SparkSession, sql: str) -> list[tuple[str, bool]]:
         if name == "InSubquery":
             plan(e.query().plan(), negative)
 
+    def aggregates(e) -> bool:
+        if e.getClass().getSimpleName() == "UnresolvedFunction" and e.nameParts().mkString(".").lower() in _AGGREGATES:
+            return True
+        kids = e.children()
+        return any(aggregates(kids.apply(i)) for i in range(kids.size()))
+
     def plan(p, negative: bool) -> None:
         name = p.getClass().getSimpleName()
         if name == "UnresolvedRelation":
@@ -55,6 +63,7 @@ def references(spark: SparkSession, sql: str) -> list[tuple[str, bool]]:
             return
         own = negative or name in _NEGATIVE
         exprs = p.expressions()
+        own = own or any(aggregates(exprs.apply(i)) for i in range(exprs.size()))
         for i in range(exprs.size()):
             text = exprs.apply(i).getClass().getSimpleName()
             expression(exprs.apply(i), own or text == "UnresolvedWindowExpression")
