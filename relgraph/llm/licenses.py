@@ -109,17 +109,22 @@ def spans(docs: DataFrame, **phrases: dict[str, str]) -> DataFrame:
         F.max("n_words").alias("n_words"), F.count("*").alias("votes"), F.bit_or(F.expr("shiftleft(1L, at)")).alias("mask"), F.min("place").alias("low"), F.max("place").alias("high")
     )
     named = votes.join(F.broadcast(names), "template", "left")
-    exact = named.where("is_base and votes = size").select("row", "doc_id", "template", "n_words", "label", "is_base", F.col("line").alias("first_word"), F.col("high").alias("last_word"), F.lit(1.0).alias("cover"))
+    # a base phrase, and the row that every text has, is a span by itself; a notice's neighbouring diagonals are one span
     along = Window.partitionBy("row", "doc_id", "template").orderBy("line")
-    step = F.when(F.col("line") - F.lag("line").over(along) <= MAX_STEP, 0).otherwise(1)
-    merged = named.where("not is_base").withColumn("new", step).withColumn("span", F.sum("new").over(along))
-    merged = merged.groupBy("row", "doc_id", "template", "span").agg(
-        F.max("n_words").alias("n_words"), F.first("label").alias("label"), F.first("size").alias("size"), F.bit_or("mask").alias("mask"), F.min("low").alias("first_word"), F.max("high").alias("last_word")
-    )
-    merged = merged.withColumn("cover", F.bit_count("mask") / F.col("size")).where((F.col("cover") >= MIN_COVER) & (F.col("last_word") - F.col("first_word") <= 1.5 * F.col("size") + MAX_STEP))
-    fields = ["row", "doc_id", "template", "n_words", "label", "is_base", "first_word", "last_word", "cover"]
-    none = named.where(F.col("template") == PRESENT).select("row", "doc_id", "template", "n_words", "label", "is_base", F.lit(None).cast("long").alias("first_word"), F.lit(None).cast("long").alias("last_word"), F.lit(0.0).alias("cover"))
-    return exact.unionByName(merged.withColumn("is_base", F.lit(False)).select(fields)).unionByName(none)
+    near = ~F.coalesce("is_base", F.lit(True)) & (F.col("line") - F.lag("line").over(along) <= MAX_STEP)
+    merged = named.withColumn("span", F.sum(F.when(near, 0).otherwise(1)).over(along)).groupBy("row", "doc_id", "template", "span").agg(
+        F.max("n_words").alias("n_words"), F.first("label").alias("label"), F.first("is_base").alias("is_base"), F.first("size").alias("size"), F.max("votes").alias("votes"),
+        F.bit_or("mask").alias("mask"), F.min("line").alias("line"), F.min("low").alias("low"), F.max("high").alias("high"),
+    )
+    cover = F.bit_count("mask") / F.col("size")
+    whole = F.col("is_base") & (F.col("votes") == F.col("size"))
+    enough = ~F.col("is_base") & (cover >= MIN_COVER) & (F.col("high") - F.col("low") <= 1.5 * F.col("size") + MAX_STEP)
+    found = merged.where((F.col("template") == PRESENT) | whole | enough)
+    seen = F.col("template") != PRESENT
+    return found.select(
+        "row", "doc_id", "template", "n_words", "label", "is_base", F.when(seen, F.when(F.col("is_base"), F.col("line")).otherwise(F.col("low"))).alias("first_word"),
+        F.when(seen, F.col("high")).alias("last_word"), F.when(seen, cover).otherwise(0.0).alias("cover"),
+    )
 
 
 def scan(docs: DataFrame, **phrases: dict[str, str]) -> DataFrame:
