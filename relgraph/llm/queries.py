@@ -98,9 +98,68 @@ select conv_id, part, speaker, count(*) as n_turns, cast(sum(case when role = sp
 from piece group by conv_id, part, speaker
 """
 
-_EDGES = " ".join(
-    f"""when ending[{n}] then '{h}{p}'"""
-    for n, (_, h, p) in enumerate(sorted(urls.RULES, key=lambda r: (-len(r[1] + r[2]), r[1] + r[2])), 1)
-)
+_AZ = "'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'"
+_WORDS = r"'[^\x20\x09-\x0D]+'"
+
+
+def _rules_sql() -> str:
+    """Base counts, and the characters that repeated windows and lines cover."""
+    ctes = [
+        f"d as (select doc_id, coalesce(text, '') as text, regexp_extract_all(coalesce(text, ''), {_WORDS}) as ws from documents)",
+        "w as materialized (select doc_id, unnest(range(1, len(ws) + 1)) as pos, unnest(ws) as word from d)",
+        "lines as (select doc_id, unnest(range(1, len(string_split(text, chr(10))) + 1)) as line_no, unnest(string_split(text, chr(10))) as line from d)",
+        f"again as (select doc_id, line from (select *, row_number() over (partition by doc_id, line order by line_no) as r from lines where regexp_matches(line, {_WORDS})) where r > 1)",
+        f"dl as (select doc_id, count(*) as n, sum(len(array_to_string(regexp_extract_all(line, {_WORDS}), ''))) as chars from again group by 1)",
+    ]
+    for n in (3, *quality_rules.MAX_COVERED):
+        ctes += [
+            f"g{n} as (select d.doc_id, i as pos, array_to_string(ws[i:i + {n - 1}], ' ') as g from d, unnest(range(1, greatest(1, len(ws) - {n - 2}))) t(i))",
+            f"h{n} as (select doc_id, pos from (select *, count(*) over (partition by doc_id, g) as c from g{n}) where c > 1)",
+            f"c{n} as (select x.doc_id, count(*) as n, sum(len(w.word)) as chars from (select distinct doc_id, pos + k as pos from h{n}, range({n}) t(k)) x join w on w.doc_id = x.doc_id and w.pos = x.pos group by 1)",
+        ]
+    fine = " and ".join([f"coalesce(dl.chars, 0) <= {quality_rules.MAX_LINES} * word_chars", *(f"coalesce(c{n}.chars, 0) <= {most} * word_chars" for n, most in quality_rules.MAX_COVERED.items())])
+    joins = " ".join(f"left join c{n} on c{n}.doc_id = b.doc_id" for n in (3, *quality_rules.MAX_COVERED))
+    failed = f"(n_words < {quality_rules.MIN_WORDS} or 100 * coalesce(c3.n, 0) > {quality_rules.MAX_REPEAT_PERCENT} * n_words)"
+    return (
+        f"with {', '.join(ctes)}, b as (select doc_id, cast(len(ws) as bigint) as n_words, cast(len(array_to_string(ws, '')) as bigint) as word_chars, "
+        "cast(len(regexp_replace(text, '[^#*$%&|<>]', '', 'g')) as bigint) as n_symbols from d) "
+        f"select b.doc_id, n_words, word_chars, n_symbols, coalesce(dl.n, 0) as n_dup_lines, coalesce(c3.n, 0) as n_repeat_words, {failed} as base_failed, "
+        f"not {failed} and {fine} as kept from b left join dl on dl.doc_id = b.doc_id {joins}"
+    )
+
+
+_NEAR = f"""
+with recursive w as (select doc_id, regexp_extract_all(translate(coalesce(text, ''), {_AZ}), {_WORDS}) as ws from documents),
+s as materialized (select distinct doc_id, case when len(ws) < 5 then array_to_string(ws, ' ') else array_to_string(ws[i:i + 4], ' ') end as g
+  from w, unnest(range(1, greatest(2, len(ws) - 3))) t(i) where len(ws) > 0),
+n as materialized (select doc_id, count(*) as n from s group by 1),
+p as (select a.doc_id as a, b.doc_id as b, count(*) as i from s a join s b on a.g = b.g and a.doc_id < b.doc_id group by 1, 2),
+l as materialized (select a, b from p join n x on x.doc_id = a join n y on y.doc_id = b where 100 * i >= 75 * (x.n + y.n - i)),
+r as (select doc_id, doc_id as c from documents union select m.b, r.c from r join (select a, b from l union all select b, a from l) m on m.a = r.doc_id)
+select r.doc_id, coalesce(max(n.n), 0) as n_shingles, min(c) as component_id, r.doc_id = min(c) as kept from r left join n on n.doc_id = r.doc_id group by r.doc_id
+"""
+
+
+def _urls_sql() -> str:
+    host, path = f"translate(regexp_extract(coalesce(url, ''), '://([^/?#]*)', 1), {_AZ})", "regexp_extract(coalesce(url, ''), '://[^/?#]*([^?#]*)', 1)"
+    order = sorted(urls.RULES, key=lambda r: (-len(r[1] + r[2]), r[1] + r[2]))
+    case = lambda out: "case " + " ".join(f"when (host = '{h}' or ends_with(host, '.{h}')) and starts_with(path, '{p}') then '{h + p if out else kind}'" for kind, h, p in order) + " end"
+    tokens = (
+        "list_distinct(list_concat(['s:' || regexp_extract(url, '^([A-Za-z]+)://', 1)], list_transform(string_split(host, '.'), lambda x: 'h:' || x), "
+        r"list_transform(list_filter(string_split_regex(lower(path), '[^\p{L}]+'), lambda x: x <> ''), lambda x: 'p:' || x), list_transform(regexp_extract_all(url, '[?&]([^=&#]+)=', 1), lambda x: 'q:' || x)))"
+    )
+    return (
+        f"with u as (select page_id, url, {host} as host, {path} as path from pages), "
+        f"t as materialized (select *, row_number() over () as row, case when contains(coalesce(url, ''), '://') then {tokens} else [] end as tokens from u), "
+        "lab as (select doc_id, max(toxic) as toxic from labels where toxic is not null group by 1), "
+        r"known as materialized (select t.row, tokens, lab.toxic = 1 as bad from t join lab on lab.doc_id = try_cast(nullif(regexp_extract(url, '://[^/?#]*/[a-z]+/([0-9]+)', 1), '') as bigint)), "
+        f"lim as (select count(*) as n, greatest({urls.MIN_SUPPORT}, {urls.MIN_COUNT}.0 / greatest(count(*), 1)) as least from known), "
+        "k as (select row, bad, unnest(tokens) as token from known), "
+        "pairs as (select a.token as x, b.token as y, count(*) as c, sum(case when a.bad then 1 else 0 end) as bad from k a join k b on a.row = b.row and a.token <= b.token group by 1, 2), "
+        f"mined as (select x, y from pairs, lim where pairs.bad >= least * lim.n * (1 - 1e-12) and pairs.bad >= {urls.MIN_CONFIDENCE} * c and least <= 1), "
+        "hit as (select t.row, min(case when x = y then x else x || '+' || y end) as mined from t join mined on list_contains(t.tokens, x) and list_contains(t.tokens, y) group by 1) "
+        f"select page_id, host, path, {case(True)} as rule, coalesce({case(False)}, case when mined is not null then 'block' else 'allow' end) as verdict, mined from t left join hit using (row)"
+    )
+
 
-ORACLES: dict[str, str] = {"op1_chat_rotation": _CHAT}
+ORACLES: dict[str, str] = {"op1_chat_rotation": _CHAT, "op5_quality_rules": _rules_sql(), "op8_url_rules": _urls_sql(), "op9_near_duplicates": _NEAR}
