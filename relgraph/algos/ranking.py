@@ -44,11 +44,12 @@ def pagerank(
     ``init`` is 1/n if None. ``dangling="uniform"`` hands the rank of nodes without outgoing arcs to all."""
     if sources not in ("teleport", "keep", "drop") or dangling not in ("ignore", "uniform"):
         raise ValueError("unknown mode")
-    e = cut(normalise(g.edges, "src", weighted))
-    n = g.nodes.count()
-    start = 1.0 / n if init is None else float(init)
+    arcs, nodes = cut(g.edges.select("src", "dst", "ew")), cut(g.nodes.select("id"))
+    e = cut(normalise(arcs, "src", weighted))
+    drop(arcs)
+    n = nodes.count()
+    start = (1.0 / n if n else 0.0) if init is None else float(init)
     base = (1 - c) / n if n else 0.0
-    nodes = cut(g.nodes.select("id"))
     lost = nodes.join(e.select(F.col("src").alias("id")).distinct(), "id", "left_anti") if dangling == "uniform" else None
 
     def step(v: DataFrame) -> DataFrame:
@@ -71,7 +72,9 @@ def pagerank(
 
 def restart_rank(g: Graph, restart: DataFrame, c: float = 0.85, iters: int = 15, chain: int = CHAIN) -> DataFrame:
     """(id, rank) with teleports to ``restart`` (id, vw, sum 1); with vw = 1/n everywhere it is PageRank."""
-    e = cut(normalise(g.edges, "src"))
+    arcs = cut(g.edges.select("src", "dst", "ew"))
+    e = cut(normalise(arcs, "src"))
+    drop(arcs)
     back = cut(g.nodes.select("id").join(restart.select("id", F.col("vw").alias("_p")), "id", "left").select("id", F.coalesce("_p", F.lit(0.0)).alias("_p")))
 
     def step(v: DataFrame) -> DataFrame:
@@ -89,21 +92,20 @@ def hits(g: Graph, iters: int = 15, orientation: str = "textbook", missing: str
     if orientation not in ("textbook", "printed") or missing not in ("zero", "drop") or norm not in ("l2", "l1"):
         raise ValueError("unknown mode")
     e = g.edges.select("src", "dst", F.lit(1.0).alias("ew"))
-    e = cut(e if orientation == "textbook" else transpose(e))
+    e, nodes = cut(e if orientation == "textbook" else transpose(e)), cut(g.nodes.select("id"))
 
     def step(h: DataFrame) -> DataFrame:
         a = matvec(e, h.select("id", F.col("hub").alias("vw")), PLUS_TIMES, on="src").withColumnRenamed("vw", "authority")
         b = matvec(e, a.select("id", F.col("authority").alias("vw")), PLUS_TIMES, on="dst").withColumnRenamed("vw", "hub")
         both = b.join(a, "id", "inner" if missing == "drop" else "full_outer")
         if missing == "zero":
-            both = g.nodes.select("id").join(both, "id", "left").select("id", F.coalesce("hub", F.lit(0.0)).alias("hub"), F.coalesce("authority", F.lit(0.0)).alias("authority"))
+            both = nodes.join(both, "id", "left").select("id", F.coalesce("hub", F.lit(0.0)).alias("hub"), F.coalesce("authority", F.lit(0.0)).alias("authority"))
         both = cut(both.select("id", "hub", "authority"))
         size = (lambda x: F.sqrt(F.sum(F.col(x) * F.col(x)))) if norm == "l2" else (lambda x: F.sum(F.abs(x)))
         norms = both.agg(size("hub").alias("_h"), size("authority").alias("_a"))  # one row
         return both.crossJoin(F.broadcast(norms)).select("id", (F.col("hub") / F.col("_h")).alias("hub"), (F.col("authority") / F.col("_a")).alias("authority"))
 
-    state = g.nodes.select("id", F.lit(1.0).alias("hub"), F.lit(1.0).alias("authority"))
-    now = state
+    now = nodes.select("id", F.lit(1.0).alias("hub"), F.lit(1.0).alias("authority"))
     for _ in range(iters):
         now = step(now)
     return now

@@ -115,11 +115,12 @@ def apsp(g: Graph, max_dense: int = 5000, literal: bool = False) -> DataFrame:
     """(src, dst, dist) by repeated min-plus squaring; refused for more than ``max_dense`` nodes, since it has n * n rows.
 
     ``literal`` squares without the zero diagonal and loses direct edges."""
-    n = g.nodes.count()
+    nodes = cut(g.nodes.select("id"))
+    n = nodes.count()
     if n > max_dense:
         raise ValueError(f"{n} nodes would give up to {n * n} rows; max_dense is {max_dense}")
     kind = g.edges.schema["ew"].dataType
-    zero = g.nodes.select(F.col("id").alias("src"), F.col("id").alias("dst"), F.lit(0).cast(kind).alias("ew"))
+    zero = nodes.select(F.col("id").alias("src"), F.col("id").alias("dst"), F.lit(0).cast(kind).alias("ew"))
     now = cut(g.edges.select("src", "dst", "ew") if literal else ewise_add(g.edges, zero, MIN_PLUS))
     for _ in range(max(1, ceil(log2(max(n, 2))))):
         before, now = now, cut(matmat(now, now, MIN_PLUS))

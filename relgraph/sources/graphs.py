@@ -8,6 +8,7 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from ..model import Graph, undirected
+from ..plans.storage import cut
 from .tables import table
 
 
@@ -114,7 +115,7 @@ def embed_knn(spark: SparkSession, d: str, k: int = 8) -> Graph:
     a, b = v.select(F.col("id").alias("src"), F.col("v").alias("va"), F.col("n").alias("na")), v.select(F.col("id").alias("dst"), F.col("v").alias("vb"), F.col("n").alias("nb"))
     s = a.join(F.broadcast(b), F.col("src") != F.col("dst")).select("src", "dst", (dot(F.col("va"), F.col("vb")) / (F.col("na") * F.col("nb"))).alias("s"))
     rank = F.row_number().over(Window.partitionBy("src").orderBy(F.col("s").desc(), "dst"))
-    e = s.withColumn("r", rank).where(F.col("r") <= k).select("src", "dst", F.lit(1).cast("long").alias("ew"))
+    e = cut(s.withColumn("r", rank).where(F.col("r") <= k).select("src", "dst", F.lit(1).cast("long").alias("ew")))  # read twice
     return Graph.of(undirected(e), False)
 
 

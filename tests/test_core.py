@@ -149,6 +149,9 @@ def test_sets_and_cores_are_valid(spark):
     pairs = rows(structure.node_matching(g))
     ends = [x for a, b, _ in pairs for x in (a, b)]
     assert len(ends) == len(set(ends)) and all((a, b) in e for a, b, _ in pairs) and not any(a not in ends and b not in ends for a, b in e)
+    heavy = rows(structure.node_matching(g, by="edge"))
+    used = [x for a, b, _ in heavy for x in (a, b)]
+    assert len(used) == len(set(used)) and not any(a not in used and b not in used for a, b in e)
     for strict in (True, False):
         core = rows(structure.kcore(g, 3, strict))
         degree = Counter(a for a, _ in core)
@@ -179,6 +182,7 @@ def test_paths_and_bisimulation(spark):
     assert {(r.id, r.dist) for r in dist.collect()} == {(1, 0), (2, 1), (3, 6), (4, 7)} and traversal.path_of(dist, 4) == [1, 2, 3, 4]
     assert traversal.closure(graph(spark, [(1, 2, 1), (2, 3, 1), (3, 4, 1)])).count() == 6
     assert rows(traversal.diameter(graph(spark, [(1, 2, 1), (2, 3, 1)]))) == {(2, 2, 6)}
+    assert rows(traversal.diameter(graph(spark, [(1, 2, 1), (2, 3, 1)]), sketch=True)) == {(2, 2, 6)}
     tree = graph(spark, [(1, 2, 1), (1, 3, 1), (2, 4, 1), (3, 5, 1)])
     blocks = dict(rows(structure.bisimulation(tree, tree.nodes.select("id", F.lit("x").alias("label")))))
     assert blocks[2] == blocks[3] and blocks[4] == blocks[5] and blocks[1] != blocks[2] != blocks[4]
