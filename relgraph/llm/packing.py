@@ -103,11 +103,16 @@ def sweep(counts: dict[int, int], size: int = SIZE) -> list[tuple[int, int, int,
             if not runs[gap]:
                 del runs[gap]
                 gaps.pop(at)
-            used = min(left, number)
-            out.append((length, rank, first, size - gap))
-            add(gap - length, first, used)
+            # what a piece leaves of the smallest gap is smaller still, so the next piece goes there while it fits
+            each = gap // length
+            used = min(number, left // each)
+            if not used:
+                each, used = left, 1
+            for k in range(each):
+                out.append((length, rank + k * used, first, size - gap + k * length))
+            add(gap - each * length, first, used)
             add(gap, first + used, number - used)
-            rank, left = rank + used, left - used
+            rank, left = rank + each * used, left - each * used
     return out
 
 
