@@ -33,6 +33,8 @@ SIZE = 1024
 MAX_LANGUAGES = 5000
 UNKNOWN = "und"
 ROWS, LETTERS = 256, 1 << 18
+#: Distinct windows whose vectors are held at a time, 4 * SIZE bytes each.
+WINDOWS = 1 << 13
 
 
 @lru_cache(1)
@@ -85,6 +87,21 @@ def window_vectors(letters: np.ndarray, grams: np.ndarray, size: int = SIZE) ->
     return (np.roll(one, 2, 1)[a] * np.roll(one, 1, 1)[b] * one[c]).astype(np.float32)
 
 
+def bundle(letters: np.ndarray, grams: np.ndarray, row: np.ndarray, rows: int, size: int = SIZE) -> np.ndarray:
+    """Sum of the window vectors of each row, ``WINDOWS`` distinct windows at a time: a text of very many letters needs no more memory."""
+    out = np.zeros((rows, size))
+    distinct, at = np.unique(grams, return_inverse=True)
+    if len(distinct) > WINDOWS:
+        order = np.argsort(at, kind="stable")
+        at, row = at[order], row[order]
+    for i in range(0, len(distinct), WINDOWS):
+        some = distinct[i : i + WINDOWS]
+        a, z = (0, len(at)) if len(distinct) <= WINDOWS else np.searchsorted(at, (i, i + len(some)))
+        counts = np.bincount(row[a:z] * len(some) + (at[a:z] - i), minlength=rows * len(some)).reshape(rows, -1).astype(np.float32)
+        out += counts @ window_vectors(letters, some, size)
+    return out
+
+
 def _groups(rows: int, row: np.ndarray) -> Iterator[tuple[int, int, int, int]]:
     """Row limits of pieces of a block, and the windows of each."""
     at = np.searchsorted(row, np.arange(rows + 1))
@@ -99,9 +116,7 @@ def bundles(block: Block, size: int = SIZE) -> Iterator[tuple[int, int, np.ndarr
     """First and last row, the rows' bundles, and their numbers of letters."""
     letters, grams, row, n_letters = windows(block)
     for i, j, a, z in _groups(block.rows, row):
-        distinct, at = np.unique(grams[a:z], return_inverse=True)
-        counts = np.bincount((row[a:z] - i) * max(1, len(distinct)) + at, minlength=(j - i) * len(distinct)).reshape(j - i, -1).astype(np.float32)
-        yield i, j, counts @ window_vectors(letters, distinct, size), n_letters[i:j]
+        yield i, j, bundle(letters, grams[a:z], row[a:z] - i, j - i, size), n_letters[i:j]
 
 
 def prototypes(learn: DataFrame, size: int = SIZE) -> tuple[list[str], np.ndarray]:
@@ -115,10 +130,7 @@ def prototypes(learn: DataFrame, size: int = SIZE) -> tuple[list[str], np.ndarra
                 letters, grams, row, _ = windows(block)
                 if not len(grams):
                     continue
-                distinct, at = np.unique(grams, return_inverse=True)
-                lang = which[block.first + row]
-                counts = np.bincount(lang * len(distinct) + at, minlength=len(names) * len(distinct)).reshape(len(names), -1)
-                sums = counts.astype(np.float64) @ window_vectors(letters, distinct, size)
+                sums = bundle(letters, grams, which[block.first + row], len(names), size)
                 for name, vector in zip(names.tolist(), np.rint(sums).astype(np.int64), strict=True):
                     total[name] = total[name] + vector if name in total else vector
         for name, vector in total.items():

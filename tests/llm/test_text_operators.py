@@ -12,6 +12,7 @@ from hypothesis import strategies as st
 
 from relgraph.llm import langid, licenses, quality_crf, quality_rules, textkit
 from relgraph.llm import queries as q
+from relgraph.llm.textkit import blocks
 from tests.conftest import SF2
 
 WORD = r"[^\x20\x09-\x0D]+"
@@ -155,3 +156,17 @@ def test_licenses_whole_table(spark):
         r = got[d.doc_id]
         assert (r.n_words, r.n_base, r.first_word, r.last_word, r.base_labels) == base_of(d.text)
         assert set(filter(None, r.base_labels.split(","))) <= set(r.labels.split(",")) and 0 <= r.score <= 1
+
+
+def test_bundles_of_very_many_windows():
+    rng = np.random.default_rng(3)
+    texts = ["".join(map(chr, rng.integers(0x4E00, 0x9FA5, n))) for n in (30000, 700)] + ["to be or not to be", "", None, "a"]
+    whole = [v for b in blocks(pa.array(texts)) for _, _, vs, _ in langid.bundles(b) for v in vs]
+    for text, got in zip(texts, whole, strict=True):
+        low = [0, *map(ord, text or "")] if text else []
+        low = [c if chr(c).isalpha() else 0 for c in low]
+        want = np.zeros(langid.SIZE)
+        one = {c: langid.letter_vectors(np.array([c]))[0].astype(float) for c in set(low)}
+        for a, b, c in zip(low, low[1:], low[2:], strict=False):
+            want += np.roll(one[a], 2) * np.roll(one[b], 1) * one[c]
+        assert (got == want).all()
