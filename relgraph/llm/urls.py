@@ -73,8 +73,9 @@ def mine(labelled: DataFrame, min_support: float = MIN_SUPPORT, min_confidence:
         return items.sparkSession.createDataFrame([], "rule string, tokens array<string>, support double, confidence double")
     # only tokens that reach the support together with the label can be part of a rule
     bad = items.where(F.array_contains("items", BAD)).select(F.explode("items").alias("token")).groupBy("token").count()
-    useful = bad.where(F.col("count") >= least * n).agg(F.collect_set("token").alias("useful"))  # at most 1 / least * tokens a URL
-    items = items.crossJoin(F.broadcast(useful)).select(F.array_intersect("items", "useful").alias("items")).where(F.size("items") > 0)
+    # at most 1 / least * tokens a URL, however many URLs there are
+    useful = sorted(r.token for r in bad.where(F.col("count") >= least * n).select("token").collect())
+    items = items.select(F.array_intersect("items", F.lit(useful) if useful else F.array().cast("array<string>")).alias("items")).where(F.size("items") > 0)
     held = items.count()
     model = FPGrowth(itemsCol="items", minSupport=min(1.0, least * n / max(held, 1) * (1 - 1e-12)), minConfidence=min_confidence).fit(items)
     rules = model.associationRules.where((F.element_at("consequent", 1) == BAD) & (F.size("antecedent") <= MAX_TOKENS))
