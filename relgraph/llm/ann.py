@@ -10,7 +10,8 @@ keeps the ten nearest of each query; the tasks' lists meet in one aggregate by q
 are taken in blocks of about ``QUERY_BLOCK`` rows by hash, each block sent to all tasks: its size is bounded
 and does not grow with the data, the number of blocks does.
 
-``VERIFY`` is the share of an index block that is verified at least. It is set for vectors without
+``VERIFY`` is the share of an index block's vec_ids that is verified at least, so rows that repeat one
+vec_id do not take the place of others. It is set for vectors without
 structure (64 normal coordinates, where near and far hardly differ): recall is 0.97 there.
 Results are exact distances in double precision, so a neighbour can be missed but never misrated.
 
@@ -57,14 +58,20 @@ class Index:
 
     def __init__(self, ids: np.ndarray, vectors: np.ndarray):
         self.ids, self.vectors = ids, vectors
+        names, self.place = np.unique(ids, return_inverse=True)
+        self.number = len(names)
         on = vectors @ lines(vectors.shape[1])
         self.order = np.argsort(on, axis=0, kind="stable").T.astype(np.int32)
         self.sorted = np.take_along_axis(on.T, self.order.astype(np.int64), 1)
         spread = on.std(0).mean() if len(ids) > 1 else 1.0
         self.step = max(float(spread), 1e-9) / 4
 
+    def distinct(self, found: np.ndarray) -> int:
+        """How many vec_ids the rows ``found`` have."""
+        return len(found) if self.number == len(self.ids) else int(np.count_nonzero(np.bincount(self.place[found], minlength=self.number)))
+
     def candidates(self, at: np.ndarray, need: int) -> Iterator[np.ndarray]:
-        """For each query (a row of projections) the vectors that exceed the collision threshold, ``need`` at least."""
+        """For each query (a row of projections) the vectors that exceed the collision threshold, of ``need`` vec_ids at least."""
         n, lines_ = len(self.ids), len(self.sorted)
         threshold = max(1, round(THRESHOLD * lines_))
         levels = self.step * WIDEN ** np.arange(40)
@@ -77,27 +84,32 @@ class Index:
             counts = np.zeros(n, np.int64)
             a, z = low[q, :, level], high[q, :, level]
             counts += np.bincount(np.concatenate([o[i:j] for o, i, j in zip(self.order, a, z, strict=True)]), minlength=n)
-            while (counts >= threshold).sum() < need and level < len(levels) - 1:
+            while self.distinct(np.flatnonzero(counts >= threshold)) < need and level < len(levels) - 1:
                 level += 1
                 left, right = low[q, :, level], high[q, :, level]
                 more = [o[i:j] for o, i, j in zip(self.order, left, a, strict=True)] + [o[i:j] for o, i, j in zip(self.order, z, right, strict=True)]
                 counts += np.bincount(np.concatenate(more), minlength=n)
                 a, z = left, right
             found = np.flatnonzero(counts >= threshold)
-            yield found if len(found) >= need else np.arange(n)
+            yield found if self.distinct(found) >= need else np.arange(n)
 
 
 def search_block(index: Index, ids: np.ndarray, queries: np.ndarray, k: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """(place of query, vec_id, distance) of the k nearest verified vectors of each query."""
-    need = min(len(index.ids), 2 * k + 2 + int(np.ceil(VERIFY * len(index.ids))))
+    """(place of query, vec_id, distance) of the k nearest verified vec_ids of each query."""
+    need = min(index.number, 2 * k + 2 + int(np.ceil(VERIFY * index.number)))
     who, ids_out, far = [], [], []
     for q, found in enumerate(index.candidates(queries @ lines(queries.shape[1]), need)):
         found = found[index.ids[found] != ids[q]]
         gap = index.vectors[found] - queries[q]
         d = np.sqrt((gap * gap).sum(1))
-        if len(d) > 4 * k:
-            near = d <= np.partition(d, k - 1)[k - 1]
-            found, d = found[near], d[near]
+        # the nearest rows, more of them until they have k vec_ids
+        rows = k
+        while rows < len(d):
+            near = d <= np.partition(d, rows - 1)[rows - 1]
+            if index.distinct(found[near]) >= k:
+                found, d = found[near], d[near]
+                break
+            rows *= 4
         order = np.lexsort((index.ids[found], d))
         name = index.ids[found][order]
         _, first = np.unique(name, return_index=True)

@@ -53,6 +53,22 @@ def test_odd_vectors_and_ties(spark):
     assert ann.nearest(df.limit(0)).count() == 0
 
 
+def test_repeated_rows_leave_ten_distinct_neighbours(spark):
+    rng = np.random.default_rng(6)
+    rows = [(i, v.tolist()) for i, v in enumerate(rng.normal(size=(300, 16)))]
+    near = [(1000, (np.array(rows[0][1]) + 1e-3).tolist())]
+    for table in (rows * 2, rows + near * 700, rows + rows[:1] * 900):
+        df = spark.createDataFrame(table, "vec_id long, embedding array<double>").coalesce(1)
+        got = {}
+        for r in ann.nearest(df, every=100).collect():
+            got.setdefault(r.query_id, []).append((r.rank, r.vec_id))
+        want = exact(list(dict(table).items()), 100, 10)
+        assert set(got) == set(want)
+        assert all([r for r, _ in sorted(found)] == list(range(1, 11)) and len({v for _, v in found}) == 10 for found in got.values())
+        assert sum(len({j for _, j in want[i]} & {v for _, v in got[i]}) for i in want) >= 0.9 * 10 * len(want)
+        assert 1000 not in dict(table) or (1, 1000) in got[0]
+
+
 def test_urls_against_plain_python(spark):
     cases = [
         ("https://a.Example.COM/en/7x?q=1#t", "a.example.com", "/en/7x", "example.com/en/7", "allow"),
