@@ -13,8 +13,9 @@ on these counts, and what they decide is a list of intervals (length, ranks, seq
 offset). Rows are ranked and looked up in the intervals in parallel, in two shuffles of a few
 numbers a piece. Texts are read once and never shuffled.
 
-Defined cases: a null or empty text is the closing id alone; the strings of special tokens in a
-text are ordinary text; rows that repeat a doc_id are packed as often as they occur; an empty
+Defined cases: a null or empty text is the closing id alone; strings named in
+``special`` become their one id wherever they stand in a text, as the JSON form of the vocabulary has it
+(the query and the pipeline pass ``SPECIAL``), and are ordinary text if not named; rows that repeat a doc_id are packed as often as they occur; an empty
 table gives no rows; rows without doc_id are packed as well.
 """
 
@@ -36,30 +37,32 @@ from ..plans.storage import cut
 SIZE = 1024
 END_ID = 2
 VOCABULARY = "byte_bpe_50k.tiktoken"
+#: The added tokens of the JSON form, which the rank file lacks.
+SPECIAL = (("<|endoftext|>", 50256),)
 PIECES = "doc_id long, piece int, start long, length long, ids_crc32 long"
 
 
 @lru_cache(2)
-def encoder(vocabulary: str):
-    """The byte-level BPE of a rank file. It gives the ids of the JSON form of the same vocabulary, at four times the speed."""
+def encoder(vocabulary: str, special: tuple[tuple[str, int], ...] = ()):
+    """The byte-level BPE of a rank file, with the added tokens ``special``. It gives the ids of the JSON form of the same vocabulary, at four times the speed."""
     from relgraph import _tokenizer_assets
     import tiktoken
 
     path = vocabulary if "/" in vocabulary else _tokenizer_assets.path(vocabulary)
     with open(path, "rb") as file:
         ranks = {base64.b64decode(token): int(rank) for token, rank in map(bytes.split, file)}
-    return tiktoken.Encoding("byte-bpe", pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=ranks, special_tokens={})
+    return tiktoken.Encoding("byte-bpe", pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=ranks, special_tokens=dict(special))
 
 
-def pieces(docs: DataFrame, size: int = SIZE, vocabulary: str = VOCABULARY, end_id: int = END_ID) -> DataFrame:
+def pieces(docs: DataFrame, size: int = SIZE, vocabulary: str = VOCABULARY, end_id: int = END_ID, special: tuple[tuple[str, int], ...] = ()) -> DataFrame:
     """Every document's pieces: (doc_id, piece, start, length, ids_crc32)."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        bpe = encoder(vocabulary)
+        bpe = encoder(vocabulary, special)
         for batch in batches:
             out: list[list[int]] = [[], [], [], [], []]
             for at, text in enumerate(batch.column(1)):
-                ids = bpe.encode_to_numpy(text.as_py() or "", disallowed_special=()).astype("<u4")
+                ids = bpe.encode_to_numpy(text.as_py() or "", allowed_special="all", disallowed_special=()).astype("<u4")
                 ids = np.append(ids, np.uint32(end_id)).astype("<u4")
                 start, k = 0, 0
                 while start < len(ids):
@@ -129,9 +132,9 @@ def _ranked(parts: DataFrame, counts: dict[int, int]) -> DataFrame:
     return dealt.join(per, ["length", "cell"]).withColumn("turn", F.col("before") + inside - 1).drop("u", "cell", "slices", "before")
 
 
-def pack(docs: DataFrame, size: int = SIZE, vocabulary: str = VOCABULARY, end_id: int = END_ID) -> DataFrame:
+def pack(docs: DataFrame, size: int = SIZE, vocabulary: str = VOCABULARY, end_id: int = END_ID, special: tuple[tuple[str, int], ...] = ()) -> DataFrame:
     """(doc_id, piece, start, length, ids_crc32, sequence_id, offset) of every piece."""
-    parts = cut(pieces(docs, size, vocabulary, end_id))
+    parts = cut(pieces(docs, size, vocabulary, end_id, special))
     counts = {r.length: r.n for r in parts.groupBy("length").agg(F.count("*").alias("n")).collect()}  # at most SIZE rows
     plan = sorted(sweep(counts, size))
     # size**2 bounds the intervals: a length meets a gap size once, and splits one run

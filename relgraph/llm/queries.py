@@ -72,7 +72,7 @@ def op9_near_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op10_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return packing.pack(_docs(spark, sf_dir))
+    return packing.pack(_docs(spark, sf_dir), special=packing.SPECIAL)
 
 
 QUERIES = {

@@ -48,6 +48,32 @@ def test_pieces_and_sequences(spark):
     assert packing.pack(df.limit(0)).count() == 0
 
 
+def test_query_and_pipeline_give_the_ids_of_the_json_file(spark, tmp_path):
+    from relgraph._tokenizer_assets import path
+    from tokenizers import Tokenizer
+
+    import corpus_pipeline
+    from relgraph.llm import queries
+
+    t = Tokenizer.from_file(path("byte_bpe_50k.json"))
+    assert {x.content: i for i, x in t.get_added_tokens_decoder().items()} == dict(packing.SPECIAL)
+    rng = random.Random(5)
+    texts = {i: "".join(rng.choices(["<|endoftext|>", "<|", "endoftext", "|>", " ", "  ", "\n", "ab", "é", "'s", "12"], k=rng.choice([1, 3, 30, 900]))) for i in range(80)}
+    texts |= {100: "ab <|endoftext|> cd", 101: "<|endoftext|>" * 2000, 102: "a<|endoftext|><|endoftext", 103: "plain", 104: ""}
+    df = spark.createDataFrame(list(texts.items()), "doc_id long, text string")
+    df.write.parquet(f"{tmp_path}/documents.parquet")
+    assert t.encode(texts[100], add_special_tokens=False).ids == [397, 220, 50256, 22927]
+    for out in (queries.op10_packing(spark, str(tmp_path)), corpus_pipeline.packing_stage(spark, df, str(tmp_path))):
+        seen = {}
+        for r in out.collect():
+            seen.setdefault(r.doc_id, []).append((r.start, r.length, r.ids_crc32))
+        assert set(seen) == set(texts)
+        for doc, parts in seen.items():
+            ids = np.array(t.encode(texts[doc], add_special_tokens=False).ids + [2], "<u4")
+            assert sum(n for _, n, _ in parts) == len(ids)
+            assert all(crc == zlib.crc32(ids[at : at + n].tobytes()) for at, n, crc in parts)
+
+
 def test_repeated_rows_are_packed_as_often(spark):
     df = spark.createDataFrame([(1, "a b c")] * 5 + [(None, "x")], "doc_id long, text string")
     rows = packing.pack(df).collect()
