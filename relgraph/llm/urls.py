@@ -2,7 +2,9 @@
 
 Fixed rules fit a host with its subdomains and a start of the path; the longest decides. For all other URLs the
 verdict comes from association rules: FP-growth mines combinations of URL tokens from URLs with a known
-label, and a rule "these tokens mean bad" is kept if its support and confidence reach the limits. Rules match by
+label, and a rule "these tokens mean bad" is kept if its support and confidence reach the limits. Rules of any
+length count; one of three or more tokens goes only if some of its tokens are a rule already, which
+fits wherever it does, so no verdict changes. Rules match by
 an inverted index: (token, rule) rows are joined with the tokens of all URLs, and a rule fits where
 all its tokens are met.
 
@@ -17,11 +19,13 @@ from pyspark.ml.fpm import FPGrowth
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from ..plans.storage import cut
+
 MIN_SUPPORT = 0.002
 MIN_COUNT = 20
 MIN_CONFIDENCE = 0.5
-#: Tokens on the left of a rule.
-MAX_TOKENS = 2
+#: Rules of so many tokens stay even if a shorter rule implies them.
+PLAIN_TOKENS = 2
 #: Rules that may be broadcast; beyond it they are joined by shuffle.
 BROADCAST_RULES = 100_000
 BAD = "=bad"
@@ -65,7 +69,7 @@ def fixed_rule(host: Column, path: Column, rules=RULES) -> tuple[Column, Column]
 
 
 def mine(labelled: DataFrame, min_support: float = MIN_SUPPORT, min_confidence: float = MIN_CONFIDENCE, min_count: int = MIN_COUNT) -> DataFrame:
-    """(rule, tokens) from ``labelled`` (url, bad): at most ``MAX_TOKENS`` tokens that make bad likely enough."""
+    """(rule, tokens, support, confidence) from ``labelled`` (url, bad): tokens that together make bad likely enough."""
     items = labelled.where("url is not null and bad is not null").select(F.when(F.col("bad"), F.array_append(tokens_of(F.col("url")), F.lit(BAD))).otherwise(tokens_of(F.col("url"))).alias("items"))
     n = items.count()
     least = max(min_support, min_count / max(n, 1))
@@ -78,9 +82,31 @@ def mine(labelled: DataFrame, min_support: float = MIN_SUPPORT, min_confidence:
     items = items.select(F.array_intersect("items", F.lit(useful) if useful else F.array().cast("array<string>")).alias("items")).where(F.size("items") > 0)
     held = items.count()
     model = FPGrowth(itemsCol="items", minSupport=min(1.0, least * n / max(held, 1) * (1 - 1e-12)), minConfidence=min_confidence).fit(items)
-    rules = model.associationRules.where((F.element_at("consequent", 1) == BAD) & (F.size("antecedent") <= MAX_TOKENS))
+    rules = model.associationRules.where(F.element_at("consequent", 1) == BAD)
     tokens = F.sort_array("antecedent")
-    return rules.select(F.array_join(tokens, "+").alias("rule"), tokens.alias("tokens"), (F.col("support") * held / n).alias("support"), "confidence")
+    rules = rules.select(F.array_join(tokens, "+").alias("rule"), tokens.alias("tokens"), (F.col("support") * held / n).alias("support"), "confidence")
+    longest = rules.agg(F.max(F.size("tokens"))).first()[0] or 0
+    if longest <= PLAIN_TOKENS:
+        return rules
+    sets = model.freqItemsets.where(F.array_contains("items", BAD)).select(F.sort_array(F.array_remove("items", BAD)).alias("tokens"))
+    return _unimplied(cut(rules), cut(sets), longest)
+
+
+def _unimplied(rules: DataFrame, sets: DataFrame, longest: int) -> DataFrame:
+    """``rules`` without those of more than ``PLAIN_TOKENS`` tokens that hold a shorter rule.
+
+    ``sets`` has all token sets that are frequent with the label, so each set between a rule and a longer one: by
+    length, a set holds a rule if it is one or a set of one token less holds one."""
+    holds = rules.where(F.size("tokens") == 1).select("tokens")
+    kept = rules.where(F.size("tokens") <= PLAIN_TOKENS)
+    for length in range(2, longest + 1):
+        own = rules.where(F.size("tokens") == length)
+        less = sets.where(F.size("tokens") == length).select("tokens", F.explode("tokens").alias("token")).select("tokens", F.array_remove("tokens", F.col("token")).alias("part"))
+        implied = cut(less.join(holds.withColumnRenamed("tokens", "part"), "part", "left_semi").select("tokens").distinct())
+        if length > PLAIN_TOKENS:
+            kept = kept.unionByName(own.join(implied, "tokens", "left_anti").select(rules.columns))
+        holds = implied.unionByName(own.select("tokens")).distinct()
+    return kept
 
 
 def match(urls: DataFrame, rules: DataFrame) -> DataFrame:

@@ -1,3 +1,5 @@
+from itertools import combinations
+
 import numpy as np
 
 from relgraph.llm import ann, chat, urls
@@ -104,6 +106,32 @@ def test_rules_are_mined_and_matched(spark):
     assert {r.page_id: r.verdict for r in urls.judge(pages, labelled, rules=()).collect()} == {1: "block", 2: "allow", 3: "allow"}
 
 
+def test_rules_of_three_and_more_tokens(spark):
+    def urls_of(host, word, key, n):
+        return [f"http://{host}.test/{word}/x{i}?{key}=1" for i in range(n)]
+
+    bad = urls_of("shop", "win", "ref", 30)
+    good = urls_of("shop", "win", "id", 40) + urls_of("shop", "read", "ref", 40) + urls_of("news", "win", "ref", 40)
+    # four tokens are needed here: each three of them occur in more good URLs than bad ones
+    four = [("big", "hot", "pot", "tag"), ("new", "hot", "pot", "tag"), ("big", "dry", "pot", "tag"), ("big", "hot", "pan", "tag"), ("big", "hot", "pot", "key")]
+    made = [[f"http://{h}.test/{a}/{b}/{i}?{q}=1" for i in range(60 if k else 40)] for k, (h, a, b, q) in enumerate(four)]
+    known = [(u, True) for u in bad + made[0]] + [(u, False) for u in good + sum(made[1:], [])]
+    labelled = spark.createDataFrame(known, "url string, bad boolean")
+    rows = [(set(r.t), b) for r, (_, b) in zip(labelled.select(urls.tokens_of(labelled.url).alias("t")).collect(), known, strict=True)]
+    # by counting: every set of tokens that some bad URL holds
+    want = {}
+    for size in range(1, 8):
+        for s in {c for t, b in rows if b for c in combinations(sorted(t), size)}:
+            held = [b for t, b in rows if t.issuperset(s)]
+            if sum(held) >= 20 and sum(held) / len(held) >= 0.5 and (size < 3 or not any(set(w) < set(s) for w in want)):
+                want[s] = (round(sum(held) / len(rows), 6), sum(held) / len(held))
+    got = {tuple(r.tokens): (round(r.support, 6), r.confidence) for r in urls.mine(labelled).collect()}
+    assert got == want and {len(s) for s in got} == {3, 4} and ("h:shop", "p:win", "q:ref") in {tuple(x for x in s if x != "p:x") for s in got}
+    pages = spark.createDataFrame(list(enumerate([bad[0], good[0], good[40], good[80], *(m[0] for m in made)])), "page_id long, url string")
+    verdicts = {r.page_id: r.verdict for r in urls.judge(pages, labelled, rules=()).collect()}
+    assert [i for i, v in sorted(verdicts.items()) if v == "block"] == [0, 4]
+
+
 def test_chat_rotation(spark):
     rows = [(1, 0, "system", "S"), (1, 1, "ann", "hi"), (1, 2, "bob", None), (1, 3, None, "x"), (1, 3, None, "x"), (1, None, "ann", "first"), (2, 300, "ann", "a"), (2, 1, "ann", "b"), (3, 0, "system", "alone"), (None, 0, "z", "q")]
     df = spark.createDataFrame([(*r, "t") for r in rows], "conv_id long, turn long, role string, text string, speaker string")
