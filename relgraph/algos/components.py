@@ -52,11 +52,13 @@ def _finish(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     yield pa.RecordBatch.from_arrays([pa.array(ids), pa.array([find(int(x)) for x in ids], pa.int64())], ["id", "component"])
 
 
-def star_components(links: DataFrame, a: str = "a", b: str = "b", max_rounds: int = 64) -> DataFrame:
+def star_components(links: DataFrame, a: str = "a", b: str = "b", max_rounds: int = 64, finish: int | None = None) -> DataFrame:
     """Every node of ``links`` with the smallest node of its component: (id, component).
 
     Nulls and loops link nothing; a node known by a loop alone is not returned. Every round is
-    written to the shared folder and the one before it deleted."""
+    written to the shared folder and the one before it deleted. ``finish`` counted arcs or fewer are
+    finished by one task (``SMALL`` if None); 0 contracts stars to the end."""
+    least = SMALL if finish is None else finish
     arcs = links.select(F.greatest(a, b).alias("a"), F.least(a, b).alias("b")).where(
         F.col(a).isNotNull() & F.col(b).isNotNull() & (F.col(a) != F.col(b))
     )
@@ -65,7 +67,7 @@ def star_components(links: DataFrame, a: str = "a", b: str = "b", max_rounds: in
         state = now.agg(F.count("*"), F.expr("bit_xor(xxhash64(a, b))"), F.sum(F.expr("pmod(xxhash64(b, a), 1000003)"))).first()
         if state == seen or not state[0]:
             break
-        if state[0] <= SMALL:
+        if state[0] <= least:
             out = cut(now.coalesce(1).select(F.col("a").cast("long"), F.col("b").cast("long")).mapInArrow(_finish, "id long, component long"))
             drop(now)
             return out

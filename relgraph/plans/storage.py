@@ -9,10 +9,14 @@ from pyspark.sql import DataFrame, SparkSession
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder that driver and executors share; a local one only where the session names none."""
+    """The folder that driver and executors share. Where the session names none, a session of one process gets a
+    local folder; on a cluster that would lose data, so it is refused."""
     if named := spark.conf.get("spark.checkpoint.dir", None):
         return named.rstrip("/")
     if not (named := spark.sparkContext.getCheckpointDir()):
+        master = spark.sparkContext.master
+        if not (master == "local" or master.startswith("local[")):
+            raise RuntimeError(f"set spark.checkpoint.dir to a folder that driver and executors share (master is {master})")
         spark.sparkContext.setCheckpointDir(tempfile.mkdtemp(prefix="relgraph-"))
         named = spark.sparkContext.getCheckpointDir()
     return named.rstrip("/")
