@@ -1,7 +1,9 @@
 import random
 import zlib
+from collections import Counter
 
 import numpy as np
+import pytest
 from hypothesis import given, settings
 from hypothesis import strategies as st
 
@@ -13,7 +15,6 @@ def check(rows, texts):
     from tokenizers import Tokenizer
 
     t = Tokenizer.from_file(path("byte_bpe_50k.json"))
-    t.encode_special_tokens = True
     seen, bins = {}, {}
     for r in rows:
         seen.setdefault(r.doc_id, []).append(r)
@@ -56,7 +57,7 @@ def test_query_and_pipeline_give_the_ids_of_the_json_file(spark, tmp_path):
     from relgraph.llm import queries
 
     t = Tokenizer.from_file(path("byte_bpe_50k.json"))
-    assert {x.content: i for i, x in t.get_added_tokens_decoder().items()} == dict(packing.SPECIAL)
+    assert packing.encoder().added == ["<|endoftext|>"]
     rng = random.Random(5)
     texts = {i: "".join(rng.choices(["<|endoftext|>", "<|", "endoftext", "|>", " ", "  ", "\n", "ab", "é", "'s", "12"], k=rng.choice([1, 3, 30, 900]))) for i in range(80)}
     texts |= {100: "ab <|endoftext|> cd", 101: "<|endoftext|>" * 2000, 102: "a<|endoftext|><|endoftext", 103: "plain", 104: ""}
@@ -78,34 +79,88 @@ def test_repeated_rows_are_packed_as_often(spark):
     df = spark.createDataFrame([(1, "a b c")] * 5 + [(None, "x")], "doc_id long, text string")
     rows = packing.pack(df).collect()
     assert len(rows) == 6 and len({(r.sequence_id, r.offset) for r in rows}) == 6
+    same = spark.range(20000).selectExpr("cast(null as long) as doc_id", "'a b' as text", "1 as task", "2L as turn").repartition(5)
+    places = [(r.sequence_id, r.offset) for r in packing.pack(same).collect()]
+    assert len(places) == len(set(places)) == 20000 and max(o for _, o in places) == 1020 and len({s for s, _ in places}) == -(-20000 // 341)
 
 
-@settings(max_examples=60, deadline=None)
-@given(st.dictionaries(st.integers(1, 64), st.integers(1, 50), min_size=1, max_size=20))
-def test_sweep_is_best_fit_of_sorted_lengths(counts):
-    size = 64
-    plan = sorted(packing.sweep(counts, size))
-    fill, items = {}, 0
-    for k, (length, rank, first, offset) in enumerate(plan):
-        last = k + 1 == len(plan) or plan[k + 1][0] != length
-        n = (counts[length] if last else plan[k + 1][1]) - rank
-        for s in range(first, first + n):
-            fill.setdefault(s, []).append((offset, length))
-            items += 1
-    assert items == sum(counts.values())
+def test_a_very_long_text(spark):
+    text = "word12 " * 300_000
+    check(packing.pack(spark.createDataFrame([(1, text), (2, "a")], "doc_id long, text string")).collect(), {1: text, 2: "a"})
+
+
+def test_both_forms_of_the_vocabulary_are_compared():
+    bpe = packing.Encoder(packing.VOCABULARY, packing.RANKS)
+    assert bpe.plain("a b") and not bpe.plain("a <|endoftext|>")
+    bpe.fast = type("Wrong", (), {"encode_to_numpy": lambda self, text, **k: np.array([1])})()
+    with pytest.raises(ValueError):
+        bpe.compare("some words")
+    assert packing.Encoder(packing.VOCABULARY, None).encode("a b").tolist() == bpe.by_json("a b").tolist()
+
+
+def one_by_one(counts, size):
+    """Sequences of best fit from the longest down, piece by piece."""
+    gaps: list[int] = []
+    for length in sorted(counts, reverse=True):
+        for _ in range(counts[length]):
+            fits = [g for g in gaps if g >= length]
+            if fits:
+                gaps.remove(min(fits))
+            gaps.append((min(fits) if fits else size) - length)
+    return len(gaps)
+
+
+def placed(rows, size):
+    """Checks placements, and gives the pieces of each length."""
+    fill, ranks = {}, {}
+    for length, rank, many, seq, each, gap in rows:
+        for k in range(many * each):
+            ranks.setdefault(length, []).append(rank + k)
+            fill.setdefault(seq + k % many, []).append((size - gap + k // many * length, length))
     for parts in fill.values():
         at = 0
         for offset, length in sorted(parts):
             assert offset == at
             at += length
         assert at <= size
-    gaps: list[int] = []  # one by one
-    for length in sorted(counts, reverse=True):
-        for _ in range(counts[length]):
-            fits = [g for g in gaps if g >= length]
-            if fits:
-                gaps.remove(min(fits))
-                gaps.append(min(fits) - length)
-            else:
-                gaps.append(size - length)
-    assert len(fill) == len(gaps)
+    assert all(sorted(r) == list(range(len(r))) for r in ranks.values())
+    return {length: len(r) for length, r in ranks.items()}, len(fill)
+
+
+@settings(max_examples=60, deadline=None)
+@given(st.dictionaries(st.integers(1, 64), st.integers(1, 50), min_size=1, max_size=20))
+def test_a_sweep_gives_the_successor(counts):
+    """Every placement of a sweep takes the smallest gap that holds its length, and the longest is served first."""
+    rng, size = random.Random(str(counts)), 64
+    gaps = {rng.randint(1, size): rng.randint(1, 30) for _ in range(12)}
+    for least in (1, 9):
+        counts = {v: n for v, n in counts.items() if v >= least}
+        gaps = {g: n for g, n in gaps.items() if g >= least}
+        rows = [(packing.ITEM, v, 0, n) for v, n in counts.items()] + [(packing.GAP, g, 1000 * g, n) for g, n in gaps.items()]
+        out, left, kept = packing.sweep(rows, least)
+        free = dict(gaps)
+        for length, _, many, _, each, gap in out:
+            assert gap == min(g for g, n in free.items() if n and g >= length) and each <= gap // length
+            free[gap] -= many
+            if gap - each * length:
+                free[gap - each * length] = free.get(gap - each * length, 0) + many
+        assert [o[0] for o in out] == sorted((o[0] for o in out), reverse=True)
+        assert Counter({g: n for g, n in free.items() if n}) == sum((Counter({g: n}) for g, _, n in kept), Counter())
+        assert all(not any(n and g >= length for g, n in free.items()) for length, _, _ in left)
+        assert sum(m * e for _, _, m, _, e, _ in out) + sum(n for _, _, n in left) == sum(counts.values())
+
+
+def test_supersteps_pack_as_well_as_best_fit(spark):
+    rng = random.Random(4)
+    cases = [
+        {rng.randint(1, 64): rng.randint(1, 40) for _ in range(40)},
+        {length: 30 for length in range(20, 28)},
+        {3: 500, 4: 300, 5: 1},
+        {64: 3, 33: 10, 32: 10, 31: 10, 1: 40},
+    ]
+    for counts in cases:
+        made = packing.plan(spark.createDataFrame(list(counts.items()), "length long, n long"), 64)
+        sequences = made[-1].where(f"kind = {packing.COUNT}").first().n
+        rows = [tuple(r) for m in made for r in m.where(f"kind = {packing.PLACED}").select("value", "first", "n", "seq", "each", "gap").collect()]
+        assert placed(rows, 64) == (counts, sequences) and len(made) <= 13
+        assert sequences <= 1.03 * one_by_one(counts, 64) + 1
