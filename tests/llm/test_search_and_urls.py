@@ -30,18 +30,41 @@ def test_recall_and_exact_scores(spark):
         assert all(abs(s - np.sqrt(((table[i] - table[v]) ** 2).sum())) < 1e-12 for _, v, s in found)
 
 
-def test_recall_on_unstructured_vectors():
+def test_recall_and_verified_share_on_unstructured_vectors():
     rng = np.random.default_rng(4)
-    x = rng.normal(size=(4000, 64))
-    x /= np.linalg.norm(x, axis=1, keepdims=True)
-    index = ann.Index(np.arange(4000), x)
-    who, ids, _ = ann.search_block(index, np.arange(40), x[:40], 10)
-    hit = 0
-    for i in range(40):
-        d = ((x - x[i]) ** 2).sum(1)
-        d[i] = np.inf
-        hit += len(set(np.argsort(d)[:10]) & set(ids[who == i]))
-    assert hit / 400 >= 0.9
+    for n in (2000, 8000):
+        x = rng.normal(size=(n, 64))
+        x /= np.linalg.norm(x, axis=1, keepdims=True)
+        index = ann.Index(np.arange(n), x)
+        who, ids, _ = ann.search_block(index, np.arange(60), x[:60], 10)
+        share = np.mean([len(f) / n for f in index.candidates(x[:60] @ ann.lines(64), ann.needed(index, 10))])
+        hit = 0
+        for i in range(60):
+            d = ((x - x[i]) ** 2).sum(1)
+            d[i] = np.inf
+            hit += len(set(np.argsort(d)[:10]) & set(ids[who == i]))
+        assert hit / 600 >= 0.9 and share <= 0.28, (n, hit / 600, share)
+
+
+def test_collisions_are_counted_from_both_sides():
+    rng = np.random.default_rng(1)
+    x = rng.normal(size=(300, 8))
+    index = ann.Index(np.arange(300), x)
+    on, at = x @ ann.lines(8), x[0] @ ann.lines(8)
+    for width in (0.1, 1.0, 3.0, 9.0):
+        low = np.array([np.searchsorted(s, at[j] - width, "left") for j, s in enumerate(index.sorted)])
+        high = np.array([np.searchsorted(s, at[j] + width, "right") for j, s in enumerate(index.sorted)])
+        assert (index.collisions(low, high) == (np.abs(on - at) <= width).sum(1)).all()
+
+
+def test_stored_blocks_and_groups_of_queries(spark, monkeypatch):
+    rng = np.random.default_rng(8)
+    rows = [(i, v.tolist()) for i, v in enumerate(rng.normal(size=(900, 12)))]
+    df = spark.createDataFrame(rows, "vec_id long, embedding array<float>").repartition(3)
+    whole = sorted(map(tuple, ann.nearest(df, every=10).collect()))
+    monkeypatch.setattr(ann, "QUERY_BYTES", 8 * 12 * 25)
+    assert [r[:3] for r in sorted(map(tuple, ann.nearest(df, every=10).collect()))] == [r[:3] for r in whole] and len(whole) == 900
+    assert ann.build(ann.usable(df), 12, "<f4", 256).count() >= 4
 
 
 def test_odd_vectors_and_ties(spark):
@@ -52,14 +75,16 @@ def test_odd_vectors_and_ties(spark):
     far = float(np.sqrt(20))
     assert [g for g in got if g[0] == 0] == [(0, 1, 2, 0.0), (0, 2, 3, 0.0), (0, 3, 100, 0.0), (0, 4, 200, far)]
     assert [g[2] for g in got if g[0] == 200] == [0, 2, 3, 100]
-    assert ann.nearest(df.limit(0)).count() == 0
+    assert ann.nearest(df.limit(0)).count() == 0 and ann.nearest(df.where('vec_id = 3')).count() == 0
+    wide = spark.createDataFrame([(0, [1.0] * 300_000), (1, [2.0] * 300_000)], 'vec_id long, embedding array<double>')
+    assert [(r.query_id, r.vec_id) for r in ann.nearest(wide).collect()] == [(0, 1)]
 
 
 def test_repeated_rows_leave_ten_distinct_neighbours(spark):
     rng = np.random.default_rng(6)
     rows = [(i, v.tolist()) for i, v in enumerate(rng.normal(size=(300, 16)))]
     near = [(1000, (np.array(rows[0][1]) + 1e-3).tolist())]
-    for table in (rows * 2, rows + near * 700, rows + rows[:1] * 900):
+    for table in (rows * 2, rows + near * 45, rows + near * 700, rows + rows[:1] * 900):
         df = spark.createDataFrame(table, "vec_id long, embedding array<double>").coalesce(1)
         got = {}
         for r in ann.nearest(df, every=100).collect():
