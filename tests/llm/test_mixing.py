@@ -70,5 +70,46 @@ def test_one_hot_class_and_no_rows(spark):
     for r in got:
         assert abs(r["sum(taken)"] - r["first(target)"]) <= 3
     assert mixing.mix(df.limit(0)).count() == 0
+    for one in ("null", "7", "id % 3"):  # rows without doc_id, or with one that repeats, meet the target too
+        same = spark.range(2000).selectExpr(f"cast({one} as long) as doc_id", "if(id < 1000, 'a b c d', concat('a ', id % 7)) as text", "if(id < 1000, 's', 't') as source").repartition(7)
+        rows = mixing.mix(same).collect()
+        for size in {r.source_size for r in rows}:
+            part = [r for r in rows if r.source_size == size]
+            assert abs(sum(r.taken for r in part) - part[0].target) <= 4
+        out = mixing.take(same)
+        assert out.columns == same.columns and out.count() == sum(r.copies for r in rows)
+    names = df.limit(50).selectExpr("*", "1 as copies", "'x' as `_mix_size`", "2 as row", "3 as `a.b`")
+    assert mixing.take(names).columns == names.columns
     twice = spark.createDataFrame([(1, "a b", "s"), (1, "a b", "s"), (None, "c", None)], "doc_id long, text string, source string")
     assert mixing.mix(twice).count() == 3
+
+
+def test_rates_and_rounding_against_plain_python(spark):
+    """Bisection on the dual of each source, then the systematic rounding from the largest size down."""
+    rng = random.Random(9)
+    rows = [(i, "w " * rng.choice([1, 2, 3, 5, 8, 13, 40, 100, 300]), rng.choice("abc")) for i in range(3000)]
+    got = mixing.mix(spark.createDataFrame(rows, "doc_id long, text string, source string")).collect()
+    source, per = {r[0]: r[2] for r in rows}, {}
+    for r in got:
+        per.setdefault(source[r.doc_id], {}).setdefault(r.size, []).append(r)
+    for sizes in per.values():
+        first = next(iter(sizes.values()))[0]
+        target, total = first.target, first.source_size
+        mean = sum(len(v) * x * x for x, v in sizes.items()) / total
+        rate = lambda m, x: 2 / (1 + math.exp(-m * x / mean))  # noqa: B023, E731
+        low, high = -50.0, 50.0
+        for _ in range(200):
+            middle = (low + high) / 2
+            if sum(len(v) * x * rate(middle, x) for x, v in sizes.items()) < target:
+                low = middle
+            else:
+                high = middle
+        free, upto, moved = target < 2 * total * (1 - 1e-9), 0.0, 0
+        for x in sorted(sizes, reverse=True):
+            expected = len(sizes[x]) * (rate(low, x) if free else 2.0)
+            want = math.floor(upto + expected + 0.5) - math.floor(upto + 0.5)
+            upto += expected
+            copies = [r.copies for r in sizes[x]]
+            assert max(copies) - min(copies) <= 1
+            moved += sum(copies) != want
+        assert moved <= 2  # the two steps that mend the rounding move one size each
