@@ -3,15 +3,18 @@
 Python turns every whole text into rolling hashes of three consecutive words; everything after
 is Spark. All hashes are joined with the positions of the templates' hashes (a fixed table of
 some hundred rows, broadcast). A hit votes for the diagonal "place in text minus place in template";
-votes are counted by diagonal, neighbouring diagonals are merged (a few words put in or left out),
-and a merged span is verified: how much of the template it covers and how long it is.
+votes are counted by diagonal. A template that is a base phrase counts where one diagonal has all its votes, which is
+exactly where its words stand consecutively.
 
-A template that is a base phrase counts where one diagonal has all its votes, which is exactly
-where its words stand consecutively. Other templates label a text whose span covers enough.
+Another template, a notice, may have words put in, left out or changed. Its diagonals within ``DRIFT`` words of one another
+are merged, so a merged span lies near one place of the text and cannot grow along it. The span is verified by words: the share
+of the notice's words that the text has, in matched triples, within ``DRIFT`` words of their place. The best of
+neighbouring spans stays if that share is ``MIN_COVER`` or more, and labels the text.
 
 Defined cases: a null or empty text has 0 words and no label; rows that repeat a doc_id are
 judged one by one and returned as often; ties cannot arise, since labels are a sorted set and
-places are smallest and largest; very long texts pass in segments; further columns are ignored.
+places are smallest and largest, and of equally good neighbouring spans the first stays; very long texts pass in segments, and
+their diagonals in tiles of ``TILE``; an empty table gives no rows; further columns are ignored.
 """
 
 from __future__ import annotations
@@ -29,7 +32,9 @@ WORD = byte_class((0x30, 0x39), (0x61, 0x7A), (0x80, 0xFF))
 K = 3
 SEGMENT = 1 << 16
 MIN_COVER = 0.6
-MAX_STEP = 3
+#: How many words a notice's parts may be shifted against each other.
+DRIFT = 8
+TILE = 4096
 #: The base phrases and their labels.
 BASE = {"under the mit license": "mit", "apache license version 2": "apache-2", "cc by nc": "cc-by-nc"}
 #: Opening words of public license notices, and the labels they give.
@@ -90,8 +95,8 @@ def templates(spark: SparkSession, base: dict[str, str] | None = None, notices:
             raw = pa.array([phrase])
             words, row = next(word_hashes(b) for b in blocks(raw))
             keys, at = ngrams(words, row, K)
-            if not 0 < len(keys) < 63:
-                raise ValueError(f"a template has {K} to {K + 61} words: {phrase!r}")
+            if not 0 < len(keys) < 62:
+                raise ValueError(f"a template has {K} to {K + 60} words: {phrase!r}")
             rows += [(int(k), len(names), int(p)) for k, p in zip(keys.view(np.int64), at, strict=True)]
             names.append((len(names), label, kind, len(keys)))
     return spark.createDataFrame(rows, "gram long, template int, at int"), spark.createDataFrame(names, "template int, label string, is_base boolean, size int")
@@ -109,21 +114,25 @@ def spans(docs: DataFrame, **phrases: dict[str, str]) -> DataFrame:
         F.max("n_words").alias("n_words"), F.count("*").alias("votes"), F.bit_or(F.expr("shiftleft(1L, at)")).alias("mask"), F.min("place").alias("low"), F.max("place").alias("high")
     )
     named = votes.join(F.broadcast(names), "template", "left")
-    # a base phrase, and the row that every text has, is a span by itself; a notice's neighbouring diagonals are one span
-    along = Window.partitionBy("row", "doc_id", "template").orderBy("line")
-    near = ~F.coalesce("is_base", F.lit(True)) & (F.col("line") - F.lag("line").over(along) <= MAX_STEP)
-    merged = named.withColumn("span", F.sum(F.when(near, 0).otherwise(1)).over(along)).groupBy("row", "doc_id", "template", "span").agg(
-        F.max("n_words").alias("n_words"), F.first("label").alias("label"), F.first("is_base").alias("is_base"), F.first("size").alias("size"), F.max("votes").alias("votes"),
-        F.bit_or("mask").alias("mask"), F.min("line").alias("line"), F.min("low").alias("low"), F.max("high").alias("high"),
-    )
-    cover = F.bit_count("mask") / F.col("size")
+    base = F.coalesce("is_base", F.lit(True))  # also the row that every text has
+    # diagonals near the border of a tile go to both tiles; a tile answers for its own
+    own = F.floor(F.col("line") / TILE)
+    tiles = F.when(base, F.array(own)).otherwise(F.array_distinct(F.array(F.floor((F.col("line") - 2 * DRIFT) / TILE), own, F.floor((F.col("line") + 2 * DRIFT) / TILE))))
+    tiled = named.withColumn("tile", F.explode(tiles))
+    near = Window.partitionBy("row", "doc_id", "template", "tile").orderBy("line").rangeBetween(-DRIFT, DRIFT)
+    mask = F.when(base, F.col("mask")).otherwise(F.bit_or("mask").over(near))
+    tiled = tiled.withColumns({"all": mask, "from": F.min("low").over(near), "to": F.max("high").over(near)})
+    # a triple stands for three words: the words that some matched triple holds
+    words = F.bit_count(F.col("all").bitwiseOR(F.shiftleft("all", 1)).bitwiseOR(F.shiftleft("all", 2)))
+    tiled = tiled.withColumn("cover", F.when(F.col("template") == PRESENT, 0.0).otherwise(words / (F.col("size") + K - 1)))
+    rank = F.struct("cover", -F.col("line"))
+    tiled = tiled.withColumn("best", base | (rank == F.max(rank).over(near))).where(own == F.col("tile"))
     whole = F.col("is_base") & (F.col("votes") == F.col("size"))
-    enough = ~F.col("is_base") & (cover >= MIN_COVER) & (F.col("high") - F.col("low") <= 1.5 * F.col("size") + MAX_STEP)
-    found = merged.where((F.col("template") == PRESENT) | whole | enough)
+    enough = ~F.col("is_base") & F.col("best") & (F.col("cover") >= MIN_COVER)
     seen = F.col("template") != PRESENT
-    return found.select(
-        "row", "doc_id", "template", "n_words", "label", "is_base", F.when(seen, F.when(F.col("is_base"), F.col("line")).otherwise(F.col("low"))).alias("first_word"),
-        F.when(seen, F.col("high")).alias("last_word"), F.when(seen, cover).otherwise(0.0).alias("cover"),
+    return tiled.where(~seen | whole | enough).select(
+        "row", "doc_id", "template", "n_words", "label", "is_base", F.when(seen, F.when(F.col("is_base"), F.col("line")).otherwise(F.col("from"))).alias("first_word"),
+        F.when(seen, F.when(F.col("is_base"), F.col("high")).otherwise(F.col("to")) + K - 1).alias("last_word"), "cover",
     )
 
 
