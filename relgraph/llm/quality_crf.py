@@ -6,15 +6,17 @@ neighbours. Forward-backward gives each line's marginal of being good, and the m
 weighted by line length, average to the document's score.
 
 The field is fitted on the driver by limited-memory quasi-Newton steps on a bounded sample of
-labelled documents (``per_class`` of each class, the smallest hashes of doc_id; their lines
-inherit the document's label). Features of the sample are made on the executors by the same code
-that scores, so only some floats a line reach the driver. Everything else sees whole texts.
+labelled rows: ``PER_CLASS`` documents of each class, the smallest hashes of doc_id, whose lines inherit the document's label. The
+lines of a document are cut into chains of at most ``CHAIN`` lines, features of neighbouring lines included, and of each class
+``PER_CLASS`` chains are taken: one of every document by hash, then a second one and so on. So a document of any length teaches, and
+the driver holds 2 * PER_CLASS * CHAIN lines of some 50 floats at most. Features of the sample are made on the
+executors by the same code that scores. Everything else sees whole texts.
 
 Defined cases: a null or empty text, or one without words, scores the sample's share of good
 documents; with no labelled rows of both classes the field is flat and every score is that
 share (0.5 if nothing is labelled); labels other than 0 and 1 are ignored, repeated label rows
-count once, and a doc_id labelled both ways is left out. Rows are scored one by one, so
-repeated rows, ties and further columns change nothing.
+count once, and a doc_id labelled both ways is left out. Rows are scored one by one, whole texts of any length, so
+repeated rows, ties and further columns change nothing; an empty table scores no rows, and teaches nothing.
 """
 
 from __future__ import annotations
@@ -27,11 +29,12 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .textkit import LOWER, NOT_SPACE, Block, blocks, byte_class, in_row, later_copies, ngrams, prefix_count, repeated
+from ..plans.storage import cut, drop
+from .textkit import LOWER, NOT_SPACE, Block, blocks, byte_class, in_row, later_copies, mix, ngrams, prefix_count, repeated
 
 PER_CLASS = 3000
-#: Documents of more lines are not taken into the fitting sample.
-SAMPLE_LINES = 400
+#: Longest chain of lines in the fitting sample.
+CHAIN = 100
 CLASSES = (
     byte_class(*((ord(c), ord(c)) for c in "#*$%&<>@^~_=+\\/")),
     byte_class((33, 33)),
@@ -217,21 +220,34 @@ def fit(docs: DataFrame, labels: DataFrame, per_class: int = PER_CLASS) -> Field
 
     def features(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
+            ids = batch.column(0).to_numpy()
             for block in blocks(batch.column(1)):
                 x, _, row = line_features(block)
-                part = batch.slice(block.first, block.rows)
-                cut = np.searchsorted(row, np.arange(block.rows + 1))
-                held = [x[a:b] if b - a <= SAMPLE_LINES else x[:0] for a, b in zip(cut[:-1], cut[1:], strict=True)]
-                yield pa.RecordBatch.from_arrays(
-                    [part.column(0), part.column(2), pa.array([v.astype("<f4").tobytes() for v in held], pa.binary())], ["doc_id", "good", "x"]
-                )
-
-    got = chosen.select("doc_id", "text", "good").mapInArrow(features, "doc_id long, good int, x binary").toPandas()
-    got = got.sort_values("doc_id").drop_duplicates("doc_id")
+                edge = np.searchsorted(row, np.arange(block.rows + 1))
+                at, turn, chains = [], [], []
+                for r in range(block.rows):
+                    heads = np.arange(edge[r], edge[r + 1], CHAIN)
+                    order = np.argsort(mix(np.arange(len(heads), dtype=np.uint64) + np.uint64(ids[block.first + r] & 0x7FFFFFFF)), kind="stable")
+                    for k, h in enumerate(heads[order][:per_class]):  # later ones cannot be among the sample's
+                        at.append(r)
+                        turn.append(k)
+                        chains.append(x[h : min(h + CHAIN, edge[r + 1])].astype("<f4").tobytes())
+                    if not len(heads):
+                        at.append(r)
+                        turn.append(0)
+                        chains.append(b"")
+                part, at = batch.slice(block.first, block.rows), pa.array(at, pa.int64())
+                yield pa.RecordBatch.from_arrays([part.column(0).take(at), part.column(2).take(at), pa.array(turn, pa.int32()), pa.array(chains, pa.binary())], ["doc_id", "good", "turn", "x"])
+
+    made = cut(chosen.select("doc_id", "text", "good").mapInArrow(features, "doc_id long, good int, turn int, x binary").dropDuplicates(["doc_id", "turn"]))
+    parts = [made.where(f"good = {c}").orderBy("turn", F.xxhash64("doc_id"), "doc_id").limit(per_class) for c in (0, 1)]
+    got = parts[0].unionByName(parts[1]).toPandas().sort_values(["doc_id", "turn"])
+    drop(made)
     x = [np.frombuffer(v, "<f4").reshape(-1, 3 * N_OWN + 1) for v in got["x"]]
-    prior = float(got["good"].mean()) if len(got) else 0.5
+    first = got[got["turn"] == 0]
+    prior = float(first["good"].mean()) if len(first) else 0.5
     keep = [i for i, v in enumerate(x) if len(v)]
-    if not keep or got["good"].nunique() < 2:
+    if not keep or first["good"].nunique() < 2:
         return Field(np.zeros(3 * N_OWN + 1), np.zeros((2, 2)), prior)
     row = np.repeat(np.arange(len(keep)), [len(x[i]) for i in keep])
     good = np.repeat(got["good"].to_numpy()[keep], [len(x[i]) for i in keep])
