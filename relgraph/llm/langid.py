@@ -8,13 +8,13 @@ the largest cosine with it.
 
 Vectors of bundles are integers, so sums do not depend on the order of rows. A document's bundle
 is a product of its window counts with the window vectors, one matrix product for some hundred
-documents. Prototypes are summed by Spark: a task gives ``SIZE`` numbers a language it met.
-The driver then holds languages x SIZE numbers; ``MAX_LANGUAGES`` checks that.
+documents. Prototypes are summed by Spark: a task gives ``SIZE`` numbers a language it met. Languages are
+compared ``LANGUAGES`` at a time, so a table with more of them is judged in several passes whose best answers meet by row.
 
 Defined cases: a null text or one without letters is ``und`` with score 0, as is every text if
 nothing could be learnt; null languages teach nothing; equal cosines go to the first language
-in code-point order; rows are judged one by one, so repeated rows and further columns change
-nothing.
+in code-point order; rows are judged one by one, whole texts of any length, so repeated rows and further columns change
+nothing; an empty table gives no rows.
 """
 
 from __future__ import annotations
@@ -27,10 +27,12 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from ..plans.storage import cut
 from .textkit import Block, blocks, code_points, mix
 
 SIZE = 1024
-MAX_LANGUAGES = 5000
+#: Languages whose prototypes, 8 * SIZE bytes each, are sent to tasks at a time.
+LANGUAGES = 4096
 UNKNOWN = "und"
 ROWS, LETTERS = 256, 1 << 18
 #: Distinct windows whose vectors are held at a time, 4 * SIZE bytes each.
@@ -139,15 +141,26 @@ def prototypes(learn: DataFrame, size: int = SIZE) -> tuple[list[str], np.ndarra
     parts = learn.select(F.col("text").cast("string"), F.col("lang").cast("string")).where("lang is not null").mapInArrow(run, "lang string, cell int, n long")
     sums = parts.groupBy("lang", "cell").agg(F.sum("n").alias("n")).toPandas()
     names = sorted(sums["lang"].unique(), key=lambda s: [ord(c) for c in s])
-    if len(names) > MAX_LANGUAGES:
-        raise ValueError(f"{len(names)} languages; prototypes are made for {MAX_LANGUAGES} at most")
-    out = np.zeros((len(names), size))
-    out[[names.index(x) for x in sums["lang"]], sums["cell"].to_numpy(int)] = sums["n"].to_numpy(float)
+    out, place = np.zeros((len(names), size)), {x: i for i, x in enumerate(names)}
+    out[[place[x] for x in sums["lang"]], sums["cell"].to_numpy(int)] = sums["n"].to_numpy(float)
     return names, out
 
 
 def predict(docs: DataFrame, learnt: tuple[list[str], np.ndarray]) -> DataFrame:
     """(doc_id, lang_pred, score) of every row."""
+    names, bundle = learnt
+    if len(names) <= LANGUAGES:
+        return _predict(docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string")), learnt)
+    rows = cut(docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string"), F.monotonically_increasing_id().alias("row")))
+    every = None
+    for at in range(0, len(names), LANGUAGES):
+        part = _predict(rows.select(F.col("row").alias("doc_id"), "text"), (names[at : at + LANGUAGES], bundle[at : at + LANGUAGES])).withColumn("at", F.lit(-at))
+        every = part if every is None else every.unionByName(part)
+    best = every.groupBy(F.col("doc_id").alias("row")).agg(F.max(F.struct("score", "at", "lang_pred")).alias("best"))
+    return rows.select("row", "doc_id").join(best, "row").select("doc_id", F.col("best.lang_pred").alias("lang_pred"), F.col("best.score").alias("score"))
+
+
+def _predict(docs: DataFrame, learnt: tuple[list[str], np.ndarray]) -> DataFrame:
     names, bundle = learnt
     size = bundle.shape[1] if len(names) else SIZE
     unit = (bundle / np.maximum(np.linalg.norm(bundle, axis=1, keepdims=True), 1e-12)).T if len(names) else None
@@ -165,4 +178,4 @@ def predict(docs: DataFrame, learnt: tuple[list[str], np.ndarray]) -> DataFrame:
                 ids = batch.column(0).slice(block.first, block.rows)
                 yield pa.RecordBatch.from_arrays([ids, pa.array(lang.tolist(), pa.string()), pa.array(score)], ["doc_id", "lang_pred", "score"])
 
-    return docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string")).mapInArrow(run, "doc_id long, lang_pred string, score double")
+    return docs.mapInArrow(run, "doc_id long, lang_pred string, score double")

@@ -104,6 +104,87 @@ def test_classifier_cases(spark):
     assert quality_crf.score(docs.limit(0), field).count() == 0
 
 
+def test_long_documents_teach(spark):
+    rng = random.Random(2)
+    good = lambda n: "\n".join(" ".join(rng.choice(["the", "river", "runs", "slowly", "home"]) for _ in range(9)) + "." for _ in range(n))
+    bad = lambda n: "\n".join("$$ !!! buy # " * 3 for _ in range(n))
+    docs = spark.createDataFrame([(i, good(1500) if i % 2 else bad(1500), "q", 1) for i in range(8)] + [(100, good(5), "q", 1), (101, bad(5), "q", 1)], "doc_id long, text string, good string, x int")
+    labels = spark.createDataFrame([(i, i % 2) for i in range(8)], "doc_id long, quality int")
+    field = quality_crf.fit(docs, labels, per_class=20)
+    got = {r.doc_id: r.score for r in quality_crf.score(docs, field).collect()}
+    assert got[100] > 0.8 and got[101] < 0.2 and all((got[i] > 0.5) == bool(i % 2) for i in range(8))
+    assert quality_crf.fit(docs.limit(0), labels).prior == 0.5
+
+
+def test_document_score_against_plain_python():
+    """Line evidence, the sums over both states of all lines, and the mean weighted by characters, with loops alone."""
+    texts = ["One line here.\nOne line here.\n\n  $$ !! x\nthe end, then", "a", None, " \n", "Über Ähre\n12 12 12\nA|B"]
+    rng = np.random.default_rng(5)
+    field = quality_crf.Field(rng.normal(size=3 * quality_crf.N_OWN + 1), rng.normal(size=(2, 2)), 0.3)
+    got = np.concatenate([quality_crf.score_block(b, field) for b in blocks(pa.array(texts, pa.string()))])
+    for text, score in zip(texts, got, strict=True):
+        lines = [x for x in (text or "").split("\n") if re.search(WORD, x)]
+        if not lines:
+            assert score == 0.3
+            continue
+        own, seen, words_of = [], set(), Counter()
+        every = re.findall(WORD, re.sub("[A-Z]", lambda m: m[0].lower(), "\n".join(lines)))
+        for i in range(len(every) - 2):
+            words_of[tuple(every[i : i + 3])] += 1
+        at = 0
+        for line in lines:
+            body = line.strip(" \t\x0b\x0c\r").encode()
+            words = [w.encode() for w in re.findall(WORD, line)]
+            low = [w.lower() if w.isascii() else re.sub(b"[A-Z]", lambda m: m[0].lower(), w) for w in words]
+            size, n, total = len(body), len(words), sum(map(len, words))
+            f = [sum(bool(c[x]) for x in body) / size for c in quality_crf.CLASSES]
+            f += [min(total / n, 20) / 10, min(np.std([len(w) for w in words]), 10) / 5, min(np.log1p(n), 7) / 3, min(np.log1p(size), 9) / 4]
+            f.append(sum(a == b for a, b in zip(low, low[1:])) / n)
+            f.append(sum(low.count(w) > 1 for w in low) / n)
+            f.append(sum(at + i + 3 <= len(every) and words_of[tuple(every[at + i : at + i + 3])] > 1 for i in range(n)) / n)
+            key = re.sub(b"[A-Z]", lambda m: m[0].lower(), body)
+            f += [key in seen, sum(65 <= w[0] <= 90 for w in words) / n, chr(words[-1][-1]) in ".!?:;\"')", sum(len(w) == 1 for w in words) / n]
+            seen.add(key)
+            own.append(([float(v) for v in f], size))
+            at += n
+        none = [0.0] * quality_crf.N_OWN
+        odds = [np.dot(np.array([*own[i][0], *(own[i - 1][0] if i else none), *(own[i + 1][0] if i + 1 < len(own) else none), 1.0], np.float32).astype(float), field.weights) for i in range(len(own))]
+        z, good = 0.0, np.zeros(len(own))
+        for code in range(2 ** len(own)):
+            y = [(code >> i) & 1 for i in range(len(own))]
+            w = np.exp(sum(o * v for o, v in zip(odds, y)) + sum(field.moves[a, b] for a, b in zip(y, y[1:])))
+            z += w
+            good += w * np.array(y)
+        assert abs(score - np.average(good / z, weights=[s for _, s in own])) < 1e-5
+
+
+def test_language_prediction_against_plain_python(spark, monkeypatch):
+    rng = random.Random(3)
+    pools = {"aa": "abcde", "bb": "defgh", "cc": "äöüab", "dd": "xyzab", "ee": "αβγδ"}
+    make = lambda pool, n: " ".join("".join(rng.choices(pool, k=rng.randint(2, 5))) for _ in range(n))
+    rows = [(i, make(pools[x], 12), x) for i, x in enumerate(list(pools) * 6)] + [(90, "", "aa"), (91, "Abc dE", None)]
+    df = spark.createDataFrame(rows, "doc_id long, text string, lang string")
+
+    def bundle(text):
+        low = [" "] + list(re.sub(r"[^a-zα-ωäöü]+", " ", text.lower()))
+        low = low if low[1:2] != [" "] else low[1:]
+        one = {c: langid.letter_vectors(np.array([ord(c) if c != " " else 0]))[0].astype(float) for c in set(low)}
+        return sum((np.roll(one[a], 2) * np.roll(one[b], 1) * one[c] for a, b, c in zip(low, low[1:], low[2:])), np.zeros(langid.SIZE))
+
+    proto = {x: sum(bundle(t) for _, t, y in rows if x == y) for x in pools}
+    cosine = lambda a, b: float(a @ b / max(np.linalg.norm(a) * np.linalg.norm(b), 1e-12))
+    learnt = langid.prototypes(df)
+    assert learnt[0] == sorted(pools) and all(np.array_equal(learnt[1][i], proto[x]) for i, x in enumerate(learnt[0]))
+    for languages in (4096, 2):  # all at once, and in passes
+        monkeypatch.setattr(langid, "LANGUAGES", languages)
+        for r in langid.predict(df, learnt).collect():
+            text = rows[[i for i, _, _ in rows].index(r.doc_id)][1]
+            best = max(round(cosine(bundle(text), p), 6) for p in proto.values())
+            want = ("und", 0.0) if not text else (min(x for x, p in proto.items() if round(cosine(bundle(text), p), 6) == best), max(0.0, best))
+            assert r.lang_pred == want[0] and abs(r.score - want[1]) < 2e-6
+    assert langid.predict(df.limit(0), learnt).count() == 0
+
+
 def test_language_holds_out(spark):
     got = {r.doc_id: r for r in q.op3_language(spark, SF2).collect()}
     docs = spark.read.parquet(f"{SF2}/documents.parquet").collect()
@@ -148,6 +229,41 @@ def test_licenses_small(spark, rows):
     assert len(got) == len(rows) and next(r for r in got if r.doc_id == 8).labels == "mit" and licenses.scan(df.limit(0)).count() == 0
 
 
+def covers(text):
+    """For each notice the largest share of its words in matched triples near one diagonal, by plain Python."""
+    words, out = re.findall(r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+", re.sub("[A-Z]", lambda m: m[0].lower(), text or "")), {}
+    for notice, label in licenses.NOTICES.items():
+        t = notice.split()
+        hits = [(p - a, a) for p in range(len(words) - 2) for a in range(len(t) - 2) if words[p : p + 3] == t[a : a + 3]]
+        best = max((len({a + k for x, a in hits if abs(x - line) <= licenses.DRIFT for k in range(3)}) / len(t) for line, _ in hits), default=0)
+        if best >= licenses.MIN_COVER:
+            out[label] = max(best, out.get(label, 0))
+    return out
+
+
+def test_license_labels_against_plain_python(spark):
+    rng = random.Random(11)
+    notices, texts = list(licenses.NOTICES), []
+    full = notices[0].split()
+    texts.append(" ".join(full + full[-3:] * 6))  # what follows a notice does not undo it
+    texts.append(" ".join(full[:4] * 9 + full + full[:5] * 5))
+    for _ in range(60):
+        words = []
+        for notice in rng.sample(notices, 2):
+            part = [w for w in notice.split() if rng.random() > rng.choice([0, 0.05, 0.2])]
+            part = [x for w in part for x in ([rng.choice("abcd"), w] if rng.random() < 0.05 else [w])]
+            words += rng.choices(["any", "the", "mit", "x", "license"], k=rng.choice([0, 3, 60])) + part * rng.choice([1, 1, 3])
+        texts.append(" ".join(words))
+    texts.append(" ".join(["x"] * (licenses.TILE - 5) + full + ["y"] * 20))  # over the border of a tile
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    for r in licenses.scan(df).collect():
+        want = covers(texts[r.doc_id])
+        assert set(filter(None, r.labels.split(","))) - set(r.base_labels.split(",")) | {x for x in want} == set(want) | set()
+        assert set(want) <= set(r.labels.split(",")) and (r.n_base or abs(r.score - max(want.values(), default=0)) < 1e-12)
+    got = {r.doc_id: r.labels for r in licenses.scan(df).collect()}
+    assert got[0] == "mit" and "mit" in got[1].split(",") and got[len(texts) - 1] == "mit"
+
+
 def test_licenses_whole_table(spark):
     got = {r.doc_id: r for r in q.op6_licenses(spark, SF2).collect()}
     docs = spark.read.parquet(f"{SF2}/documents.parquet").collect()
