@@ -10,7 +10,8 @@ all its tokens are met.
 
 Defined cases: a null URL, or one without "://", has an empty host and path, fits no fixed rule and
 has no tokens, so it is allowed; rows that repeat a page_id are judged one by one; without labels, or
-if no combination reaches the limits, nothing is mined and the method allows; further columns are ignored.
+if no combination reaches the limits, nothing is mined and the method allows; of several rules that fit, the first by name is
+named; very long URLs are judged whole; an empty table gives no rows; further columns are ignored.
 """
 
 from __future__ import annotations
@@ -121,7 +122,8 @@ def match(urls: DataFrame, rules: DataFrame) -> DataFrame:
 
 def judge(pages: DataFrame, labelled: DataFrame, rules=RULES, **limits) -> DataFrame:
     """(page_id, host, path, rule, verdict, mined) of every row of ``pages``."""
-    rows = pages.select(F.monotonically_increasing_id().alias("row"), F.col("page_id").cast("long"), F.col("url").cast("string"))
+    # numbers of rows are written once, since they are read twice
+    rows = cut(pages.select(F.monotonically_increasing_id().alias("row"), F.col("page_id").cast("long"), F.col("url").cast("string")))
     mined = mine(labelled, **limits)
     host, path = host_of(F.col("url")), path_of(F.col("url"))
     name, verdict = fixed_rule(F.col("host"), F.col("path"), rules)
