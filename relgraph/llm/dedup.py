@@ -17,7 +17,9 @@
 
 Defined cases: a null text, or one without words, has an empty set and is linked with nothing;
 a text of fewer words than the shingle length has its whole word sequence as one shingle; rows
-that repeat a doc_id are compared as texts of their own; ties go to the smaller doc_id; rows without doc_id are not judged; further columns are ignored.
+that repeat a doc_id are one document to the groups, with the links of all its texts; ties go to the smaller doc_id; rows without
+doc_id are linked with nothing: component_id null, kept true; very long texts are hashed whole; an empty table gives no rows;
+further columns are ignored.
 """
 
 from __future__ import annotations
@@ -122,17 +124,21 @@ def _sketches(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             np.bitwise_xor.at(twist, row, mix(flat ^ np.uint64(0x5851F42D4C957F2D)))
             yield pa.RecordBatch.from_arrays(
                 [
-                    batch.column(0).slice(block.first, block.rows), pa.array(n, pa.int64()), pa.array(total.view(np.int64)), pa.array(twist.view(np.int64)),
+                    batch.column(0).slice(block.first, block.rows), batch.column(2).slice(block.first, block.rows), pa.array(n, pa.int64()), pa.array(total.view(np.int64)), pa.array(twist.view(np.int64)),
                     pa.array([r.tobytes() for r in regs], pa.binary()),
                 ],
-                ["doc_id", "n_shingles", "set_a", "set_b", "regs"],
+                ["doc_id", "text_hash", "n_shingles", "set_a", "set_b", "regs"],
             )
 
 
+def _text_hash():
+    return F.xxhash64(F.coalesce(F.col("text").cast("string"), F.lit("")))
+
+
 def sketch(docs: DataFrame) -> DataFrame:
-    """(doc_id, n_shingles, set_a, set_b, regs): 128 bits that name the set, and its registers."""
-    one = docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string")).where("doc_id is not null")
-    return one.mapInArrow(_sketches, "doc_id long, n_shingles long, set_a long, set_b long, regs binary")
+    """(doc_id, text_hash, n_shingles, set_a, set_b, regs): 128 bits that name the set, and its registers."""
+    one = docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string"), _text_hash().alias("text_hash"))
+    return one.mapInArrow(_sketches, "doc_id long, text_hash long, n_shingles long, set_a long, set_b long, regs binary")
 
 
 def _borrow_table(buckets: int, tries: int = 64) -> np.ndarray:
@@ -305,10 +311,12 @@ def _later_pairs(members: DataFrame, regs: DataFrame, n: int, steps: int, least:
     Members meet pivots part by part, ``PART`` of each, inside numpy; no pair becomes a row
     unless it may be similar."""
     known = members.join(regs, "id").withColumn("one", F.struct("id", "comp", "turn", "n_shingles", "regs"))
-    part = F.pmod(F.xxhash64("id"), F.ceil(F.col("total") / PART))
-    all_of = known.groupBy("key", part.alias("part")).agg(F.collect_list("one").alias("members"))
-    first = known.where(F.col("turn") <= n).groupBy("key", F.floor((F.col("turn") - 1) / PART).alias("p_part")).agg(F.collect_list("one").alias("pivots"))
-    met = all_of.join(first, "key").select("key", "members", "pivots")
+    number = F.ceil(F.col("total") / PART)
+    all_of = known.groupBy("key", F.pmod(F.xxhash64("id"), number).alias("part")).agg(F.collect_list("one").alias("members"))
+    first = known.where(F.col("turn") <= n).groupBy("key", F.floor((F.col("turn") - 1) / PART).alias("p_part"), number.alias("parts")).agg(F.collect_list("one").alias("pivots"))
+    # pivots go to every part of their bucket, so the parts of a large bucket meet them in different tasks
+    first = first.select("key", "pivots", F.explode(F.sequence(F.lit(0).cast("long"), F.col("parts") - 1)).alias("part"))
+    met = all_of.join(first, ["key", "part"]).select("key", "members", "pivots")
     return met.mapInArrow(_compare(steps, least), "a long, b long").distinct()
 
 
@@ -328,10 +336,15 @@ def _turns(members: DataFrame) -> DataFrame:
 
 
 def near_duplicates(docs: DataFrame, percent: int = 75) -> DataFrame:
-    """(doc_id, n_shingles, component_id, kept) of every row of ``docs`` that has a doc_id."""
+    """(doc_id, n_shingles, component_id, kept) of every row of ``docs``."""
+    return _judged(docs, percent).select("doc_id", "n_shingles", "component_id", "kept")
+
+
+def _judged(docs: DataFrame, percent: int) -> DataFrame:
+    """As :func:`near_duplicates`, with the set's name and a hash of the text."""
     least = percent / 100
     sketched = cut(sketch(docs))
-    some = sketched.where("n_shingles > 0")
+    some = sketched.where("n_shingles > 0 and doc_id is not null")
     named = some.groupBy("set_a", "set_b", "n_shingles").agg(F.min("doc_id").alias("id"))
     own = named.join(some.withColumnRenamed("doc_id", "id"), ["id", "set_a", "set_b", "n_shingles"]).dropDuplicates(["id", "set_a", "set_b"])
     bands = cut(own.select("id", "n_shingles", "regs").mapInArrow(_bands, "key long, id long, size short"))
@@ -382,13 +395,19 @@ def near_duplicates(docs: DataFrame, percent: int = 75) -> DataFrame:
     of = found.select(F.col("id").alias("low"), "component")
     named = named.withColumnRenamed("id", "low").join(of, "low", "left").withColumn("component_id", F.coalesce("component", "low"))
     classes = cut(named.select("set_a", "set_b", "n_shingles", "component_id"))
-    out = sketched.select("doc_id", "n_shingles", "set_a", "set_b").join(classes, ["set_a", "set_b", "n_shingles"], "left")
-    own = F.coalesce("component_id", "doc_id")
-    return out.select("doc_id", "n_shingles", own.alias("component_id"), (F.col("doc_id") == own).alias("kept"))
+    drop(found, members)
+    out = sketched.select("doc_id", "n_shingles", "set_a", "set_b", "text_hash").join(classes, ["set_a", "set_b", "n_shingles"], "left")
+    own = F.when(F.col("doc_id").isNotNull(), F.coalesce("component_id", "doc_id"))
+    return out.select("doc_id", "n_shingles", "set_a", "set_b", "text_hash", own.alias("component_id"), F.col("doc_id").eqNullSafe(own).alias("kept"))
 
 
 def keep_one(docs: DataFrame, percent: int = 75) -> DataFrame:
-    """One row of ``docs`` for each group: that of the smallest doc_id; rows without doc_id stay."""
-    kept = near_duplicates(docs, percent).where("kept").select(F.col("doc_id").alias("_kept")).distinct()
-    one = docs.where("doc_id is not null").join(kept, F.col("doc_id").cast("long") == F.col("_kept")).dropDuplicates(["_kept"]).drop("_kept")
-    return one.unionByName(docs.where("doc_id is null")).select(docs.columns)
+    """One row of ``docs`` for each group: that of the smallest doc_id. Rows without doc_id stay.
+
+    Where that doc_id stands on several texts, one row of each different shingle set stays, that of the smallest hash of its
+    text: no other row has such a set, so none of them would be left otherwise."""
+    kept = _judged(docs, percent).where("kept and doc_id is not null").groupBy("doc_id", "set_a", "set_b").agg(F.min("text_hash").alias("hash"))
+    kept = kept.select(F.col("doc_id").alias("id"), "hash").distinct()
+    named = docs.select(F.struct(*(F.col(f"`{c}`") for c in docs.columns)).alias("doc"), F.col("doc_id").cast("long").alias("id"), _text_hash().alias("hash"))
+    one = named.where("id is not null").join(kept, ["id", "hash"]).dropDuplicates(["id", "hash"])
+    return one.select("doc.*").unionByName(named.where("id is null").select("doc.*"))
