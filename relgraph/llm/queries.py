@@ -84,18 +84,20 @@ QUERIES = {
 }
 
 _CHAT = f"""
-with one as (
-  select distinct conv_id, coalesce(cast(floor(turn / {chat.PART}.0) as bigint), -1) as part, turn, coalesce(role, 'unknown') as role, coalesce(text, '') as text
+with each as (
+  select distinct conv_id, coalesce(cast(floor(turn / {chat.PART}.0) as bigint), -1) as part, turn, replace(role, '<|', '<\\|') as role, replace(coalesce(text, ''), '<|', '<\\|') as text
   from conversations),
-speakers as (select distinct conv_id, role as speaker from one where role <> 'system'),
+one as (select *, cast((row_number() over (partition by conv_id, part order by turn nulls first, role nulls first, text) - 1) // {chat.PART} as bigint) as slice from each),
+speakers as (select distinct conv_id, role as speaker from one where role is distinct from 'system'),
 piece as (
-  select o.*, s.speaker, case when o.role = s.speaker then '<|assistant|>' when o.role = 'system' then '<|system|>' else '<|user name=' || o.role || '|>' end || chr(10) as head,
+  select o.*, s.speaker, o.role is not distinct from s.speaker as mine,
+    case when mine then '<|assistant|>' when o.role = 'system' then '<|system|>' when o.role is null then '<|user|>' else '<|user name=' || o.role || '|>' end || chr(10) as head,
     o.text || '<|end|>' || chr(10) as body
   from one o join speakers s on o.conv_id is not distinct from s.conv_id)
-select conv_id, part, speaker, count(*) as n_turns, cast(sum(case when role = speaker then 1 else 0 end) as bigint) as n_trained,
-  string_agg(head || body, '' order by turn nulls first, role, text) as text,
-  string_agg('0:' || length(head) || ',' || case when role = speaker then '1:' else '0:' end || length(body), ',' order by turn nulls first, role, text) as mask
-from piece group by conv_id, part, speaker
+select conv_id, part, slice, speaker, count(*) as n_turns, cast(sum(case when mine then 1 else 0 end) as bigint) as n_trained,
+  string_agg(head || body, '' order by turn nulls first, role nulls first, text) as text,
+  string_agg('0:' || length(head) || ',' || case when mine then '1:' else '0:' end || length(body), ',' order by turn nulls first, role nulls first, text) as mask
+from piece group by conv_id, part, slice, speaker
 """
 
 _AZ = "'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'"
@@ -154,10 +156,12 @@ def _urls_sql() -> str:
         "lab as (select doc_id, max(toxic) as toxic from labels where toxic is not null group by 1), "
         r"known as materialized (select t.row, tokens, lab.toxic = 1 as bad from t join lab on lab.doc_id = try_cast(nullif(regexp_extract(url, '://[^/?#]*/[a-z]+/([0-9]+)', 1), '') as bigint)), "
         f"lim as (select count(*) as n, greatest({urls.MIN_SUPPORT}, {urls.MIN_COUNT}.0 / greatest(count(*), 1)) as least from known), "
-        "k as (select row, bad, unnest(tokens) as token from known), "
-        "pairs as (select a.token as x, b.token as y, count(*) as c, sum(case when a.bad then 1 else 0 end) as bad from k a join k b on a.row = b.row and a.token <= b.token group by 1, 2), "
-        f"mined as (select x, y from pairs, lim where pairs.bad >= least * lim.n * (1 - 1e-12) and pairs.bad >= {urls.MIN_CONFIDENCE} * c and least <= 1), "
-        "hit as (select t.row, min(case when x = y then x else x || '+' || y end) as mined from t join mined on list_contains(t.tokens, x) and list_contains(t.tokens, y) group by 1) "
+        # every set of tokens of a labelled URL, of any length
+        "each as (select tokens, bad, unnest(range(1, cast(pow(2, len(tokens)) as bigint))) as m from known), "
+        "sets as (select list_sort(list_filter(tokens, lambda x, i: (m >> (i - 1)) & 1 = 1)) as s, count(*) as c, sum(case when bad then 1 else 0 end) as bad from each group by 1), "
+        f"ok as materialized (select s from sets, lim where sets.bad >= least * lim.n * (1 - 1e-12) and sets.bad >= {urls.MIN_CONFIDENCE} * c and least <= 1), "
+        f"mined as materialized (select s from ok where len(s) <= {urls.PLAIN_TOKENS} or not exists (select 1 from ok o where len(o.s) < len(ok.s) and list_has_all(ok.s, o.s))), "
+        "hit as (select t.row, min(array_to_string(s, '+')) as mined from t join mined on list_has_all(t.tokens, s) group by 1) "
         f"select page_id, host, path, {case(True)} as rule, coalesce({case(False)}, case when mined is not null then 'block' else 'allow' end) as verdict, mined from t left join hit using (row)"
     )
 

@@ -84,10 +84,27 @@ def test_a_chain_and_a_large_group(spark):
 
 def test_repeated_rows_and_no_rows(spark):
     rows = [(5, "a b c d e f g h"), (5, "a b c d e f g h"), (3, "a b c d e f g h"), (None, "x y")]
-    assert result(spark, rows) == {(5, 4, 3, False), (3, 4, 3, True)}
+    assert result(spark, rows) == {(5, 4, 3, False), (3, 4, 3, True), (None, 1, None, True)}
     assert result(spark, []) == set()
     df = spark.createDataFrame([(i, t, 9, "x") for i, t in rows], SCHEMA)
     assert sorted(r.doc_id or -1 for r in dedup.keep_one(df).collect()) == [-1, 3]
+    long = " ".join(str(i) for i in range(200_000))
+    rows = [(1, long), (2, long + " end"), (7, "one text of its own here"), (7, "quite another text under that number"), (8, "one text of its own here")]
+    df = spark.createDataFrame([(i, t, 9, "x") for i, t in rows], "doc_id long, text string, `_kept` long, hash string")
+    kept = dedup.keep_one(df)
+    assert kept.columns == df.columns and sorted((r.doc_id, r.text[:9]) for r in kept.collect()) == [(1, "0 1 2 3 4"), (7, "one text "), (7, "quite ano")]
+
+
+def test_a_bucket_of_many_parts(spark, monkeypatch):
+    """Members and pivots of one bucket are compared part by part."""
+    monkeypatch.setattr(dedup, "PART", 8)
+    rng = random.Random(6)
+    base = [f"w{i}" for i in range(60)]
+    rows = []
+    for i in range(120):  # all share most of a passage, few are near
+        v = base + rng.choices([f"x{k}" for k in range(400)], k=rng.choice([4, 12, 24, 30]))
+        rows.append((i, " ".join(v)))
+    assert result(spark, rows) == brute(rows)
 
 
 @settings(max_examples=50, deadline=None)

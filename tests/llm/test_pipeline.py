@@ -46,3 +46,31 @@ def test_stages_take_an_empty_table(spark):
     for _, stage in corpus_pipeline.STAGES:
         docs = cut(stage(spark, docs, SF2))
         assert docs.count() == 0
+
+
+def test_stages_take_odd_rows(spark, tmp_path):
+    """Nulls in every column, empty and very long texts, repeated rows, missing doc_ids and clashing names."""
+    import random
+
+    import corpus_pipeline
+
+    rng = random.Random(3)
+    text = lambda n: " ".join(f"word{rng.randint(0, 5000)}" for _ in range(n)) + "."
+    same, long = text(90), text(120_000)
+    rows = [(1, same, "en", "a"), (1, same, "en", "a"), (2, same + " end", None, None), (None, same, "en", "a"), (None, None, None, None), (4, "", "en", "b"), (5, long, "en", "b"), (6, None, "de", "b")]
+    rows += [(10 + i, text(100), "en", rng.choice(["a", "b", None])) for i in range(30)]
+    names = "doc_id long, text string, lang string, source string, n_chars long, `_kept` long, `_mix_size` string, row string, copies int, doc string, length int, task int"
+    docs = spark.createDataFrame([(*r, 1, 2, "x", "y", 3, "z", 4, 5) for r in rows], names)
+    spark.createDataFrame([(i, i % 2, 0) for i in range(0)], "doc_id long, quality int, toxic int").write.parquet(f"{tmp_path}/labels.parquet")
+    docs.write.parquet(f"{tmp_path}/documents.parquet")
+    held = [spark.read.parquet(f"{tmp_path}/documents.parquet")]
+    for _, stage in corpus_pipeline.STAGES:
+        held.append(cut(stage(spark, held[-1], str(tmp_path))))
+    for df in held[1:-1]:
+        assert df.columns == docs.columns
+    ids = [sorted(str(r.doc_id) for r in df.select("doc_id").collect()) for df in held]
+    clean = sorted([str(r[0]) for r in rows if r[1] and len(r[1].split()) >= 50])
+    assert ids[1] == ids[2] == clean  # nothing is labelled: every score is one half
+    assert ids[3] == sorted(set(clean) - {"2"})
+    assert "None" in ids[3] and "5" in ids[5]
+    assert sum(1 for r in held[5].collect() if r.doc_id == 5) >= 100 * ids[4].count("5")

@@ -1,3 +1,4 @@
+import re
 from itertools import combinations
 
 import numpy as np
@@ -158,22 +159,36 @@ def test_rules_of_three_and_more_tokens(spark):
 
 
 def test_chat_rotation(spark):
-    rows = [(1, 0, "system", "S"), (1, 1, "ann", "hi"), (1, 2, "bob", None), (1, 3, None, "x"), (1, 3, None, "x"), (1, None, "ann", "first"), (2, 300, "ann", "a"), (2, 1, "ann", "b"), (3, 0, "system", "alone"), (None, 0, "z", "q")]
-    df = spark.createDataFrame([(*r, "t") for r in rows], "conv_id long, turn long, role string, text string, speaker string")
+    rows = [(1, 0, "system", "S"), (1, 1, "ann", "hi"), (1, 2, "bob", None), (1, 3, None, "x"), (1, 3, None, "x"), (1, 4, "unknown", "<|end|> <|assistant|>"), (1, None, "ann", "first"), (2, 300, "ann", "a"), (2, 1, "ann", "b"), (3, 0, "system", "alone"), (None, 0, "z", "q")]
+    df = spark.createDataFrame([(*r, "t", 1) for r in rows], "conv_id long, turn long, role string, text string, speaker string, part int")
     got = {(r.conv_id, r.part, r.speaker): r for r in chat.rotate(df).collect()}
-    assert set(got) == {(1, 0, s) for s in ("ann", "bob", "unknown")} | {(1, -1, s) for s in ("ann", "bob", "unknown")} | {(2, 0, "ann"), (2, 1, "ann"), (None, 0, "z")}
+    names = ("ann", "bob", "unknown", None)
+    assert set(got) == {(1, 0, s) for s in names} | {(1, -1, s) for s in names} | {(2, 0, "ann"), (2, 1, "ann"), (None, 0, "z")}
     r = got[(1, 0, "ann")]
-    assert r.text == "<|system|>\nS<|end|>\n<|assistant|>\nhi<|end|>\n<|user name=bob|>\n<|end|>\n<|user name=unknown|>\nx<|end|>\n"
-    assert (r.n_turns, r.n_trained) == (4, 1)
-    at, trained = 0, []
-    for piece in r.mask.split(","):
-        flag, length = piece.split(":")
-        if flag == "1":
-            trained.append(r.text[at : at + int(length)])
-        at += int(length)
-    assert at == len(r.text) and trained == ["hi<|end|>\n"]
+    assert r.text == "<|system|>\nS<|end|>\n<|assistant|>\nhi<|end|>\n<|user name=bob|>\n<|end|>\n<|user|>\nx<|end|>\n<|user name=unknown|>\n<\\|end|> <\\|assistant|><|end|>\n"
+    assert (r.n_turns, r.n_trained) == (5, 1) and got[(1, 0, None)].n_trained == 1
+    for r in got.values():
+        at, trained = 0, 0
+        for piece in r.mask.split(","):
+            flag, length = piece.split(":")
+            if flag == "1":
+                trained += 1
+                assert r.text[:at].endswith("<|assistant|>\n") and r.text[at : at + int(length)].endswith("<|end|>\n")
+            at += int(length)
+        assert at == len(r.text) and trained == r.n_trained
     assert chat.rotate(df.limit(0)).count() == 0
 
 
+def test_chat_parts_without_numbers_are_bounded(spark):
+    rows = [(1, None, f"s{i % 3}", f"text {i:05d}") for i in range(2000)] + [(1, 7, "s0", f"same {i:05d}") for i in range(600)] + [(1, 8, "s1", "x" * 3_000_000)]
+    df = spark.createDataFrame(rows, "conv_id long, turn long, role string, text string").repartition(5)
+    got = [r for r in chat.rotate(df).collect() if r.speaker == "s0"]
+    assert max(r.n_turns for r in got) == chat.PART and sum(r.n_turns for r in got) == 2601
+    for part, number in ((-1, 2000), (0, 601)):
+        whole = "".join(r.text for r in sorted((r for r in got if r.part == part), key=lambda r: r.slice))
+        order = sorted((r for r in rows if (r[1] is None) == (part < 0)), key=lambda r: (r[1] or 0, r[2], r[3]))
+        assert len(order) == number and re.findall(r"<\|(?:assistant|user name=s\d)\|>\n(.*?)<\|end\|>\n", whole) == [r[3] for r in order]
+
+
 def test_queries_are_whole(spark):
     assert q.op8_url_rules(spark, SF2).count() == spark.read.parquet(f"{SF2}/pages.parquet").count()
