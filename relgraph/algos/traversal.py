@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+from collections.abc import Callable
 from math import ceil, log2
 
 from pyspark.sql import Column, DataFrame
@@ -11,38 +12,43 @@ from ..functions.semiring import MAX_TIMES, MIN_PLUS, MIN_TIMES, PLUS_TIMES, Sem
 from ..model import Graph, undirected
 from ..operators.products import ewise_add, matmat, matvec, transpose
 from ..plans.loop import AppendDistinct, Policy, Stats, run
-from ..plans.storage import cut, drop
+from ..plans.storage import Generations, cut, cut_with, drop
 
 
 class NegativeCycleError(ValueError):
     """Distances do not settle."""
 
 
-def relax(edges: DataFrame, start: DataFrame, semiring: Semiring, max_rounds: int | None = None, stats: Stats | None = None) -> DataFrame:
-    """(id, vw, round): values folded over incoming arcs until nothing improves.
+def relax(
+    edges: DataFrame, start: DataFrame, semiring: Semiring, max_rounds: int | None = None, stats: Stats | None = None,
+    until: Callable[[DataFrame], bool] | None = None,
+) -> DataFrame:
+    """(id, vw, round): values folded over incoming arcs until nothing improves, or ``until`` holds of the state.
 
     One exchange a round: old values and new messages meet by id, the changed rows are the frontier.
     Folding with the old value is what keeps the loop from losing it."""
+    stats = stats if stats is not None else Stats()
     state = cut(start.select("id", F.col("vw"), F.lit(0).alias("round"), F.lit(True).alias("changed")))
-    at = 0
-    while max_rounds is None or at < max_rounds:
-        front = state.where("changed")
-        if front.isEmpty():
-            break
+    at, changes = 0, 0 if state.isEmpty() else 1
+    while changes and (max_rounds is None or at < max_rounds) and not (until is not None and until(state)):
         at += 1
-        sent = matvec(edges, front, semiring, on="src")
+        sent = matvec(edges, state.where("changed"), semiring, on="src")
         both = state.select("id", "vw", "round").withColumn("old", F.col("vw")).unionByName(sent.select("id", "vw", F.lit(None).cast("int").alias("round"), F.lit(None).cast(state.schema["vw"].dataType).alias("old")))
         new = both.groupBy("id").agg(semiring.add(F.col("vw")).alias("vw"), F.max("old").alias("old"), F.max("round").alias("round"))
         changed = F.col("old").isNull() | (F.col("vw") != F.col("old"))
-        before, state = state, cut(new.select("id", "vw", F.when(changed, at).otherwise(F.col("round")).alias("round"), changed.alias("changed")))
+        new = new.select("id", "vw", F.when(changed, at).otherwise(F.col("round")).alias("round"), changed.alias("changed"))
+        before = state
+        state, seen = cut_with(new, rows=F.count(F.lit(1)), changes=F.count(F.when(F.col("changed"), 1)))
         drop(before)
-        if stats is not None:
-            stats.iterations = at
+        changes = seen["changes"]
+        stats.tick(seen["rows"], changes)
+    stats.status = "done" if not changes else "capped"
     return state.select("id", "vw", "round")
 
 
 def bfs(g: Graph, source: int | list[int], reverse: bool = False, depth: int | None = None) -> DataFrame:
     """(id, visited, level) of what the sources reach."""
+    g = g.held()
     edges = (transpose(g.edges) if reverse else g.edges).select("src", "dst", F.lit(1).alias("ew"))
     ids = [source] if isinstance(source, int) else list(source)
     start = g.nodes.where(F.col("id").isin(ids)).select("id", F.lit(1).alias("vw"))
@@ -51,16 +57,10 @@ def bfs(g: Graph, source: int | list[int], reverse: bool = False, depth: int | N
 
 def reachable(g: Graph, a: int, b: int) -> bool:
     """Whether a path leads from a to b; stops in the round that meets b."""
-    edges = cut(g.edges.select("src", "dst"))
-    seen = cut(g.nodes.where(F.col("id") == a).select("id"))
-    front = seen
-    while not front.isEmpty():
-        if not front.where(F.col("id") == b).isEmpty():
-            return True
-        new = edges.join(front.withColumnRenamed("id", "src"), "src").select(F.col("dst").alias("id")).distinct()
-        front = cut(new.join(seen, "id", "left_anti"))
-        seen = seen.unionByName(front)
-    return False
+    g = g.held()
+    there = g.nodes.where(F.col("id") == a).select("id", F.lit(1).alias("vw"))
+    met = lambda state: not state.where(F.col("id") == b).isEmpty()
+    return met(relax(g.edges.select("src", "dst", F.lit(1).alias("ew")), there, MAX_TIMES, until=met))
 
 
 def neighbourhood(g: Graph, node: int, hops: int) -> DataFrame:
@@ -81,27 +81,44 @@ def closure(g: Graph, mode: str = "linear", max_rows: int | None = None) -> Data
     return run(edges, step, AppendDistinct(), Policy(max_rows=max_rows)).df
 
 
-def weak_components(g: Graph, literal_rounds: int | None = None) -> DataFrame:
-    """(id, component): the smallest id of each component, by minimum labels over both directions.
+def weak_components(g: Graph, literal_rounds: int | None = None, extreme: str = "min", stats: Stats | None = None) -> DataFrame:
+    """(id, component): the smallest id of each component (the largest with ``extreme="max"``), by labels over both directions.
 
     ``literal_rounds`` overwrites instead of folding and shows why that oscillates."""
-    edges = undirected(g.edges.select("src", "dst", F.lit(1).cast("long").alias("ew")))
+    if extreme not in ("min", "max"):
+        raise ValueError(f"unknown extreme {extreme!r}")
+    ring = MIN_TIMES if extreme == "min" else MAX_TIMES
+    g = g.held()
+    edges = undirected(g.edges.select("src", "dst", F.lit(1).cast("long").alias("ew"))) if g.directed else g.edges.select("src", "dst", F.lit(1).cast("long").alias("ew"))
     start = g.nodes.select("id", F.col("id").cast("long").alias("vw"))
     if literal_rounds is not None:
         v = start
         for _ in range(literal_rounds):
-            v = cut(matvec(edges, v, MIN_TIMES, on="src"))
+            v = cut(matvec(edges, v, ring, on="src"))
         return v.select("id", F.col("vw").alias("component"))
-    return relax(cut(edges), start, MIN_TIMES).select("id", F.col("vw").alias("component"))
+    return relax(cut(edges) if g.directed else edges, start, ring, stats=stats).select("id", F.col("vw").alias("component"))
+
 
+def sssp(g: Graph, source: int, unit: bool = False, parents: bool = False, target: int | None = None, stats: Stats | None = None) -> DataFrame:
+    """(id, dist) of what the source reaches; negative arcs are allowed, negative cycles raise.
 
-def sssp(g: Graph, source: int, unit: bool = False, parents: bool = False) -> DataFrame:
-    """(id, dist) of what the source reaches; negative arcs are allowed, negative cycles raise."""
-    edges = cut(g.edges.select("src", "dst", (F.lit(1).cast("long") if unit else F.col("ew")).alias("ew")))
+    With ``target`` the rounds end as soon as no frontier node is nearer than it: its distance is final then, others may
+    not be. That needs arcs without negative length, which is checked."""
+    g = g.held()
+    edges = g.edges.select("src", "dst", (F.lit(1).cast("long") if unit else F.col("ew")).alias("ew"))
     kind = edges.schema["ew"].dataType
     start = g.nodes.where(F.col("id") == source).select("id", F.lit(0).cast(kind).alias("vw"))
-    n, stats = g.nodes.count(), Stats()
-    out = relax(edges, start, MIN_PLUS, n + 1, stats)
+    n, stats = g.nodes.count(), stats if stats is not None else Stats()
+    until = None
+    if target is not None:
+        if not edges.where("ew < 0").isEmpty():
+            raise ValueError("a target needs arcs of no negative length")
+
+        def until(state: DataFrame) -> bool:
+            row = state.agg(F.min(F.when(F.col("changed"), F.col("vw"))).alias("front"), F.min(F.when(F.col("id") == target, F.col("vw"))).alias("far")).first()
+            return row.far is not None and (row.front is None or row.front >= row.far)
+
+    out = relax(edges, start, MIN_PLUS, n + 1, stats, until)
     if stats.iterations > n:
         raise NegativeCycleError("a cycle of negative length is reachable")
     out = out.select("id", F.col("vw").alias("dist"))
@@ -115,12 +132,12 @@ def apsp(g: Graph, max_dense: int = 5000, literal: bool = False) -> DataFrame:
     """(src, dst, dist) by repeated min-plus squaring; refused for more than ``max_dense`` nodes, since it has n * n rows.
 
     ``literal`` squares without the zero diagonal and loses direct edges."""
-    nodes = cut(g.nodes.select("id"))
-    n = nodes.count()
+    g = g.held()
+    n = g.nodes.count()
     if n > max_dense:
         raise ValueError(f"{n} nodes would give up to {n * n} rows; max_dense is {max_dense}")
     kind = g.edges.schema["ew"].dataType
-    zero = nodes.select(F.col("id").alias("src"), F.col("id").alias("dst"), F.lit(0).cast(kind).alias("ew"))
+    zero = g.nodes.select(F.col("id").alias("src"), F.col("id").alias("dst"), F.lit(0).cast(kind).alias("ew"))
     now = cut(g.edges.select("src", "dst", "ew") if literal else ewise_add(g.edges, zero, MIN_PLUS))
     for _ in range(max(1, ceil(log2(max(n, 2))))):
         before, now = now, cut(matmat(now, now, MIN_PLUS))
@@ -131,45 +148,39 @@ def apsp(g: Graph, max_dense: int = 5000, literal: bool = False) -> DataFrame:
     return now.select("src", "dst", F.col("ew").alias("dist"))
 
 
-def diameter(g: Graph, sketch: bool = False, max_rounds: int = 64) -> DataFrame:
-    """(diameter, effective_diameter_90, pairs) from the growth of neighbourhoods.
+def diameter(g: Graph, sketch: bool = False) -> DataFrame:
+    """(diameter, effective_diameter_90, pairs) from the growth of neighbourhoods, until none grows.
 
-    Exact: sets of ids grow by or-ing neighbours, n * n rows at most. ``sketch`` keeps one HLL sketch a node instead."""
-    edges = cut(g.edges.select("src", "dst"))
+    Exact: pairs grow along arcs, n * n rows at most. ``sketch`` keeps one HLL sketch a node instead."""
+    g = g.held()
+    spark, edges = g.nodes.sparkSession, g.edges.select("src", "dst")
     if sketch:
-        state = cut(g.nodes.select("id", F.hll_sketch_agg("id").over(_by_id()).alias("s")).distinct())
-        size, rounds = [], 0
-        while rounds < max_rounds:
-            size.append(float(state.agg(F.sum(F.hll_sketch_estimate("s"))).first()[0]))
-            if len(size) > 1 and size[-1] <= size[-2] * 1.000001:
-                break
+        one = g.nodes.groupBy("id").agg(F.hll_sketch_agg("id").alias("s"))
+        total = lambda df: cut_with(df, n=F.sum(F.hll_sketch_estimate("s")), rows=F.count(F.lit(1)))
+        state, seen = total(one)
+        size = [float(seen["n"] or 0)]
+        while True:
             sent = edges.join(state.select(F.col("id").alias("dst"), "s"), "dst").select(F.col("src").alias("id"), "s")
-            old, state = state, cut(state.unionByName(sent).groupBy("id").agg(F.hll_union_agg("s").alias("s")))
+            old = state
+            state, seen = total(state.unionByName(sent).groupBy("id").agg(F.hll_union_agg("s").alias("s")))
             drop(old)
-            rounds += 1
-        total = size[-1]
-        eff = next(k for k, s in enumerate(size) if s >= 0.9 * total)
-        return g.nodes.sparkSession.createDataFrame([(len(size) - 2 if len(size) > 1 else 0, eff, int(round(total)))], "diameter int, effective_diameter_90 int, pairs long")
-    pairs = cut(g.nodes.select(F.col("id").alias("src"), F.col("id").alias("dst"), F.lit(0).alias("d")))
-    front, d = pairs, 0
-    while not front.isEmpty() and d < max_rounds:
-        d += 1
-        new = front.select("src", F.col("dst").alias("_m")).join(edges.select(F.col("src").alias("_m"), "dst"), "_m").select("src", "dst").distinct()
-        front = cut(new.join(pairs.select("src", "dst"), ["src", "dst"], "left_anti").withColumn("d", F.lit(d)))
-        pairs = pairs.unionByName(front)
-    counts = pairs.groupBy("d").count()
-    from pyspark.sql import Window
-
-    upto = counts.withColumn("c", F.sum("count").over(Window.orderBy("d").rowsBetween(Window.unboundedPreceding, 0)))  # one row a distance
-    total = F.sum("count").over(Window.partitionBy())
-    upto = upto.withColumn("t", total)
-    return upto.agg(F.max("d").alias("diameter"), F.min(F.when(F.col("c") >= 0.9 * F.col("t"), F.col("d"))).alias("effective_diameter_90"), F.max("t").alias("pairs"))
-
-
-def _by_id():
-    from pyspark.sql import Window
-
-    return Window.partitionBy("id")
+            if float(seen["n"] or 0) <= size[-1] * 1.000001:
+                break
+            size.append(float(seen["n"]))
+    else:
+        front = cut(g.nodes.select(F.col("id").alias("src"), F.col("id").alias("dst")))
+        size, pairs = [front.count()], Generations(front)
+        while True:
+            new = front.select("src", F.col("dst").alias("_m")).join(edges.select(F.col("src").alias("_m"), "dst"), "_m").select("src", "dst").distinct()
+            front, seen = cut_with(new.join(pairs.df, ["src", "dst"], "left_anti"), n=F.count(F.lit(1)))
+            if not seen["n"]:
+                break
+            pairs.add(front)
+            size.append(size[-1] + seen["n"])
+        drop(front, *pairs.parts)
+    g.release()
+    far = next(k for k, s in enumerate(size) if s >= 0.9 * size[-1])
+    return spark.createDataFrame([(len(size) - 1, far, int(round(size[-1])))], "diameter int, effective_diameter_90 int, pairs long")
 
 
 def path_of(dist: DataFrame, target: int, limit: int = 100_000) -> list[int]:

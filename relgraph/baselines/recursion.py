@@ -10,13 +10,14 @@ from pyspark.sql import functions as F
 from ..functions.semiring import PLUS_TIMES
 from ..model import Graph
 from ..operators.products import matvec, normalise
-from ..plans.storage import cut
+from ..plans.storage import Generations, cut
 
 
 def windowed_pagerank(g: Graph, iters: int = 15, distinct: bool = True, c: float = 0.85) -> DataFrame:
     """(level, id, rank, n_rows): every level's rows are kept, and a level is a windowed sum over the last one's joined rows.
 
     With ``distinct`` a level has a row a node; without, a row a joined row, so rows multiply and sums count too often."""
+    g = g.held()
     e, n = cut(normalise(g.edges, "src")), g.nodes.count()
     level = cut(g.nodes.select("id", F.lit(0.0).alias("rank")))
     out = level.select(F.lit(0).alias("level"), "id", "rank")
@@ -33,16 +34,22 @@ def rows_per_level(levels: DataFrame) -> DataFrame:
     return levels.groupBy("level").agg(F.count("*").alias("n_rows"))
 
 
-def windowed_sssp(g: Graph, source: int, rounds: int) -> DataFrame:
-    """(id, dist) from all levels of a recursion that may only append."""
-    level = cut(g.nodes.where(F.col("id") == source).select("id", F.lit(0).cast("long").alias("dist")))
-    out = level
-    for _ in range(rounds):
+def windowed_sssp(g: Graph, source: int, rounds: int | None = None) -> DataFrame:
+    """(id, dist) from all levels of a recursion that may only append; it goes on until a level is empty.
+
+    On a graph with a cycle no level is: after as many levels as there are nodes that raises, unless ``rounds`` says when to stop."""
+    g = g.held()
+    level, n = cut(g.nodes.where(F.col("id") == source).select("id", F.lit(0).cast("long").alias("dist"))), g.nodes.count()
+    out, k = Generations(level), 0
+    while not level.isEmpty() and (rounds is None or k < rounds):
+        k += 1
+        if k > n:
+            raise RuntimeError("an append-only recursion does not end on a graph with a cycle")
         met = g.edges.join(level.select(F.col("id").alias("src"), "dist"), "src")
         low = F.min(F.col("dist") + F.col("ew")).over(Window.partitionBy("dst"))
         level = cut(met.select(F.col("dst").alias("id"), low.alias("dist")).distinct())
-        out = out.unionByName(level)
-    return out.groupBy("id").agg(F.min("dist").alias("dist"))
+        out.add(level)
+    return out.df.groupBy("id").agg(F.min("dist").alias("dist"))
 
 
 def sql99_closure(spark: SparkSession, edges: DataFrame, levels: int | None = None) -> DataFrame:
@@ -62,6 +69,7 @@ def sql99_counter(spark: SparkSession, most: int) -> DataFrame:
 
 def procedural_pagerank(g: Graph, iters: int = 15, c: float = 0.85) -> DataFrame:
     """The hand-written procedure: every relation of a round is a table of its own, and a count decides on the exit."""
+    g = g.held()
     e, n = cut(normalise(g.edges, "src")), g.nodes.count()
     v = cut(g.nodes.select("id", F.lit(0.0).alias("vw")))
     for _ in range(iters):
@@ -75,6 +83,7 @@ def procedural_pagerank(g: Graph, iters: int = 15, c: float = 0.85) -> DataFrame
 
 def pagerank_power(g: Graph, iters: int = 15, c: float = 0.85) -> DataFrame:
     """Exact reference on small graphs: one product a round, no combination."""
+    g = g.held()
     e, n = cut(normalise(g.edges, "src")), g.nodes.count()
     v = cut(g.nodes.select("id", F.lit(1.0 / n).alias("vw")))
     for _ in range(iters):

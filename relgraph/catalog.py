@@ -1,38 +1,38 @@
-"""All queries of the library by name, and their SQL for DuckDB."""
+"""All queries of the library by name, and their SQL for DuckDB; the experiments' grids are in ``workloads``."""
 
 from __future__ import annotations
 
-from collections.abc import Callable
-
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+import uuid
+
+from . import measures, workloads
 from . import oracle as O
 from .algos import components, ranking, structure, traversal
+from .algos.walks import walk
 from .baselines import recursion
 from .functions import semiring as S
-from .operators import products
+from .model import Graph
+from .operators import algebra, products
 from .operators.antijoin import STRATEGIES as ANTI
 from .operators.antijoin import anti_join
 from .operators.upsert import STRATEGIES as UPSERT
-from .operators.upsert import union_by_update
-from .plans.capabilities import capabilities
+from .operators.upsert import fold, union_by_update
+from .plans.capabilities import MATRIX, OWN, capabilities
 from .plans.loop import Stats
-from .plans.rules import Literal, Rule, is_xy_stratified
+from .plans.programs import PROGRAMS, UNSAFE
+from .plans.query import MutualQuery, RecursiveQuery
+from .plans.rules import Literal, Rule, is_stratified, is_xy_stratified, operator_counts, operator_rules
 from .plans.sqltext import graph_sql
+from .plans.storage import shared_dir
+from .registry import ORACLES, QUERIES, add
 from .sources import graphs
 from .sources.tables import table
 from .streaming import edges as stream
 
-Query = Callable[[SparkSession, str], DataFrame]
-QUERIES: dict[str, Query] = {}
-ORACLES: dict[str, str] = {}
-
-
-def add(name: str, query: Query, sql: str | None = None) -> None:
-    QUERIES[name] = query
-    if sql is not None:
-        ORACLES[name] = sql
+#: Largest core number of doc_line that the unrolled SQL reaches.
+CORES = 64
 
 
 def _rank(df: DataFrame) -> DataFrame:
@@ -103,13 +103,14 @@ add("op_theta_join", _theta, "select b.low, count(*) as n from customer join (se
 
 
 def _asof(s: SparkSession, d: str) -> DataFrame:
+    """Every purchase with the value of its user's last other event."""
     e = table(s, d, "events", "event_id", "user_id", "ts", "event_type", "value")
-    r = e.where(F.col("event_id") % 3 == 0).select("event_id", "user_id", "ts")
-    v = e.where(F.col("event_id") % 3 == 1).groupBy("user_id", F.col("ts").alias("at")).agg(F.max("value").alias("value"))
+    r = e.where("event_type = 'purchase'").select("event_id", "user_id", "ts")
+    v = e.where("event_type <> 'purchase'").groupBy("user_id", F.col("ts").alias("at")).agg(F.max("value").alias("value"))
     return products.asof_join(r, v, "user_id", "ts", "at", "value").select("event_id", "value_asof")
 
 
-add("op_asof_join", _asof, "select r.event_id, v.value as value_asof from (select * from events where event_id % 3 = 0) r asof left join (select user_id, ts as at, max(value) as value from events where event_id % 3 = 1 group by 1, 2) v on r.user_id = v.user_id and r.ts >= v.at")
+add("op_asof_join", _asof, "select r.event_id, v.value as value_asof from (select * from events where event_type = 'purchase') r asof left join (select user_id, ts as at, max(value) as value from events where event_type <> 'purchase' group by 1, 2) v on r.user_id = v.user_id and r.ts >= v.at")
 
 # ---- anti-joins
 for _how in ANTI:
@@ -118,17 +119,24 @@ for _how, _sql in (("not_in", "select o_orderkey from orders where false"), ("le
     add(f"op_antijoin_null_{_how}", lambda s, d, h=_how: anti_join(table(s, d, "orders", "o_orderkey"), table(s, d, "lineitem").select(F.when(F.col("l_orderkey") != 0, F.col("l_orderkey")).alias("k")).unionByName(s.createDataFrame([(None,)], "k long")), ("o_orderkey", "k"), h), _sql)
 
 # ---- union by update
-_UBU = "select c_custkey, coalesce(s.v, c_acctbal) as c_acctbal from customer left join (select o_custkey, max(o_totalprice) as v from orders where o_custkey % 2 = 0 group by 1) s on c_custkey = s.o_custkey union all select -1, 0.5"
+_UBU = "select c_custkey, coalesce(s.v, c_acctbal) as c_acctbal from customer left join (select o_custkey, max(o_totalprice) as v from orders where o_orderstatus = 'O' group by 1) s on c_custkey = s.o_custkey union all select -1, 0.5"
 
 
 def _ubu(s: SparkSession, d: str, how: str) -> DataFrame:
     r = table(s, d, "customer", "c_custkey", "c_acctbal")
-    new = table(s, d, "orders", "o_custkey", "o_totalprice").where("o_custkey % 2 = 0").groupBy(F.col("o_custkey").alias("c_custkey")).agg(F.max("o_totalprice").alias("c_acctbal"))
+    new = table(s, d, "orders", "o_custkey", "o_totalprice", "o_orderstatus").where("o_orderstatus = 'O'").groupBy(F.col("o_custkey").alias("c_custkey")).agg(F.max("o_totalprice").alias("c_acctbal"))
     return union_by_update(r, new.unionByName(s.createDataFrame([(-1, 0.5)], "c_custkey long, c_acctbal double")), ["c_custkey"], how)
 
 
 for _how in UPSERT:
-    add(f"op_ubu_{_how}", lambda s, d, h=_how: _ubu(s, d, h), _UBU if _how != "replace" else "select o_custkey as c_custkey, max(o_totalprice) as c_acctbal from orders where o_custkey % 2 = 0 group by 1 union all select -1, 0.5")
+    add(f"op_ubu_{_how}", lambda s, d, h=_how: _ubu(s, d, h), _UBU if _how != "replace" else "select o_custkey as c_custkey, max(o_totalprice) as c_acctbal from orders where o_orderstatus = 'O' group by 1 union all select -1, 0.5")
+
+add("op_fold", lambda s, d: fold(
+    (e := graphs.nation_flow(s, d).edges).groupBy(F.col("src").alias("id")).agg(F.min("ew").alias("vw")), e.groupBy(F.col("dst").alias("id")).agg(F.min("ew").alias("vw")), ["id"], S.MIN_PLUS),
+    f"{O.start('nation_flow')} select id, min(vw) as vw from (select src as id, ew as vw from e union all select dst, ew from e) group by id")
+add("op_matvec_count", lambda s, d: products.matvec((g := graphs.key_transition(s, d)).edges, g.nodes, S.COUNT, on="src"), f"{O.start('key_transition')} select dst as id, count(*) as vw from e group by 1")
+add("op_by_algebra", lambda s, d: algebra.matvec_by_algebra((g := graphs.nation_flow(s, d)).edges, g.nodes.select("id", (F.col("id") + 1).alias("vw")), S.MIN_PLUS), f"{O.start('nation_flow')} select src as id, min(ew + dst + 1) as vw from e group by 1")
+add("degree_distribution_doc_line", lambda s, d: structure.degree_distribution(graphs.doc_line(s, d).edges), f"{O.start('doc_line')} select degree, count(*) as nodes from (select src, count(*) as degree from e group by 1) group by 1")
 
 # ---- path-oriented algorithms
 for _mode in ("linear", "squaring"):
@@ -144,12 +152,28 @@ add("bfs_reverse_depth", lambda s, d: traversal.bfs(graphs.key_transition(s, d),
 for _name, _n in (("doc_line", 12), ("part_supplier", 6)):
     _sql = O.fold(_name, "select id, id as vw from n", "{v}.vw", "min", _n, "select id, vw as component from {v}")
     add(f"wcc_{_name}", lambda s, d, n=_name: traversal.weak_components(graphs.GRAPHS[n](s, d)), _sql)
-    add(f"wcc_star_{_name}", lambda s, d, n=_name: components.star_components(graphs.GRAPHS[n](s, d).edges, "src", "dst"), _sql)
+    add(f"wcc_star_{_name}", lambda s, d, n=_name: components.star_components(graphs.GRAPHS[n](s, d).edges, "src", "dst", finish=0), _sql)
+add("wcc_max_doc_line", lambda s, d: traversal.weak_components(graphs.doc_line(s, d), extreme="max"), O.fold("doc_line", "select id, id as vw from n", "{v}.vw", "max", 12, "select id, vw as component from {v}"))
+add("components_summary_doc_line", lambda s, d: structure.components_summary(traversal.weak_components(graphs.doc_line(s, d))), O.fold("doc_line", "select id, id as vw from n", "{v}.vw", "min", 12, "select vw as component, count(*) as size, min(id) as low, max(id) as high from {v} group by vw"))
+add("neighbourhood_key_transition", lambda s, d: traversal.neighbourhood(graphs.key_transition(s, d), 9, 1), f"{O.start('key_transition')} select id, min(level) as level from (select cast(9 as bigint) as id, 0 as level union all select dst, 1 from e where src = 9) group by id")
+add("sssp_target_part_supplier", lambda s, d: traversal.sssp(graphs.part_supplier(s, d), 0, target=3).where("id = 3"), O.fold("part_supplier", "select id, cast(0 as bigint) as vw from n where id = 0", "{v}.vw + a.ew", "min", 9, "select id, vw as dist from {v} where id = 3"))
 add("sssp_part_supplier", lambda s, d: traversal.sssp(graphs.part_supplier(s, d), 0), O.fold("part_supplier", "select id, cast(0 as bigint) as vw from n where id = 0", "{v}.vw + a.ew", "min", 9, "select id, vw as dist from {v}"))
 add("sssp_cust_supplier_unit", lambda s, d: traversal.sssp(graphs.cust_supplier(s, d), 0, unit=True), O.fold("cust_supplier", "select id, cast(0 as bigint) as vw from n where id = 0", "{v}.vw + 1", "min", 6, "select id, vw as dist from {v}"))
 add("apsp_nation", lambda s, d: traversal.apsp(graphs.nation_flow(s, d)), O.squaring("nation_flow", 5))
 add("diameter_exact_key_transition", lambda s, d: traversal.diameter(graphs.key_transition(s, d)), O.growth("key_transition", 5))
-add("diameter_sketch_key_transition", lambda s, d: traversal.diameter(graphs.key_transition(s, d), sketch=True))
+# neighbourhoods of at most some hundred nodes are counted exactly by the sketch
+add("diameter_sketch_key_transition", lambda s, d: traversal.diameter(graphs.key_transition(s, d), sketch=True), O.growth("key_transition", 5))
+
+
+def _walk(s: SparkSession, d: str, search: str | None) -> DataFrame:
+    out = walk(graphs.nation_flow(s, d).edges, [0], search=search, depth=2)
+    return out.select("id", "level", F.array_join("path", ",").alias("path"), "is_cycle", *(["turn"] if search else []))
+
+
+_WALK = f"{O.start('nation_flow')}, w(id, level, path, is_cycle) as (select cast(0 as bigint), 0, [cast(0 as bigint)], false union all select e.dst, level + 1, list_append(path, e.dst), list_contains(path, e.dst) from w join e on e.src = w.id where not is_cycle and level < 2)"
+add("walk_cycle_clause", lambda s, d: _walk(s, d, None), f"{_WALK} select id, level, array_to_string(path, ',') as path, is_cycle from w")
+for _search, _order in (("breadth", "level, path"), ("depth", "path")):
+    add(f"walk_search_{_search}", lambda s, d, o=_search: _walk(s, d, o), f"{_WALK} select id, level, array_to_string(path, ',') as path, is_cycle, row_number() over (order by {_order}) - 1 as turn from w")
 
 # ---- always-active algorithms
 for _mode in ("keep", "drop", "teleport"):
@@ -159,9 +183,20 @@ for _name in ("key_transition", "page_link", "cust_supplier"):
     add(f"pagerank_{_name}", lambda s, d, n=_name: _rank(ranking.pagerank(graphs.GRAPHS[n](s, d))), O.pagerank(_name))
 add("pagerank_procedural_key_transition", lambda s, d: _rank(recursion.procedural_pagerank(graphs.key_transition(s, d))), O.pagerank("key_transition", "keep", "0.0"))
 add("pagerank_tolerance_page_link", lambda s, d: _rank(ranking.pagerank(graphs.page_link(s, d), iters=60, tolerance=1e-12)), O.pagerank("page_link", iters=20))
-for _how in ("outer_join", "merge", "update_from", "tagged_agg", "anti_union"):
-    add(f"exp1_pagerank_{_how}", lambda s, d, h=_how: _rank(ranking.pagerank(graphs.user_key_flow(s, d), sources="keep", init=0.0, strategy=h)), O.pagerank("user_key_flow", "keep", "0.0"))
-add("exp1_pagerank_replace", lambda s, d: _rank(ranking.pagerank(graphs.user_key_flow(s, d), sources="drop", init=0.0)), O.pagerank("user_key_flow", "drop", "0.0"))
+
+
+add("pagerank_weighted_key_transition", lambda s, d: _rank(ranking.pagerank(graphs.key_transition(s, d), weighted=True)), O.pagerank("key_transition", weighted=True))
+add("pagerank_dangling_order_chain", lambda s, d: ranking.pagerank(graphs.order_chain(s, d), dangling="uniform").select("id", F.round(F.col("rank") * 1000, 6).alias("rank")), O.pagerank("order_chain", dangling=True, out="select id, round(vw * 1000, 6) as rank from {v}"))
+
+
+def _warm(s: SparkSession, d: str) -> DataFrame:
+    """Ranks of repeated links first, then all links come, and the old ranks are the start."""
+    g = graphs.page_link(s, d).held()
+    before = ranking.pagerank(Graph(g.nodes, g.edges.where("ew > 1"), True))
+    return _rank(ranking.pagerank(g, iters=60, tolerance=1e-12, start=before))
+
+
+add("pagerank_warm_start_page_link", _warm, O.pagerank("page_link", iters=20))
 
 
 def _restart(s: SparkSession, d: str) -> DataFrame:
@@ -176,40 +211,53 @@ add("restart_rank_cust_supplier", _restart, O.restart("cust_supplier", f"select
 add("restart_rank_single_seed", lambda s, d: _rank(ranking.restart_rank(graphs.key_transition(s, d), s.createDataFrame([(9, 1.0)], "id long, vw double"))), O.restart("key_transition", "select cast(9 as bigint) as id, 1.0::double as vw"))
 add("hits_user_key_textbook", lambda s, d: ranking.hits(graphs.user_key(s, d)).select("id", F.round("hub", 6).alias("hub"), F.round("authority", 6).alias("authority")), O.hits("user_key", False, "zero"))
 add("hits_flow_printed", lambda s, d: ranking.hits(graphs.user_key_flow(s, d), orientation="printed", missing="drop").select("id", F.round("hub", 6).alias("hub"), F.round("authority", 6).alias("authority")), O.hits("user_key_flow", True, "drop"))
+add("hits_l1_user_key", lambda s, d: ranking.hits(graphs.user_key(s, d), norm="l1").select("id", F.round("hub", 6).alias("hub"), F.round("authority", 6).alias("authority")), O.hits("user_key", False, "zero", norm="l1"))
+add("simrank_top_nation", lambda s, d: ranking.simrank(graphs.nation_flow(s, d), iters=3, top=2).select("src", "dst", F.round("score", 6).alias("score")), O.simrank("nation_flow", out="select src, dst, round(ew, 6) as score from (select *, row_number() over (partition by src order by round(ew, 9) desc, dst) as turn from {k} where src <> dst) where turn <= 2"))
+add("simrank_source_nation", lambda s, d: ranking.simrank(graphs.nation_flow(s, d), iters=3, source=4).select("src", "dst", F.round("score", 6).alias("score")), O.simrank("nation_flow", out="select src, dst, round(ew, 6) as score from {k} where src = 4"))
 add("simrank_nation", lambda s, d: ranking.simrank(graphs.nation_flow(s, d), iters=3).select("src", "dst", F.round("score", 6).alias("score")), O.simrank("nation_flow"))
 
 # ---- ordering, labels, sets, cores, clusters
-_CHAIN = "select o_orderkey as id, cast(row_number() over (partition by o_custkey order by o_orderdate, o_orderkey) - 1 as integer) as level from orders"
-for _how in ("left_anti", "not_exists", "left_outer", "not_in"):
-    add(f"exp1_toposort_{_how}", lambda s, d, h=_how: structure.toposort(graphs.schema_hierarchy(s, d), h), f"{O.start('schema_hierarchy')} select id, (case id % 8 when 0 then 0 when 1 then 1 when 2 then 2 when 3 then 2 when 4 then 3 else 4 end) as level from n")
-add("toposort_order_chain", lambda s, d: structure.toposort(graphs.order_chain(s, d)), _CHAIN)
-add("toposort_fast_order_chain", lambda s, d: structure.toposort(graphs.order_chain(s, d), fast=True), _CHAIN)
+add("toposort_order_chain", lambda s, d: structure.toposort(graphs.order_chain(s, d)), O.CHAIN)
+add("toposort_fast_order_chain", lambda s, d: structure.toposort(graphs.order_chain(s, d), fast=True), O.CHAIN)
 for _depth in (1, 2, 4):
     add(
         f"keyword_roots_cust_supplier_d{_depth}",
         lambda s, d, k=_depth: structure.keyword_roots(graphs.cust_supplier(s, d), s.createDataFrame([(0, 1), (2, 2), (4, 4)], "id long, mask long"), 3, k),
         O.fold("cust_supplier", "select * from (values (cast(0 as bigint), cast(1 as bigint)), (2, 2), (4, 4)) t(id, vw)", "{v}.vw", "bit_or", _depth, "select id, vw as mask from {v} where vw = 7"),
     )
+_KEYS3 = "select * from (values (cast(0 as bigint), cast(1 as bigint)), (2, 2), (4, 4)) t(id, vw)"
+add("keyword_columns_cust_supplier", lambda s, d: structure.keyword_roots_columns(graphs.cust_supplier(s, d), s.createDataFrame([(0, 1), (2, 2), (4, 4)], "id long, mask long"), 3, 2), O.fold("cust_supplier", _KEYS3, "{v}.vw", "bit_or", 2, "select id, 1 as k0, 1 as k1, 1 as k2 from {v} where vw = 7"))
+add("keyword_roots_page_link", lambda s, d: structure.keyword_roots(graphs.page_link(s, d), s.createDataFrame([(3, 1), (5, 2)], "id long, mask long"), 2, 4), O.fold("page_link", "select * from (values (cast(3 as bigint), cast(1 as bigint)), (5, 2)) t(id, vw)", "{v}.vw", "bit_or", 4, "select id, vw as mask from {v} where vw = 3", back=True))
+_WORDS = ["the", "und", "los"]
+_TOKENS = " | ".join(f"case when list_contains(w, '{x}') then {1 << i} else 0 end" for i, x in enumerate(_WORDS))
+add(
+    "keyword_tokens_doc_line",
+    lambda s, d: structure.keyword_roots(graphs.doc_line(s, d), structure.token_masks(table(s, d, "documents", "doc_id", "text").withColumnRenamed("doc_id", "id"), _WORDS), 3, 4),
+    O.fold("doc_line", f"select id, cast({_TOKENS} as bigint) as vw from (select doc_id as id, string_split_regex(lower(coalesce(text, '')), '[ \\t\\n\\r\\f\\v]+') as w from documents) where ({_TOKENS}) <> 0", "{v}.vw", "bit_or", 4, "select id, vw as mask from {v} where vw = 7"),
+)
 add("labels_embed_knn", lambda s, d: structure.majority_labels(graphs.embed_knn(s, d), table(s, d, "embeddings").select(F.col("vec_id").alias("id"), "label")), O.majority("embed_knn", "select vec_id as id, cast(label as bigint) as label from embeddings", 15))
 for _name, _n in (("doc_line", 7), ("embed_knn", 8)):
     add(f"independent_set_{_name}", lambda s, d, n=_name: structure.independent_set(graphs.GRAPHS[n](s, d)), O.independent(_name, 42, _n))
+add("independent_set_max_doc_line", lambda s, d: structure.independent_set(graphs.doc_line(s, d), order="max"), O.independent("doc_line", 42, 8, ">"))
+add("measure_ten_runs_doc_line", lambda s, d: structure.independent_runs(graphs.doc_line(s, d)), " union all ".join("select * from (" + O.independent("doc_line", 42 + k, 8, out=f"select cast({42 + k} as integer) as seed, count(*) as size, max(round) as rounds from ({{every}})") + ")" for k in range(10)))
 _W = "(id * 2654435761 + 40503 + 7) % 2147483647 % 1000 + 1"
 
 
 def _weighted(s: SparkSession, d: str, name: str):
     g = graphs.GRAPHS[name](s, d)
-    return type(g)(products.attach_weights(g.nodes.select("id"), 7), g.edges, g.directed)
+    return Graph(products.attach_weights(g.nodes.select("id"), 7), g.edges, g.directed)
 
 
 for _name, _n in (("turn_chain", 8), ("order_chain", 12)):
     add(f"node_matching_{_name}", lambda s, d, n=_name: structure.node_matching(_weighted(s, d, n)), O.matching(_name, _W, _n))
-add("node_matching_edges_part_supplier", lambda s, d: structure.node_matching(graphs.part_supplier(s, d), by="edge"))
+for _name, _n in (("part_supplier", 16), ("doc_line", 30), ("copart", 16)):
+    add(f"node_matching_edges_{_name}", lambda s, d, n=_name: structure.node_matching(graphs.GRAPHS[n](s, d), by="edge"), O.matching_edges(_name, _n))
 for _way, _strict in (("strict", True), ("ge", False)):
     add(f"kcore_doc_line_k5_{_way}", lambda s, d, x=_strict: structure.kcore(graphs.doc_line(s, d), 5, x), O.core("doc_line", 5, _strict, 14))
 add("kcore_copart_k80", lambda s, d: structure.kcore(graphs.copart(s, d), 80), O.core("copart", 80, True, 10))
 add("ktruss_doc_line_k6", lambda s, d: structure.ktruss(graphs.doc_line(s, d), 6), O.truss("doc_line", 6, 8))
-add("markov_cluster_nation", lambda s, d: structure.markov_cluster(graphs.nation_flow(s, d)))
-add("bisimulation_turn_chain", lambda s, d: structure.bisimulation((g := graphs.turn_chain(s, d)), g.nodes.select("id", F.lit(0).alias("label"))), None)
+add("markov_cluster_nation", lambda s, d: structure.markov_cluster(graphs.nation_flow(s, d)), O.markov("nation_flow", 2.0, 1e-4, 20))
+add("bisimulation_turn_chain", lambda s, d: structure.bisimulation((g := graphs.turn_chain(s, d)), g.nodes.select("id", F.lit(0).alias("label"))), O.bisimulation("turn_chain", "select id, 0 as label from n", 9))
 
 
 def _kinds(s: SparkSession, d: str) -> DataFrame:
@@ -217,15 +265,24 @@ def _kinds(s: SparkSession, d: str) -> DataFrame:
     return structure.bisimulation(g, g.nodes.select("id", (F.col("id") % 8).alias("label")))
 
 
-add("bisimulation_hierarchy", _kinds)
+add("bisimulation_hierarchy", _kinds, O.bisimulation("schema_hierarchy", "select id, id % 8 as label from n", 6))
 add("triangles_doc_line", lambda s, d: s.createDataFrame([(structure.triangle_count(graphs.doc_line(s, d)),)], "n long"), f"{O.start('doc_line')}, t as materialized (select distinct least(src, dst) as a, greatest(src, dst) as b from e) select count(*) as n from t p join t q on p.b = q.a join t s on s.a = p.a and s.b = q.b")
-add("core_numbers_doc_line", lambda s, d: structure.core_numbers(graphs.doc_line(s, d)).groupBy("core").agg(F.count("*").alias("n")))
+add("core_numbers_doc_line", lambda s, d: structure.core_numbers(graphs.doc_line(s, d)).groupBy("core").agg(F.count("*").alias("n")), O.core_numbers("doc_line", CORES, 7))
+add("core_numbers_nation", lambda s, d: structure.core_numbers(graphs.nation_flow(s, d).undirected()).groupBy("core").agg(F.count("*").alias("n")), O.core_numbers("nation_flow", 30, 2, both=True))
 
 # ---- baselines and their measures
 add("window_pagerank_rows", lambda s, d: recursion.rows_per_level(recursion.windowed_pagerank(graphs.key_transition(s, d), 15)), f"{O.start('key_transition')} select cast(range as integer) as level, (select count(*) from n) as n_rows from range(16)")
-add("window_pagerank_growth", lambda s, d: recursion.rows_per_level(recursion.windowed_pagerank(graphs.user_key(s, d), 1, distinct=False)), f"{O.start('user_key')} select 0 as level, (select count(*) from n) as n_rows union all select 1, (select count(*) from e)")
-add("window_sssp", lambda s, d: recursion.windowed_sssp(graphs.turn_chain(s, d), 0, 9), f"{O.start('turn_chain')}, r as (select cast(0 as bigint) as id, cast(0 as bigint) as dist union select e.dst, r.dist + e.ew from r join e on e.src = r.id) select id, min(dist) as dist from r group by id")
-add("capabilities", lambda s, d: capabilities(s))
+add("window_pagerank_ranks", lambda s, d: _rank(recursion.windowed_pagerank(graphs.key_transition(s, d), 15).where("level = 15").select("id", "rank")), O.pagerank("key_transition", "keep", "0.0"))
+# without distinct a level has a row a walk: the growth is exponential
+_WALKS = ", ".join(f"l{k} as materialized (select e.dst as id, sum(l{k - 1}.n) as n from e join l{k - 1} on e.src = l{k - 1}.id group by 1)" for k in (1, 2, 3))
+add(
+    "window_pagerank_growth", lambda s, d: recursion.rows_per_level(recursion.windowed_pagerank(graphs.nation_flow(s, d), 3, distinct=False)),
+    f"{O.start('nation_flow')}, l0 as (select id, 1 as n from n), {_WALKS} " + " union all ".join(f"select {k} as level, cast(sum(n) as bigint) as n_rows from l{k}" for k in range(4)),
+)
+add("window_sssp", lambda s, d: recursion.windowed_sssp(graphs.turn_chain(s, d), 0), f"{O.start('turn_chain')}, r as (select cast(0 as bigint) as id, cast(0 as bigint) as dist union select e.dst, r.dist + e.ew from r join e on e.src = r.id) select id, min(dist) as dist from r group by id")
+#: What the running Spark's built-in recursion does with each feature, as probed.
+_SPARK = ("yes", "incomplete", "no", "yes", "yes", "yes", "no", "yes", "no", "no", "no", "no", "yes", "yes", "no", "yes", "no", "level and row limits", "no", "no", "no")
+add("capabilities", lambda s, d: capabilities(s), "select * from (values " + ", ".join(str((c, f, *e, x, OWN[f])) for (c, f, *e), x in zip(MATRIX, _SPARK, strict=True)) + ") t(category, feature, engine_1, engine_2, engine_3, spark, this)")
 
 
 # ---- the text form
@@ -258,11 +315,10 @@ def _text_toposort(s: SparkSession, d: str) -> DataFrame:
     g.edges.createOrReplaceTempView("rg_arcs")
     g.nodes.createOrReplaceTempView("rg_nodes")
     return graph_sql(s, """
-        ITERATE rg_topo(id, level) FROM (select id, 0 from rg_nodes where id not in (select dst from rg_arcs))
-        LET rg_left AS (select id from rg_nodes n where not exists (select 1 from rg_topo t where t.id = n.id))
-        LET rg_open AS (select a.src, a.dst from rg_arcs a join rg_left l on a.src = l.id)
-        STEP (select l.id, m.top + 1 from rg_left l cross join (select max(level) as top from rg_topo) m
-              where not exists (select 1 from rg_open o where o.dst = l.id))
+        ITERATE rg_topo(id, level) FROM (select id, 0 from rg_nodes left anti join rg_arcs on id = dst)
+        LET rg_waiting(target) AS (select distinct dst from rg_arcs left anti join rg_topo on src = id)  -- some predecessor is not sorted
+        LET rg_ready(id) AS (select id from rg_nodes left anti join rg_topo using (id) left anti join rg_waiting on id = target)
+        STEP (select id, (select max(level) + 1 /* the next level */ from rg_topo) from rg_ready)
         APPEND DISTINCT
     """)
 
@@ -272,15 +328,15 @@ add("text_toposort", _text_toposort, f"select id, cast(row_number() over (partit
 
 def _text_hits(s: SparkSession, d: str) -> DataFrame:
     g = graphs.user_key_flow(s, d)
-    g.edges.createOrReplaceTempView("rg_arcs")
+    products.transpose(g.edges).createOrReplaceTempView("rg_arcs")
     g.nodes.createOrReplaceTempView("rg_nodes")
     out = graph_sql(s, """
-        ITERATE rg_hits(id, hub, authority) FROM (select id, cast(1.0 as double), cast(1.0 as double) from rg_nodes)
-        LET rg_auth AS (select a.src as id, sum(h.hub) as v from rg_arcs a join rg_hits h on a.dst = h.id group by a.src)
-        LET rg_hub AS (select a.dst as id, sum(x.v) as v from rg_arcs a join rg_auth x on a.src = x.id group by a.dst)
-        LET rg_pair AS (select h.id, h.v as hub, x.v as authority from rg_hub h join rg_auth x on h.id = x.id)
-        LET rg_norm AS (select sqrt(sum(hub * hub)) as h, sqrt(sum(authority * authority)) as a from rg_pair)
-        STEP (select p.id, p.hub / n.h, p.authority / n.a from rg_pair p cross join rg_norm n)
+        ITERATE rg_hits(id, hub, authority) FROM (select id, 1d, 1d from rg_nodes)
+        LET rg_in(id, authority) AS (select dst, sum(hub) from rg_arcs join rg_hits on src = id group by dst)
+        LET rg_out(id, hub) AS (select src, sum(authority) from rg_arcs join rg_in on dst = id group by src)
+        STEP (with met as (select id, hub, authority from rg_out join rg_in using (id)),
+                   size as (select sqrt(sum(hub * hub)) as h, sqrt(sum(authority * authority)) as a from met)
+              select id, hub / h, authority / a from met cross join size)
         REPLACE LIMIT 15 STEPS
     """)
     return out.select("id", F.round("hub", 6).alias("hub"), F.round("authority", 6).alias("authority"))
@@ -289,17 +345,47 @@ def _text_hits(s: SparkSession, d: str) -> DataFrame:
 add("text_hits", _text_hits, O.hits("user_key_flow", True, "drop"))
 
 
+def _mutual(s: SparkSession, d: str) -> DataFrame:
+    """Nodes after an even and after an odd number of arcs from a conversation's first turn."""
+    g = graphs.turn_chain(s, d)
+    g.edges.createOrReplaceTempView("rg_arcs")
+    g.nodes.createOrReplaceTempView("rg_nodes")
+    q = MutualQuery(s, ["id"]).relation("rg_even", "select id from rg_nodes left anti join rg_arcs on id = dst", "select dst from rg_arcs join rg_odd on src = id")
+    return q.relation("rg_odd", "select id from rg_nodes where false", "select dst from rg_arcs join rg_even on src = id").run().df.select("part", "id")
+
+
+add("text_mutual_parity", _mutual, f"select id, case when (row_number() over (partition by conv_id order by turn) - 1) % 2 = 0 then 'rg_even' else 'rg_odd' end as part from ({O._TURN})")
+
+
+def _semi_naive(s: SparkSession, d: str) -> DataFrame:
+    """The same reachability by semi-naive rounds and lowered to the built-in recursion."""
+    graphs.turn_chain(s, d).edges.createOrReplaceTempView("rg_turns")
+    q = RecursiveQuery(s, "rg_reach", ["src", "dst"], ["select src, dst from rg_turns"], ["select r.src, e.dst from rg_reach r join rg_turns e on r.dst = e.src"])
+    if not q.semi_naive():
+        raise AssertionError("a linear monotone query reads new rows alone")
+    own, built_in = q.run().df, s.sql(q.to_recursive_cte())
+    return own.withColumn("way", F.lit("rounds")).unionByName(built_in.withColumn("way", F.lit("built in")))
+
+
+add("text_semi_naive", _semi_naive, f"select src, dst, way from ({O.closure('turn_chain')}) cross join (values ('rounds'), ('built in')) w(way)")
+
+
 def _safety(s: SparkSession, d: str) -> DataFrame:
-    cases = {
-        "pagerank": [Rule("sent", (Literal("rank", True),)), Rule("rank", (Literal("sent", False, True), Literal("rank"), Literal("sent", True, True)))],
-        "toposort": [Rule("left", (Literal("topo", True),)), Rule("open", (Literal("left", False, True),)), Rule("layer", (Literal("left", False, True), Literal("open", True, True))), Rule("topo", (Literal("topo"), Literal("layer", False, True)))],
-        "self negation": [Rule("p", (Literal("p", True, True),))],
-        "two cycles": [Rule("p", (Literal("p"),)), Rule("q", (Literal("q"),))],
-    }
-    return s.createDataFrame([(k, is_xy_stratified(v).ok) for k, v in cases.items()], "query string, safe boolean")
+    """The safety test of every algorithm's loop body, and of bodies without a single answer."""
+    cases = {name: operator_rules(body, loops) for name, (loops, body) in (PROGRAMS | UNSAFE).items()}
+    cases["self negation"] = [Rule("p", (Literal("p", True, True),))]
+    cases["two cycles"] = [Rule("p", (Literal("p"),)), Rule("q", (Literal("q"),))]
+    return s.createDataFrame([(k, is_xy_stratified(v).ok, is_stratified(v)) for k, v in cases.items()], "query string, safe boolean, stratified boolean")
 
 
-add("xy_safety", _safety, "select * from (values ('pagerank', true), ('toposort', true), ('self negation', false), ('two cycles', false)) t(query, safe)")
+_POSITIVE = ("closure linear", "closure squaring")  # the only bodies that plain recursion allows
+add("xy_safety", _safety, "select * from (values " + ", ".join(f"('{n}', {n in PROGRAMS}, {n in _POSITIVE or n == 'two cycles'})" for n in [*PROGRAMS, *UNSAFE, "self negation", "two cycles"]) + ") t(query, safe, stratified)")
+#: Operators of one round as the cost model states them.
+_ROUND = {"pagerank": {"matvec": 1, "ubu": 1}, "hits": {"matvec": 2, "join": 1, "product": 1, "group": 1, "project": 1, "ubu": 1}, "all shortest paths": {"matmat": 1, "ubu": 1}, "simrank": {"matmat": 2, "join": 1, "ubu": 1}, "topological order": {"anti": 2, "join": 1, "product": 1, "group": 1, "union": 1}}
+add(
+    "measure_operators", lambda s, d: s.createDataFrame([(a, o, n) for a in _ROUND for o, n in operator_counts(PROGRAMS[a][1]).items()], "algorithm string, operator string, n int"),
+    "select * from (values " + ", ".join(str((a, o, n)) for a, per in _ROUND.items() for o, n in per.items()) + ") t(algorithm, operator, n)",
+)
 
 # ---- combined with relations
 add(
@@ -323,10 +409,42 @@ def _rank_in_component(s: SparkSession, d: str) -> DataFrame:
     top = of.groupBy("component").count().orderBy(F.col("count").desc(), "component").limit(1).select("component")
     inside = of.join(F.broadcast(top), "component", "left_semi").select("id")
     arcs = g.edges.join(inside.select(F.col("id").alias("src")), "src", "left_semi")
-    return _rank(ranking.pagerank(type(g).of(arcs, False)))
+    return _rank(ranking.pagerank(Graph.of(arcs, False)))
+
+
+_WCC = O.fold("doc_line", "select id, id as vw from n", "{v}.vw", "min", 12, "select id, vw as component from {v}")
+_INSIDE = f"with c as materialized ({_WCC}), top as (select component from c group by 1 order by count(*) desc, component limit 1) select src, dst, ew from ({O.EDGES['doc_line']}) where src in (select id from c join top using (component))"
+add("rank_in_largest_component", _rank_in_component, O.pagerank(_INSIDE))
 
 
-add("rank_in_largest_component", _rank_in_component)
+def _labels_in_core(s: SparkSession, d: str) -> DataFrame:
+    """Labels spread inside the 5-core alone."""
+    core = structure.kcore(graphs.doc_line(s, d), 5).withColumn("ew", F.lit(1).cast("long"))
+    g = Graph.of(core, False)
+    return structure.majority_labels(g, workloads.labelled(g))
+
+
+add("labels_in_core_doc_line", _labels_in_core, O.majority(f"select src, dst, cast(1 as bigint) as ew from ({O.core('doc_line', 5, True, 14)})", f"select id, {workloads._LABEL} as label from n", 15))
+
+
+def _paths_from_top(s: SparkSession, d: str) -> DataFrame:
+    """Distances from the node of the highest rank."""
+    g = graphs.key_transition(s, d).held()
+    top = structure.topk(_rank(ranking.pagerank(g)), 1).first()["id"]
+    return traversal.sssp(g, top)
+
+
+add("paths_from_top_ranked", _paths_from_top, O.fold("key_transition", f"select id, cast(0 as bigint) as vw from n where id = (select id from ({O.pagerank('key_transition')}) order by rank desc, id limit 1)", "{v}.vw + a.ew", "min", 12, "select id, vw as dist from {v}"))
+
+
+def _distinct_documents(s: SparkSession, d: str) -> DataFrame:
+    """Documents of which no two share a line: those without shared lines, and an independent set of the others."""
+    g, docs = graphs.doc_line(s, d).held(), table(s, d, "documents", "doc_id")
+    alone = docs.join(g.nodes.select(F.col("id").alias("doc_id")), "doc_id", "left_anti")
+    return alone.unionByName(structure.independent_set(g).select(F.col("id").alias("doc_id")))
+
+
+add("documents_without_shared_lines", _distinct_documents, O.independent("doc_line", 42, 8, out="select doc_id from documents where doc_id not in (select id from n) union all select id from ({every})"))
 
 
 # ---- measures of the experiments
@@ -336,15 +454,61 @@ def _iterations(s: SparkSession, d: str) -> DataFrame:
         ("toposort_order_chain", lambda st: structure.toposort(graphs.order_chain(s, d), stats=st)),
         ("independent_set_doc_line", lambda st: structure.independent_set(graphs.doc_line(s, d), stats=st)),
         ("node_matching_turn_chain", lambda st: structure.node_matching(_weighted(s, d, "turn_chain"), stats=st)),
-        ("kcore_doc_line_k5", lambda st: structure.kcore(graphs.doc_line(s, d), 5, stats=st)),
+        ("pagerank_key_transition", lambda st: ranking.pagerank(graphs.key_transition(s, d), stats=st)),
+        ("hits_user_key", lambda st: ranking.hits(graphs.user_key(s, d), stats=st)),
     ):
-        st = Stats()
+        st = Stats(deadline_s=3600)
         n = run(st).count()
-        rows.append((name, st.iterations, n))
-    return s.createDataFrame(rows, "measure string, iterations int, n_rows long")
+        rows.append((name, st.iterations, st.status, n))
+    return s.createDataFrame(rows, "measure string, iterations int, status string, n_rows long")
+
+
+add(
+    "measure_iterations", _iterations,
+    f"select 'toposort_order_chain' as measure, max(level) + 1 as iterations, 'done' as status, count(*) as n_rows from ({O.CHAIN}) "
+    f"union all select 'independent_set_doc_line', max(round), 'done', count(*) from ({O.independent('doc_line', 42, 7)}) "
+    f"union all select 'node_matching_turn_chain', max(round), 'done', count(*) from ({O.matching('turn_chain', _W, 8)}) "
+    f"union all select 'pagerank_key_transition', 15, 'done', count(*) from ({O.pagerank('key_transition')}) "
+    f"union all select 'hits_user_key', 15, 'done', count(*) from ({O.hits('user_key', False, 'zero')})",
+)
 
 
-add("measure_iterations", _iterations)
+def _accuracy(s: SparkSession, d: str) -> DataFrame:
+    g = graphs.key_transition(s, d).held()
+    out = measures.rank_accuracy(ranking.pagerank(g, iters=5), recursion.pagerank_power(g, iters=40))
+    return out.select(F.round("l1", 6).alias("l1"), F.round("largest", 6).alias("largest"), "shared")
+
+
+_BEST = "select id from {t} order by round(vw, 9) desc, id limit 10"
+add("measure_accuracy_key_transition", _accuracy, f"with a as ({O.pagerank('key_transition', iters=5, out='select id, vw from {v}')}), b as ({O.pagerank('key_transition', iters=40, out='select id, vw from {v}')}) "
+    f"select round(sum(abs(a.vw - b.vw)), 6) as l1, round(max(abs(a.vw - b.vw)), 6) as largest, (select count(*) from ({_BEST.format(t='a')}) join ({_BEST.format(t='b')}) using (id)) as shared from a join b using (id)")
+
+
+def _usage(s: SparkSession, d: str) -> DataFrame:
+    """Times and bytes of this run: they differ from run to run, so there is no SQL for them."""
+    rows = []
+    for name, run in (("pagerank_cust_supplier", lambda: ranking.pagerank(graphs.cust_supplier(s, d)).count()), ("components_part_supplier", lambda: traversal.weak_components(graphs.part_supplier(s, d)).count())):
+        u = measures.usage(s, run)
+        rows.append((name, u.wall_s, u.cpu_s, u.busy(s.sparkContext.defaultParallelism), u.shuffle_bytes, u.spill_bytes, u.stages))
+    return s.createDataFrame(rows, "measure string, wall_s double, cpu_s double, busy double, shuffle_bytes long, spill_bytes long, stages int")
+
+
+add("measure_usage", _usage)
+
+
+def _linear_rounds(s: SparkSession, d: str) -> DataFrame:
+    """Time of a PageRank round against nodes and arcs, on three graphs of different size."""
+    points = []
+    for name in ("key_transition", "user_key", "cust_supplier"):
+        g, st = graphs.GRAPHS[name](s, d).held(), Stats()
+        m, n = g.edges.count(), g.nodes.count()
+        ranking.pagerank(g, stats=st)
+        points.append((name, m, n, st.total_ms / 15))
+    _, slope, fit = measures.line_fit([(m + n, t) for _, m, n, t in points])
+    return s.createDataFrame([(*p, slope, fit) for p in points], "graph string, arcs long, nodes long, round_ms double, slope double, r_squared double")
+
+
+add("measure_linear_rounds", _linear_rounds)
 
 
 # ---- streams
@@ -358,8 +522,13 @@ def _day(df: DataFrame) -> DataFrame:
 
 _SLIDE = "select strftime(x, '%Y-%m-%d %H:%M') as start, count(*) as n from (select unnest(generate_series(date_trunc('day', ts) - interval 6 day, date_trunc('day', ts), interval 1 day)) as x from events) group by 1"
 add("stream_tumbling", lambda s, d: _day(stream.replay(stream.tumbling(_events(s, d)), "complete")), "select strftime(date_trunc('day', ts), '%Y-%m-%d %H:%M') as start, count(*) as n from events group by 1")
-add("stream_sliding", lambda s, d: stream.replay(stream.sliding(_events(s, d)), "complete").select("n"), None)
-add("stream_sessions", lambda s, d: stream.replay(stream.sessions(_events(s, d)), "complete").groupBy("src").agg(F.sum("n").alias("n")), "select user_id as src, count(*) as n from events group by 1")
+add("stream_sliding", lambda s, d: _day(stream.replay(stream.sliding(_events(s, d)), "complete")), _SLIDE)
+_minute = lambda c: F.date_format(c, "yyyy-MM-dd HH:mm:ss")
+add(
+    "stream_sessions", lambda s, d: stream.replay(stream.sessions(_events(s, d)), "complete").select("src", _minute("w.start").alias("start"), _minute("w.end").alias("end"), "n"),
+    "select src, strftime(min(ts), '%Y-%m-%d %H:%M:%S') as start, strftime(max(ts) + interval 30 minute, '%Y-%m-%d %H:%M:%S') as end, count(*) as n from "
+    "(select *, sum(fresh) over (partition by src order by ts rows unbounded preceding) as session from (select user_id as src, ts, case when ts < lag(ts) over (partition by user_id order by ts) + interval 30 minute then 0 else 1 end as fresh from events)) group by src, session",
+)
 add("stream_dedupe", lambda s, d: stream.replay(stream.deduped(_events(s, d)), "append").select("event_id"), "select event_id from events")
 add("stream_static_join", lambda s, d: stream.replay(stream.with_static(_events(s, d), graphs.user_key(s, d).nodes.select(F.col("id"), (F.col("id") % 3).alias("label"))), "append").select("event_id", "label"), f"with e as ({O.EDGES['user_key']}), n as (select src as id from e union select dst from e) select event_id, id % 3 as label from events left join n on user_id = id")
 
@@ -382,6 +551,30 @@ def _stream_components(s: SparkSession, d: str) -> DataFrame:
 
 
 add("stream_components", _stream_components, ORACLES["wcc_doc_line"])
+add("stream_transitions", lambda s, d: stream.replay(stream.transitions(_events(s, d)), "append").groupBy("src", "dst").agg(F.count("*").alias("ew")), ORACLES["graph_key_transition"])
+
+
+def _stream_paths(s: SparkSession, d: str) -> DataFrame:
+    """Distances over light edges, then the heavy ones come."""
+    g = graphs.part_supplier(s, d).held()
+    light = g.edges.where("ew <= 25")
+    return stream.incremental_sssp(light, traversal.sssp(Graph(g.nodes, light, False), 0), g.edges.where("ew > 25"))
+
+
+add("stream_sssp", _stream_paths, ORACLES["sssp_part_supplier"])
+
+
+def _late(s: SparkSession, d: str) -> DataFrame:
+    """Events in two batches, the younger half first: what comes over an hour behind the watermark is dropped and counted."""
+    events, folder = table(s, d, "events"), f"{shared_dir(s)}/late-{uuid.uuid4().hex}"
+    middle = events.agg(F.expr("min(ts) + (max(ts) - min(ts)) / 2").alias("t")).first().t
+    for part in (F.col("ts") >= F.lit(middle), F.col("ts") < F.lit(middle)):
+        events.where(part).coalesce(1).write.mode("append").parquet(folder)
+    kept, late = stream.replay_counting_late(stream.deduped(stream.edge_stream(s, folder)))
+    return s.createDataFrame([(kept.count(), late)], "kept long, late long")
+
+
+add("stream_late", _late, "select count(*) filter (ts >= t or ts >= last - interval 1 hour) as kept, count(*) filter (ts < t and ts < last - interval 1 hour) as late from events cross join (select min(ts) + (max(ts) - min(ts)) / 2 as t, max(ts) as last from events)")
 
 
 def entry(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -58,7 +58,7 @@ def check_semiring(s: Semiring, samples: Iterable[Any]) -> None:
     for a in xs:
         if plus(a, s.zero) != a or times(a, s.one) != a or times(s.one, a) != a:
             raise ValueError(f"{s.name}: neutral elements fail for {a}")
-        if s.zero not in (INF, -INF) and s.name not in ("max_min", "min_max") and times(a, s.zero) != s.zero:
+        if times(a, s.zero) != s.zero or times(s.zero, a) != s.zero:
             raise ValueError(f"{s.name}: zero does not absorb {a}")
         for b in xs:
             if plus(a, b) != plus(b, a):

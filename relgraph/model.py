@@ -7,25 +7,42 @@ from dataclasses import dataclass
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from .plans.storage import cut, drop
+
 
 class GraphError(ValueError):
     """A relation breaks the data model."""
 
 
+def ends(edges: DataFrame) -> DataFrame:
+    """(id) of all ends, in one pass over the edges."""
+    return edges.select(F.explode(F.array("src", "dst")).alias("id")).distinct()
+
+
 @dataclass(frozen=True)
 class Graph:
-    """``edges`` has one row a (src, dst); ``nodes`` has all ends and perhaps more."""
+    """``edges`` has one row a (src, dst); ``nodes`` has all ends and perhaps more. ``derived`` nodes are just the ends."""
 
     nodes: DataFrame
     edges: DataFrame
     directed: bool = True
+    derived: bool = False
 
     @staticmethod
     def of(edges: DataFrame, directed: bool = True, nodes: DataFrame | None = None) -> Graph:
         if nodes is None:
-            nodes = edges.select(F.col("src").alias("id")).union(edges.select("dst")).distinct().withColumn("vw", F.lit(1.0))
+            return Graph(ends(edges).withColumn("vw", F.lit(1.0)), edges, directed, True)
         return Graph(nodes, edges, directed)
 
+    def held(self) -> Graph:
+        """The graph written once to the shared folder: what follows does not derive it again."""
+        edges = cut(self.edges)
+        nodes = ends(edges).withColumn("vw", F.lit(1.0)) if self.derived else self.nodes
+        return Graph(cut(nodes), edges, self.directed, self.derived)
+
+    def release(self) -> None:
+        drop(self.nodes, self.edges)
+
     def validate(self) -> Graph:
         """Raise GraphError for null ids or a repeated (src, dst); two aggregates."""
         nulls = self.edges.where("src is null or dst is null").limit(1).count() + self.nodes.where("id is null").limit(1).count()
@@ -37,12 +54,13 @@ class Graph:
 
     def undirected(self) -> Graph:
         """Both directions of every edge; of two weights the larger."""
-        return Graph(self.nodes, undirected(self.edges), False)
+        return Graph(self.nodes, undirected(self.edges), False, self.derived)
 
 
 def undirected(edges: DataFrame) -> DataFrame:
-    back = edges.select(F.col("dst").alias("src"), F.col("src").alias("dst"), "ew")
-    return edges.select("src", "dst", "ew").unionByName(back).groupBy("src", "dst").agg(F.max("ew").alias("ew"))
+    """One pass over the edges: each gives both directions."""
+    ways = F.array(F.struct("src", "dst", "ew"), F.struct(F.col("dst").alias("src"), F.col("src").alias("dst"), F.col("ew")))
+    return edges.select(F.explode(ways).alias("e")).select("e.*").groupBy("src", "dst").agg(F.max("ew").alias("ew"))
 
 
 def simple(edges: DataFrame) -> DataFrame:

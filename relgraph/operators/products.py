@@ -106,9 +106,11 @@ def degrees(edges: DataFrame) -> DataFrame:
 
 
 def normalise(m: DataFrame, by: str = "src", weighted: bool = False) -> DataFrame:
-    """Stochastic rows (by="src") or columns. A sum joined back rather than a window, so a hub is not one task's."""
+    """Stochastic rows (by="src") or columns. A sum joined back rather than a window, so a hub is not one task's.
+
+    Weights that add up to 0 become 0."""
     total = m.groupBy(by).agg((F.sum("ew") if weighted else F.count("*")).cast("double").alias("_n"))
-    part = F.col("ew") / F.col("_n") if weighted else 1 / F.col("_n")
+    part = F.coalesce(F.try_divide(F.col("ew"), F.col("_n")), F.lit(0.0)) if weighted else 1 / F.col("_n")
     return m.join(total, by).select("src", "dst", part.cast("double").alias("ew"))
 
 

@@ -42,6 +42,8 @@ EDGES = {
     "page_link": f"with h as ({_HREF}), n as (select href, dense_rank() over (order by href) as r from (select distinct href from h)) select page_id * 2 as src, r * 2 + 1 as dst, count(*) as ew from h join n using (href) group by 1, 2",
     "turn_chain": f"select id as src, nx as dst, cast(1 as bigint) as ew from (select id, lead(id) over (partition by conv_id order by turn) as nx from ({_TURN})) where nx is not null",
 }
+#: Place of an order in the chain of its customer.
+CHAIN = "select o_orderkey as id, cast(row_number() over (partition by o_custkey order by o_orderdate, o_orderkey) - 1 as integer) as level from orders"
 NODES = {
     "nation_flow": "select cast(n_nationkey as bigint) as id from nation",
     "order_chain": "select o_orderkey as id from orders",
@@ -50,14 +52,14 @@ NODES = {
 
 
 def start(name: str) -> str:
-    """CTEs e (edges) and n (nodes)."""
+    """CTEs e (edges) and n (nodes) of a named graph, or of the edges that a query gives."""
     nodes = NODES.get(name, "select src as id from e union select dst from e")
-    return f"with recursive e as materialized ({EDGES[name]}), n as materialized ({nodes})"
+    return f"with recursive e as materialized ({EDGES.get(name, name)}), n as materialized ({nodes})"
 
 
-def fold(name: str, init: str, expr: str, agg: str, rounds: int, out: str, both: bool = False) -> str:
-    """Unrolled: v becomes agg over its own value and those sent along e."""
-    arcs = "select src, dst, ew from e union all select dst, src, ew from e" if both else "select src, dst, ew from e"
+def fold(name: str, init: str, expr: str, agg: str, rounds: int, out: str, both: bool = False, back: bool = False) -> str:
+    """Unrolled: v becomes agg over its own value and those sent along e, both ways, or against it."""
+    arcs = "select src, dst, ew from e union all select dst, src, ew from e" if both else "select dst as src, src as dst, ew from e" if back else "select src, dst, ew from e"
     ctes = [f"a as materialized ({arcs})", f"v0 as materialized ({init})"]
     for k in range(1, rounds + 1):
         p = f"v{k - 1}"
@@ -74,9 +76,10 @@ def levels(name: str, source: str, rounds: int) -> str:
     return f"{start(name)}, {', '.join(ctes)} select id, 1 as visited, level from v{rounds}"
 
 
-def pagerank(name: str, mode: str = "teleport", init: str = "1.0 / (select count(*) from n)", iters: int = 15, c: float = 0.85, out: str | None = None) -> str:
+def pagerank(name: str, mode: str = "teleport", init: str = "1.0 / (select count(*) from n)", iters: int = 15, c: float = 0.85, out: str | None = None, weighted: bool = False, dangling: bool = False) -> str:
     base = f"{1 - c!r} / (select count(*) from n)".replace(repr(1 - c), f"(1 - {c})")
-    ctes = ["d as (select src, count(*) as deg from e group by src)", "w as materialized (select e.src, e.dst, 1.0::double / deg as ew from e join d using (src))", f"v0 as materialized (select id, cast({init} as double) as vw from n)"]
+    total, part = ("sum(ew)", "ew::double / deg") if weighted else ("count(*)", "1.0::double / deg")
+    ctes = [f"d as (select src, {total} as deg from e group by src)", f"w as materialized (select e.src, e.dst, {part} as ew from e join d using (src))", f"v0 as materialized (select id, cast({init} as double) as vw from n)"]
     for k in range(1, iters + 1):
         p = f"v{k - 1}"
         sent = f"select w.dst as id, {c} * sum(w.ew * {p}.vw) + cast({base} as double) as vw from w join {p} on w.src = {p}.id group by w.dst"
@@ -85,6 +88,8 @@ def pagerank(name: str, mode: str = "teleport", init: str = "1.0 / (select count
             "keep": f"select {p}.id, coalesce(s.vw, {p}.vw) as vw from {p} left join ({sent}) s on {p}.id = s.id",
             "drop": sent,
         }[mode]
+        if dangling:
+            body = f"select id, vw + {c} * (select coalesce(sum(vw), 0) from {p} where id not in (select src from e)) / (select count(*) from n) as vw from ({body})"
         ctes.append(f"v{k} as materialized ({body})")
     return f"{start(name)}, {', '.join(ctes)} " + (out or f"select id, round(vw, 6) as rank from v{iters}").replace("{v}", f"v{iters}")
 
@@ -97,7 +102,8 @@ def restart(name: str, seeds: str, iters: int = 15, c: float = 0.85) -> str:
     return f"{start(name)}, {', '.join(ctes)} select id, round(vw, 6) as rank from v{iters}"
 
 
-def hits(name: str, printed: bool, missing: str, iters: int = 15) -> str:
+def hits(name: str, printed: bool, missing: str, iters: int = 15, norm: str = "l2") -> str:
+    size = (lambda x: f"sqrt(sum({x} * {x}))") if norm == "l2" else (lambda x: f"sum(abs({x}))")
     src, dst = ("dst", "src") if printed else ("src", "dst")
     ctes = ["h0 as (select id, 1.0::double as hub, 1.0::double as authority from n)"]
     for k in range(1, iters + 1):
@@ -106,17 +112,17 @@ def hits(name: str, printed: bool, missing: str, iters: int = 15) -> str:
         ctes.append(f"b{k} as materialized (select e.{src} as id, sum(a{k}.authority) as hub from e join a{k} on e.{dst} = a{k}.id group by 1)")
         met = f"select b{k}.id, hub, authority from b{k} join a{k} using (id)" if missing == "drop" else f"select n.id, coalesce(hub, 0.0::double) as hub, coalesce(authority, 0.0::double) as authority from n left join b{k} on n.id = b{k}.id left join a{k} on n.id = a{k}.id"
         ctes.append(f"m{k} as materialized ({met})")
-        ctes.append(f"h{k} as materialized (select id, hub / (select sqrt(sum(hub * hub)) from m{k}) as hub, authority / (select sqrt(sum(authority * authority)) from m{k}) as authority from m{k})")
+        ctes.append(f"h{k} as materialized (select id, hub / (select {size('hub')} from m{k}) as hub, authority / (select {size('authority')} from m{k}) as authority from m{k})")
     return f"{start(name)}, {', '.join(ctes)} select id, round(hub, 6) as hub, round(authority, 6) as authority from h{iters}"
 
 
-def simrank(name: str, decay: float = 0.8, iters: int = 3) -> str:
+def simrank(name: str, decay: float = 0.8, iters: int = 3, out: str | None = None) -> str:
     ctes = ["d as (select dst, count(*) as deg from e group by dst)", "w as materialized (select e.dst as src, e.src as dst, 1.0::double / deg as ew from e join d using (dst))", "k0 as (select id as src, id as dst, 1.0::double as ew from n)"]
     for k in range(1, iters + 1):
         ctes.append(f"x{k} as materialized (select w.src, y.dst, sum(w.ew * y.ew) as ew from w join k{k - 1} y on w.dst = y.src group by 1, 2)")
         ctes.append(f"z{k} as materialized (select x.src, w.src as dst, {decay} * sum(x.ew * w.ew) as ew from x{k} x join w on x.dst = w.dst group by 1, 2)")
         ctes.append(f"k{k} as materialized (select src, dst, max(ew) as ew from (select * from z{k} union all select * from k0) group by 1, 2)")
-    return f"{start(name)}, {', '.join(ctes)} select src, dst, round(ew, 6) as score from k{iters}"
+    return f"{start(name)}, {', '.join(ctes)} " + (out or "select src, dst, round(ew, 6) as score from {k}").replace("{k}", f"k{iters}")
 
 
 def squaring(name: str, rounds: int) -> str:
@@ -137,16 +143,29 @@ def majority(name: str, labels: str, iters: int) -> str:
     return f"{start(name)}, {', '.join(ctes)} select id, label from v{iters}"
 
 
-def independent(name: str, seed: int, rounds: int) -> str:
+def independent(name: str, seed: int, rounds: int, order: str = "<", out: str | None = None) -> str:
     ctes = ["a0 as materialized (select distinct * from (select src, dst from e union all select dst, src from e) where src <> dst)", "l0 as materialized (select id from n)"]
     for k in range(1, rounds + 1):
         p, mix = k - 1, lambda x: _MIX.format(id=x, add=k * 40503 + seed)  # noqa: B023
-        better = f"select 1 from a{p} where a{p}.dst = l{p}.id and ({mix('a%d.src' % p)} < {mix('l%d.id' % p)} or ({mix('a%d.src' % p)} = {mix('l%d.id' % p)} and a{p}.src < l{p}.id))"
+        better = f"select 1 from a{p} where a{p}.dst = l{p}.id and ({mix('a%d.src' % p)} {order} {mix('l%d.id' % p)} or ({mix('a%d.src' % p)} = {mix('l%d.id' % p)} and a{p}.src < l{p}.id))"
         ctes.append(f"w{k} as materialized (select id from l{p} where not exists ({better}))")
         ctes.append(f"g{k} as materialized (select id from w{k} union select dst from a{p} join w{k} on src = id)")
         ctes.append(f"l{k} as materialized (select id from l{p} where id not in (select id from g{k}))")
         ctes.append(f"a{k} as materialized (select src, dst from a{p} where src not in (select id from g{k}) and dst not in (select id from g{k}))")
-    out = " union all ".join(f"select id, {k} as round from w{k}" for k in range(1, rounds + 1))
+    every = " union all ".join(f"select id, {k} as round from w{k}" for k in range(1, rounds + 1))
+    return f"{start(name)}, {', '.join(ctes)} " + (out.replace("{every}", every) if out else every)
+
+
+def matching_edges(name: str, rounds: int) -> str:
+    """Each node prefers its heaviest edge; ties go to the smaller ends."""
+    ctes = ["a0 as materialized (select src, dst, max(ew) as w from (select src, dst, ew from e union all select dst, src, ew from e) where src <> dst group by 1, 2)"]
+    for k in range(1, rounds + 1):
+        p = k - 1
+        ctes.append(f"b{k} as materialized (select src, dst from (select src, dst, row_number() over (partition by src order by w desc, least(src, dst), greatest(src, dst)) as r from a{p}) where r = 1)")
+        ctes.append(f"m{k} as materialized (select x.src as a, x.dst as b from b{k} x join b{k} y on x.src = y.dst and x.dst = y.src where x.src < x.dst)")
+        ctes.append(f"g{k} as (select a as id from m{k} union all select b from m{k})")
+        ctes.append(f"a{k} as materialized (select src, dst, w from a{p} where src not in (select id from g{k}) and dst not in (select id from g{k}))")
+    out = " union all ".join(f"select a, b, {k} as round from m{k}" for k in range(1, rounds + 1))
     return f"{start(name)}, {', '.join(ctes)} {out}"
 
 
@@ -162,13 +181,63 @@ def matching(name: str, weight: str, rounds: int) -> str:
     return f"{start(name)}, {', '.join(ctes)} {out}"
 
 
-def core(name: str, k: int, strict: bool, rounds: int) -> str:
+def core(name: str, k: int, strict: bool, rounds: int, total: bool = False, out: str | None = None) -> str:
+    """Peeling; the degree is that of outgoing arcs, or of both kinds."""
     ctes, op = ["c0 as materialized (select distinct src, dst from e)"], ">" if strict else ">="
     for r in range(1, rounds + 1):
         p = r - 1
-        ctes.append(f"k{r} as materialized (select src as id from c{p} group by src having count(*) {op} {k})")
+        ends = f"(select src as id from c{p} union all select dst from c{p})" if total else f"(select src as id from c{p})"
+        ctes.append(f"k{r} as materialized (select id from {ends} group by id having count(*) {op} {k})")
         ctes.append(f"c{r} as materialized (select src, dst from c{p} where src in (select id from k{r}) and dst in (select id from k{r}))")
-    return f"{start(name)}, {', '.join(ctes)} select src, dst from c{rounds}"
+    return f"{start(name)}, {', '.join(ctes)} " + (out or f"select src, dst from c{rounds}")
+
+
+def core_numbers(name: str, most: int, rounds: int, both: bool = False) -> str:
+    """Cores of k = 1, 2, ..., each peeled from the one before."""
+    first = "select src, dst from e union select dst, src from e" if both else "select distinct src, dst from e"
+    ctes, last = [f"c0 as materialized ({first})"], "c0"
+    for k in range(1, most + 1):
+        for r in range(rounds):
+            own = f"c{k}_{r}"
+            ctes.append(f"{own} as materialized (with k as (select src as id from {last} group by src having count(*) >= {k}) select src, dst from {last} where src in (select id from k) and dst in (select id from k))")
+            last = own
+        ctes.append(f"m{k} as (select distinct src as id, {k} as core from {last})")
+    every = " union all ".join(["select id, 0 as core from n", *(f"select id, core from m{k}" for k in range(1, most + 1))])
+    return f"{start(name)}, {', '.join(ctes)} select core, count(*) as n from (select id, max(core) as core from ({every}) group by id) group by core"
+
+
+def topo(name: str, rounds: int) -> str:
+    """Levels of what can be ordered: a round sorts the nodes all of whose predecessors are sorted."""
+    ctes = ["l0 as materialized (select id, 0 as level from n where id not in (select dst from e))"]
+    for k in range(1, rounds + 1):
+        p = f"l{k - 1}"
+        ctes.append(f"o{k} as (select distinct dst as id from e where src not in (select id from {p}))")
+        ctes.append(f"l{k} as materialized (select * from {p} union all select id, {k} from n where id not in (select id from {p}) and id not in (select id from o{k}) and exists (select 1 from {p} where level = {k - 1}))")
+    return f"{start(name)}, {', '.join(ctes)} select id, level from l{rounds}"
+
+
+def bisimulation(name: str, labels: str, rounds: int) -> str:
+    """Blocks named by their smallest member, refined by the blocks that arcs lead to."""
+    ctes = [f"b0 as materialized (select id, min(id) over (partition by label) as block from ({labels}))", "d as materialized (select distinct src, dst from e)"]
+    for k in range(1, rounds + 1):
+        p = f"b{k - 1}"
+        ctes.append(f"t{k} as (select d.src as id, list_sort(list(distinct {p}.block)) as ends from d join {p} on d.dst = {p}.id group by 1)")
+        ctes.append(f"b{k} as materialized (select {p}.id, min({p}.id) over (partition by {p}.block, t.ends) as block from {p} left join t{k} t on {p}.id = t.id)")
+    return f"{start(name)}, {', '.join(ctes)} select id, block from b{rounds}"
+
+
+def markov(name: str, r: float, prune: float, iters: int) -> str:
+    """Expansion, inflation, pruning, always with stochastic columns."""
+    ctes = [
+        "f as (select src, dst, max(ew) as ew from (select src, dst, cast(ew as double) as ew from e union all select id, id, 1.0::double from n) group by 1, 2)",
+        "m0 as materialized (select src, dst, ew / sum(ew) over (partition by dst) as ew from f)",
+    ]
+    for k in range(1, iters + 1):
+        p = f"m{k - 1}"
+        ctes.append(f"w{k} as materialized (select a.src, b.dst, sum(a.ew * b.ew) as ew from {p} a join {p} b on a.dst = b.src group by 1, 2)")
+        ctes.append(f"s{k} as materialized (select src, dst, pow(ew, {r}) / sum(pow(ew, {r})) over (partition by dst) as ew from w{k})")
+        ctes.append(f"m{k} as materialized (select src, dst, ew / sum(ew) over (partition by dst) as ew from s{k} where ew >= {prune})")
+    return f"{start(name)}, {', '.join(ctes)} select dst as id, src as cluster from (select *, row_number() over (partition by dst order by round(ew, 9) desc, src) as turn from m{iters}) where turn = 1"
 
 
 def truss(name: str, k: int, rounds: int) -> str:

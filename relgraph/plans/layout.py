@@ -8,16 +8,16 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.semiring import PLUS_TIMES, Semiring
-from .storage import shared_dir
+from .storage import drop, shared_dir
 
 
 def pin(df: DataFrame, by: str, buckets: int) -> DataFrame:
     """A bucketed table in the shared folder: loops that join or group on ``by`` no longer move it."""
     spark, name = df.sparkSession, f"pinned_{uuid.uuid4().hex[:12]}"
-    out = df.repartition(buckets, by).write.bucketBy(buckets, by).sortBy(by).option("path", f"{shared_dir(spark)}/{name}")
-    out.saveAsTable(name)
+    path = f"{shared_dir(spark)}/{name}"
+    df.repartition(buckets, by).write.bucketBy(buckets, by).sortBy(by).option("path", path).saveAsTable(name)
     table = spark.table(name)
-    table.pinned_name = name
+    table.pinned_name, table.table_path = name, path
     return table
 
 
@@ -25,6 +25,7 @@ def unpin(*tables: DataFrame) -> None:
     for t in tables:
         if name := getattr(t, "pinned_name", None):
             t.sparkSession.sql(f"drop table if exists {name}")
+            drop(t)
 
 
 def hubs(edges: DataFrame, by: str = "src", least: int = 100_000) -> DataFrame:

@@ -1,7 +1,8 @@
 """Algebra plus a while loop: run a body until the recursive relation rests.
 
-Each round is one query. Its result is written to the shared folder before the next round reads
-it, so plans stay of one size, and at most two generations are kept."""
+Each round is one query. Its result is written to the shared folder before the next round reads it. Of a relation that is
+updated two generations are kept; one that grows is kept in some tables that are merged from time to time, so plans
+stay of one size."""
 
 from __future__ import annotations
 
@@ -14,14 +15,18 @@ from pyspark.sql import functions as F
 
 from ..functions.semiring import Semiring
 from ..operators.upsert import fold, union_by_update
-from .storage import cut, drop
+from .storage import Generations, cut, cut_with, drop
 
 MOST_ROUNDS = 32767
 
 
+class TimedOut(RuntimeError):
+    """A run passed its deadline; what it had so far is not a result."""
+
+
 @dataclass
 class Stats:
-    """Measures of one run."""
+    """Measures of one run. Algorithms call :meth:`tick` once a round; past ``deadline_s`` that raises :class:`TimedOut`."""
 
     iterations: int = 0
     status: str = "running"
@@ -29,6 +34,20 @@ class Stats:
     iter_ms: list[float] = field(default_factory=list)
     rows: list[int] = field(default_factory=list)
     delta_rows: list[int] = field(default_factory=list)
+    deadline_s: float | None = None
+    began: float = field(default_factory=time.time)
+
+    def tick(self, rows: int | None = None, delta: int | None = None) -> None:
+        self.iterations += 1
+        self.total_ms, spent = 1000 * (time.time() - self.began), self.total_ms
+        self.iter_ms.append(self.total_ms - spent)
+        if rows is not None:
+            self.rows.append(rows)
+        if delta is not None:
+            self.delta_rows.append(delta)
+        if self.deadline_s is not None and self.total_ms > 1000 * self.deadline_s:
+            self.status = "timeout"
+            raise TimedOut(f"{self.iterations} rounds took {self.total_ms / 1000:.1f} s of {self.deadline_s} s")
 
 
 @dataclass(frozen=True)
@@ -102,7 +121,7 @@ def run(init: DataFrame, step: Callable[[DataFrame, DataFrame, int], DataFrame],
         raise ValueError("appending without distinct needs max_iterations")
     keys = getattr(combine, "keys", None)
     r = cut(init.distinct() if isinstance(combine, AppendDistinct) else init)
-    parts, delta = [r], r
+    grown, delta = Generations(r), r
     stats.rows.append(r.count())
     while True:
         if policy.max_iterations is not None and stats.iterations >= policy.max_iterations:
@@ -116,10 +135,10 @@ def run(init: DataFrame, step: Callable[[DataFrame, DataFrame, int], DataFrame],
         if isinstance(combine, (Append, AppendDistinct)):
             if isinstance(combine, AppendDistinct):
                 made = made.distinct().join(r, [made[c].eqNullSafe(r[c]) for c in r.columns], "left_anti")
-            delta = cut(made)
-            added = delta.count()
-            parts.append(delta)
-            r = r.unionByName(delta)
+            delta, seen = cut_with(made, n=F.count(F.lit(1)))
+            added = seen["n"]
+            grown.add(delta)
+            r = grown.df
             stats.rows.append(stats.rows[-1] + added)
             rest = added == 0
         else:

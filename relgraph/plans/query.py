@@ -5,13 +5,12 @@ test sees what Spark will run."""
 
 from __future__ import annotations
 
-import uuid
 from dataclasses import dataclass, field
 
 from pyspark.sql import DataFrame, SparkSession
 
 from .loop import Append, AppendDistinct, Policy, Replace, Result, UpdateBy, run
-from .rules import Report, is_xy_stratified, loop_rules
+from .rules import Literal, Report, Rule, components, dependency_graph, is_xy_stratified, loop_rules
 from .storage import cut
 
 
@@ -137,6 +136,19 @@ class RecursiveQuery:
         counts = [sum(ref == self.name for ref, _ in references(self.spark, s)) for s in [*self.steps, *(q for _, q in self.lets)]]
         return "nonrecursive" if not sum(counts) else "linear" if sum(counts) == 1 else "nonlinear"
 
+    def semi_naive(self) -> bool:
+        """Whether a round may read the last round's rows alone: R is only appended to, named once, and more rows of it
+        can only give more rows."""
+        bodies = [*self.steps, *(q for _, q in self.lets)]
+        return isinstance(self.combine, AppendDistinct) and self.classify() == "linear" and all(is_monotone(self.spark, q, self.name) for q in bodies)
+
+    def to_recursive_cte(self) -> str:
+        """The query as built-in recursion, for a linear monotone body without LET; it ends on acyclic data alone."""
+        if self.lets or not self.semi_naive():
+            raise QueryError("only a linear monotone query without LET can be lowered to the built-in recursion")
+        parts = " union all ".join([*self.inits, *self.steps])
+        return f"with recursive {self.name}({', '.join(self.columns)}) as ({parts}) {self.final or f'select distinct * from {self.name}'}"
+
     def rules(self):
         lets = [(n, references(self.spark, q)) for n, q in self.lets]
         step = [x for s in self.steps for x in references(self.spark, s)]
@@ -179,8 +191,10 @@ class RecursiveQuery:
         start = self._union(self.inits, distinct=isinstance(self.combine, AppendDistinct))
         shared = {n for n, _ in self.lets if sum(ref == n for s in [*self.steps, *(q for _, q in self.lets)] for ref, _ in references(self.spark, s)) > 1}
 
-        def body(r: DataFrame, _delta: DataFrame, _round: int) -> DataFrame:
-            r.createOrReplaceTempView(self.name)
+        only_new = self.semi_naive()
+
+        def body(r: DataFrame, delta: DataFrame, _round: int) -> DataFrame:
+            (delta if only_new else r).createOrReplaceTempView(self.name)
             for n, q in self.lets:
                 df = self.spark.sql(q)
                 (cut(df) if n in shared else df).createOrReplaceTempView(n)
@@ -229,5 +243,51 @@ def fold_mutual(parts: dict[str, DataFrame], tag: str = "part") -> DataFrame:
     return out
 
 
-def unique_view(prefix: str) -> str:
-    return f"{prefix}_{uuid.uuid4().hex[:10]}"
+@dataclass
+class MutualQuery:
+    """Relations that are defined through each other, run as one relation with a tag column.
+
+    Every relation has the same columns, an initial part and a body that may name any of them; rows are appended as sets."""
+
+    spark: SparkSession
+    columns: list[str]
+    parts: dict[str, tuple[str, str]] = field(default_factory=dict)
+    policy: Policy = field(default_factory=Policy)
+
+    def relation(self, name: str, init: str, step: str) -> MutualQuery:
+        self.parts[name] = (init, step)
+        return self
+
+    def classify(self) -> str:
+        """mutual if some relations depend on each other, else the kind of the relations by themselves."""
+        names = set(self.parts)
+        graph = dependency_graph([Rule(n, tuple(Literal(r, neg) for r, neg in references(self.spark, step) if r in names)) for n, (_, step) in self.parts.items()])
+        if any(len(part) > 1 for part in components(graph)):
+            return "mutual"
+        most = max((sum(r in names for r, _ in references(self.spark, step)) for _, step in self.parts.values()), default=0)
+        return "nonrecursive" if not most else "linear" if most == 1 else "nonlinear"
+
+    def validate(self) -> None:
+        for name, (init, step) in self.parts.items():
+            if any(r in self.parts for r, _ in references(self.spark, init)):
+                raise QueryError(f"the initial part of {name} names a recursive relation")
+            if any(neg and r in self.parts for r, neg in references(self.spark, step)):
+                raise QueryError(f"the body of {name} depends negatively on a relation that only grows")
+
+    def run(self) -> Result:
+        """(part, columns): ``part`` names the relation of a row."""
+        from pyspark.sql import functions as F
+
+        self.validate()
+        start = fold_mutual({n: self.spark.sql(init).toDF(*self.columns) for n, (init, _) in self.parts.items()})
+
+        def body(r: DataFrame, _delta: DataFrame, _round: int) -> DataFrame:
+            for n in self.parts:
+                r.where(F.col("part") == n).select(*self.columns).createOrReplaceTempView(n)
+            return fold_mutual({n: self.spark.sql(step).toDF(*self.columns) for n, (_, step) in self.parts.items()}).select(r.columns)
+
+        try:
+            return run(start, body, AppendDistinct(), self.policy)
+        finally:
+            for n in self.parts:
+                self.spark.catalog.dropTempView(n)

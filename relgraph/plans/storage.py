@@ -5,7 +5,7 @@ from __future__ import annotations
 import tempfile
 import uuid
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, Observation, SparkSession
 
 
 def shared_dir(spark: SparkSession) -> str:
@@ -34,6 +34,37 @@ def cut(df: DataFrame) -> DataFrame:
     return out
 
 
+def cut_with(df: DataFrame, **measures: Column) -> tuple[DataFrame, dict]:
+    """As :func:`cut`, with aggregates of the rows that are counted while they are written."""
+    seen = Observation()
+    out = cut(df.observe(seen, *(c.alias(n) for n, c in measures.items())))
+    return out, seen.get
+
+
+class Generations:
+    """A relation that grows round by round. Its plan reads ``MOST`` tables at most: then they are merged into one."""
+
+    MOST = 8
+
+    def __init__(self, first: DataFrame):
+        self.parts = [first]
+
+    def add(self, part: DataFrame) -> None:
+        self.parts.append(part)
+        if len(self.parts) > self.MOST:
+            old, last = Generations(self.parts[0]), self.parts[-1]
+            old.parts = self.parts[:-1]
+            self.parts = [cut(old.df), last]  # the last one stays: it may be a frontier
+            drop(*old.parts)
+
+    @property
+    def df(self) -> DataFrame:
+        out = self.parts[0]
+        for part in self.parts[1:]:
+            out = out.unionByName(part)
+        return out
+
+
 def drop(*tables: DataFrame | None) -> None:
     """Delete tables made by :func:`cut`; others are left alone."""
     for table in tables:

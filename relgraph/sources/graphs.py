@@ -4,10 +4,15 @@ Each builder returns a :class:`Graph`. Integer weights stay integers, so results
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from ..model import Graph, undirected
+from ..operators.order import numbered
 from ..plans.storage import cut
 from .tables import table
 
@@ -107,24 +112,51 @@ def doc_line(spark: SparkSession, d: str, least: int = 40, max_group: int | None
     return Graph.of(_counted(a.join(b, "line").where("src <> dst").select("src", "dst")), False)
 
 
+#: Vectors that are sent to all tasks at a time.
+KNN_BLOCK = 50_000
+
+
 def embed_knn(spark: SparkSession, d: str, k: int = 8) -> Graph:
-    """The k most similar vectors by cosine, both directions. Compares every pair: a small-graph fixture."""
-    v = table(spark, d, "embeddings", "vec_id", "embedding").select(F.col("vec_id").alias("id"), F.col("embedding").cast("array<double>").alias("v"))
-    dot = lambda a, b: F.aggregate(F.zip_with(a, b, lambda x, y: x * y), F.lit(0.0), lambda s, x: s + x)
-    v = v.withColumn("n", F.sqrt(dot(F.col("v"), F.col("v"))))
-    a, b = v.select(F.col("id").alias("src"), F.col("v").alias("va"), F.col("n").alias("na")), v.select(F.col("id").alias("dst"), F.col("v").alias("vb"), F.col("n").alias("nb"))
-    s = a.join(F.broadcast(b), F.col("src") != F.col("dst")).select("src", "dst", (dot(F.col("va"), F.col("vb")) / (F.col("na") * F.col("nb"))).alias("s"))
+    """The k most similar vectors by cosine, ties to the smaller id, both directions.
+
+    Exact, so every pair is compared: blocks of ``KNN_BLOCK`` vectors in turn meet all others as matrix products."""
+    rows = cut(table(spark, d, "embeddings", "vec_id", "embedding").select(F.col("vec_id").alias("id"), F.col("embedding").cast("array<double>").alias("v")))
+    parts, best = -(-rows.count() // KNN_BLOCK), None
+
+    def matrix(lists: pa.Array) -> np.ndarray:
+        x = lists.flatten().to_numpy(zero_copy_only=False).reshape(len(lists), -1)
+        return x / np.linalg.norm(x, axis=1, keepdims=True)
+
+    for part in range(parts):
+        block = rows.where(F.pmod(F.xxhash64("id"), F.lit(parts)) == part).orderBy("id").toArrow()
+        sent = spark.sparkContext.broadcast((block.column(0).to_numpy(), matrix(block.column(1).combine_chunks())))
+
+        def near(batches: Iterator[pa.RecordBatch], sent=sent) -> Iterator[pa.RecordBatch]:
+            ids, vectors = sent.value
+            for batch in batches:
+                for at in range(0, batch.num_rows, 256):
+                    own = batch.slice(at, 256)
+                    names, like = own.column(0).to_numpy(), matrix(own.column(1)) @ vectors.T
+                    like[names[:, None] == ids[None, :]] = -np.inf
+                    bar = np.partition(like, -min(k, len(ids)), axis=1)[:, -min(k, len(ids))]
+                    i, j = np.nonzero(like >= np.maximum(bar, -2.0)[:, None])
+                    yield pa.RecordBatch.from_arrays([pa.array(names[i]), pa.array(ids[j]), pa.array(like[i, j])], ["src", "dst", "s"])
+
+        found = rows.mapInArrow(near, "src long, dst long, s double")
+        best = found if best is None else best.unionByName(found)
+    if best is None:
+        best = spark.createDataFrame([], "src long, dst long, s double")
     rank = F.row_number().over(Window.partitionBy("src").orderBy(F.col("s").desc(), "dst"))
-    e = cut(s.withColumn("r", rank).where(F.col("r") <= k).select("src", "dst", F.lit(1).cast("long").alias("ew")))  # read twice
-    return Graph.of(undirected(e), False)
+    e = best.withColumn("r", rank).where(F.col("r") <= k).select("src", "dst", F.lit(1).cast("long").alias("ew"))
+    return Graph.of(cut(undirected(e)), False)
 
 
 def page_link(spark: SparkSession, d: str) -> Graph:
-    """page 2p -> 2 * rank of the link target + 1."""
+    """page 2p -> 2 * rank of the link target + 1. Targets are numbered in order, by ranges."""
     href = F.explode(F.regexp_extract_all("html", F.lit('href="([^"]*)"'), F.lit(1)))
-    links = table(spark, d, "pages", "page_id", "html").select("page_id", href.alias("href"))
-    names = links.select("href").distinct().withColumn("r", F.dense_rank().over(Window.orderBy("href")))  # targets, not links
-    met = links.join(names, "href").select((F.col("page_id") * 2).alias("src"), (F.col("r").cast("long") * 2 + 1).alias("dst"))
+    links = cut(table(spark, d, "pages", "page_id", "html").select("page_id", href.alias("href")))
+    names = numbered(links.select("href").distinct(), "href", name="r")
+    met = links.join(names, "href").select((F.col("page_id") * 2).alias("src"), (F.col("r").cast("long") * 2 + 3).alias("dst"))
     return Graph.of(_counted(met), True)
 
 

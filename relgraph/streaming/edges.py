@@ -3,8 +3,9 @@
 from __future__ import annotations
 
 import uuid
-from collections.abc import Callable
+from collections.abc import Callable, Iterator
 
+import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -62,6 +63,34 @@ def deduped(stream: DataFrame, late: str = "1 hour") -> DataFrame:
     return stream.withWatermark("ts", late).dropDuplicatesWithinWatermark(["event_id"])
 
 
+def transitions(stream: DataFrame) -> DataFrame:
+    """(src, dst): a source's key and the one after it. The state of a source is its last key, so batches go on where
+    the one before them ended; inside a batch events are taken in order of time."""
+
+    def step(key: tuple, frames: Iterator[pd.DataFrame], state) -> Iterator[pd.DataFrame]:
+        rows = pd.concat(list(frames)).sort_values(["ts", "event_id"])
+        keys = [None if pd.isna(k) else int(k) for k in rows["dst"]]
+        last = [state.get[0] if state.exists else None, *keys]
+        met = [(a, b) for a, b in zip(last, keys, strict=False) if a is not None and b is not None]
+        if keys[-1] is None:
+            state.remove()
+        else:
+            state.update((keys[-1],))
+        yield pd.DataFrame(met, columns=["src", "dst"]).astype("int64")
+
+    return stream.select("src", "ts", "event_id", "dst").groupBy("src").applyInPandasWithState(step, "src long, dst long", "last long", "append", "NoTimeout")
+
+
+def replay_counting_late(stream: DataFrame) -> tuple[DataFrame, int]:
+    """The rows of a deduplicated stream, and how many came too late for its watermark."""
+    spark = stream.sparkSession
+    where = f"{shared_dir(spark)}/stream-{uuid.uuid4().hex}"
+    query = stream.writeStream.trigger(availableNow=True).option("checkpointLocation", f"{where}/state").format("parquet").outputMode("append").start(f"{where}/out")
+    query.awaitTermination()
+    late = sum(op.numRowsDroppedByWatermark for p in query.recentProgress for op in p.stateOperators)
+    return spark.read.schema(stream.schema).parquet(f"{where}/out"), late
+
+
 def with_static(stream: DataFrame, labels: DataFrame) -> DataFrame:
     """Each edge with a label of its source."""
     return stream.join(labels.select(F.col("id").alias("src"), "label"), "src", "left")
