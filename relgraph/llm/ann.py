@@ -2,15 +2,15 @@
 
 ``PROJECTIONS`` random lines give every vector as many numbers; an index block keeps one sorted
 array for each line. A query opens a window round its own number on every line, and a vector
-collides once for each window that holds it. Virtual rehashing widens the windows step by step until
-enough vectors reach the collision threshold, ``THRESHOLD`` of the lines. Where more do than are asked for, the threshold
-rises to the most collisions that leave enough. Vectors at the threshold are verified by exact distance.
+collides once for each window that holds it. Virtual rehashing widens the windows step by step, from the width that some
+vectors of the block itself needed, until enough vectors reach the collision threshold, ``THRESHOLD`` of the lines. Where more do than
+are asked for, the threshold rises to the most collisions that leave enough. Vectors at the threshold are verified by exact distance.
 
 The index is made once: a task writes a row for each block of the vectors it reads, with the blocks' sorted orders, to the
 shared folder. Queries pass over the stored blocks in groups of at most about ``QUERY_BYTES``, each sent to all tasks, and a block
 gives the k nearest of each query; those lists meet in one aggregate by query.
 
-``VERIFY`` is the share of a block's vec_ids that is verified, or a few more where collisions tie. Collisions on 128 lines rank
+``VERIFY`` is the share of a block's vec_ids that is verified, or a few more where collisions tie. Collisions on 96 lines rank
 vectors by distance well enough that a fifth of a block holds 0.95 of the ten nearest even where near and far hardly differ (64
 normal coordinates). Results are exact distances in double precision, so a neighbour can be missed but never misrated.
 
@@ -34,10 +34,10 @@ from pyspark.sql import types as T
 
 from ..plans.storage import cut
 
-PROJECTIONS = 128
+PROJECTIONS = 96
 THRESHOLD = 0.8
 VERIFY = 0.2
-INDEX_BLOCK = 1 << 13
+INDEX_BLOCK = 1 << 15
 QUERY_BYTES = 1 << 25
 WIDEN = 1.15
 LEVELS = 40
@@ -72,6 +72,17 @@ class Index:
         self.sorted = np.take_along_axis(on.T, self.order.astype(np.int64), 1)
         spread = on.std(0).mean() if len(ids) > 1 else 1.0
         self.levels = max(float(spread), 1e-9) / 16 * WIDEN ** np.arange(LEVELS)
+        # all lines in one sorted array, each moved beyond the one before it
+        self.low, self.high = self.sorted[:, 0] - 1, self.sorted[:, -1] + 1
+        self.shift = np.concatenate([[0], np.cumsum(self.high - self.low + 1)[:-1]]) - self.low
+        self.flat, self.head = (self.sorted + self.shift[:, None]).ravel(), np.arange(len(self.order)) * len(ids)
+        self.start: dict[int, int] = {}
+
+    def windows(self, at: np.ndarray, level: int) -> tuple[np.ndarray, np.ndarray]:
+        """First and last place of the window of each query on each line."""
+        ends = (np.clip(at + w, self.low, self.high) + self.shift for w in (-self.levels[level], self.levels[level]))
+        low, high = (np.searchsorted(self.flat, e.ravel(), side).reshape(at.shape) for e, side in zip(ends, ("left", "right"), strict=True))
+        return np.clip(low - self.head, 0, len(self.ids)), np.clip(high - self.head, 0, len(self.ids))
 
     def distinct(self, found: np.ndarray) -> int:
         """How many vec_ids the rows ``found`` have."""
@@ -85,29 +96,45 @@ class Index:
         outside = [o[:a] for o, a in zip(self.order, low, strict=True)] + [o[z:] for o, z in zip(self.order, high, strict=True)]
         return number - np.bincount(np.concatenate(outside), minlength=n)
 
+    def enough(self, counts: np.ndarray, need: int) -> bool:
+        found = counts >= max(1, round(THRESHOLD * len(self.order)))
+        return np.count_nonzero(found) >= need and self.distinct(np.flatnonzero(found)) >= need
+
+    def first_level(self, need: int) -> int:
+        """The lowest level at which half of some vectors of the block, taken as queries, have enough collisions."""
+        if need not in self.start:
+            some = np.linspace(0, len(self.ids) - 1, min(8, len(self.ids))).astype(int)
+            at, found = self.vectors[some] @ lines(self.vectors.shape[1]), []
+            for q in range(len(some)):
+                low, high = 0, LEVELS - 1
+                while low < high:
+                    middle = (low + high) // 2
+                    a, z = self.windows(at[q : q + 1], middle)
+                    low, high = (low, middle) if self.enough(self.collisions(a[0], z[0]), need) else (middle + 1, high)
+                found.append(low)
+            self.start[need] = sorted(found)[len(found) // 2]
+        return self.start[need]
+
     def candidates(self, at: np.ndarray, need: int) -> Iterator[np.ndarray]:
         """For each query (a row of projections) the vectors at the collision threshold, of ``need`` vec_ids at least."""
-        n, number = len(self.ids), len(self.order)
-        least = max(1, round(THRESHOLD * number))
+        n, number, start = len(self.ids), len(self.order), self.first_level(need)
         for first in range(0, len(at), 64):
             some = at[first : first + 64]
-            low = np.stack([np.searchsorted(s, some[:, j, None] - self.levels, "left") for j, s in enumerate(self.sorted)], 1)
-            high = np.stack([np.searchsorted(s, some[:, j, None] + self.levels, "right") for j, s in enumerate(self.sorted)], 1)
-            covered = (high - low).sum(1)  # collisions in all, for each query and level
+            low, high = self.windows(some, start)
             for q in range(len(some)):
-                # a level with fewer collisions than this cannot lift ``need`` vectors to the threshold
-                level, found = int(np.searchsorted(covered[q], need * least)), None
-                while level < LEVELS:
-                    counts = self.collisions(low[q, :, level], high[q, :, level])
-                    if np.count_nonzero(counts >= least) >= need and self.distinct(np.flatnonzero(counts >= least)) >= need:
-                        many = np.cumsum(np.bincount(counts, minlength=number + 1)[::-1])
-                        bar = number - int(np.searchsorted(many, need))
-                        while self.distinct(np.flatnonzero(counts >= bar)) < need:
-                            bar -= 1
-                        found = np.flatnonzero(counts >= bar)
-                        break
+                level, counts = start, self.collisions(low[q], high[q])
+                while not self.enough(counts, need) and level < LEVELS - 1:
                     level += 1
-                yield np.arange(n) if found is None else found
+                    a, z = self.windows(some[q : q + 1], level)
+                    counts = self.collisions(a[0], z[0])
+                if not self.enough(counts, need):
+                    yield np.arange(n)
+                    continue
+                many = np.cumsum(np.bincount(counts, minlength=number + 1)[::-1])
+                bar = number - int(np.searchsorted(many, need))
+                while self.distinct(np.flatnonzero(counts >= bar)) < need:
+                    bar -= 1
+                yield np.flatnonzero(counts >= bar)
 
 
 def needed(index: Index, k: int) -> int:

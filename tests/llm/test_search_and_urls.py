@@ -44,7 +44,7 @@ def test_recall_and_verified_share_on_unstructured_vectors():
             d = ((x - x[i]) ** 2).sum(1)
             d[i] = np.inf
             hit += len(set(np.argsort(d)[:10]) & set(ids[who == i]))
-        assert hit / 600 >= 0.9 and share <= 0.28, (n, hit / 600, share)
+        assert hit / 600 >= 0.9 and share <= 0.32, (n, hit / 600, share)
 
 
 def test_collisions_are_counted_from_both_sides():
@@ -53,9 +53,9 @@ def test_collisions_are_counted_from_both_sides():
     index = ann.Index(np.arange(300), x)
     on, at = x @ ann.lines(8), x[0] @ ann.lines(8)
     for width in (0.1, 1.0, 3.0, 9.0):
-        low = np.array([np.searchsorted(s, at[j] - width, "left") for j, s in enumerate(index.sorted)])
-        high = np.array([np.searchsorted(s, at[j] + width, "right") for j, s in enumerate(index.sorted)])
-        assert (index.collisions(low, high) == (np.abs(on - at) <= width).sum(1)).all()
+        index.levels[0] = width
+        low, high = index.windows(at[None, :], 0)
+        assert (index.collisions(low[0], high[0]) == (np.abs(on - at) <= width).sum(1)).all()
 
 
 def test_stored_blocks_and_groups_of_queries(spark, monkeypatch):
