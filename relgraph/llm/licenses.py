@@ -31,6 +31,8 @@ from .textkit import LOWER, Block, blocks, byte_class, ngrams
 WORD = byte_class((0x30, 0x39), (0x61, 0x7A), (0x80, 0xFF))
 K = 3
 SEGMENT = 1 << 16
+#: Bytes of text worked on at a time.
+BLOCK = 1 << 19
 MIN_COVER = 0.6
 #: How many words a notice's parts may be shifted against each other.
 DRIFT = 8
@@ -63,7 +65,7 @@ def word_hashes(block: Block) -> tuple[np.ndarray, np.ndarray]:
 
 def _grams(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for batch in batches:
-        for block in blocks(batch.column(2)):
+        for block in blocks(batch.column(2), BLOCK):
             words, row = word_hashes(block)
             keys, at = ngrams(words, row, K)
             first = np.searchsorted(row, np.arange(block.rows + 1))
