@@ -9,7 +9,7 @@ from ..functions.semiring import PLUS_TIMES
 from ..model import Graph
 from ..operators.products import matmat, matvec, normalise, transpose
 from ..operators.upsert import union_by_update
-from ..plans.layout import pin, unpin
+from ..plans.layout import pin, remove
 from ..plans.loop import Stats
 from ..plans.storage import cut, cut_with, drop
 
@@ -17,16 +17,25 @@ from ..plans.storage import cut, cut_with, drop
 CHAIN = 5
 
 
-def _laid(df: DataFrame, by: str) -> DataFrame:
-    """``df`` in as many buckets as the session has shuffle partitions, so that rounds that join on ``by`` do not move it."""
-    return pin(df, by, int(df.sparkSession.conf.get("spark.sql.shuffle.partitions")))
+#: So many counted nodes have values of some MB, which are broadcast to the edges; more are joined where both lie by key.
+BROADCAST_NODES = 500_000
+
+
+def laid(df: DataFrame, by: str, nodes: int) -> DataFrame:
+    """``df`` written so that rounds that join it with node values on ``by`` do not move it: in any order where the values are
+    broadcast, else in as many buckets as the session has shuffle partitions."""
+    return cut(df) if nodes <= BROADCAST_NODES else pin(df, by, int(df.sparkSession.conf.get("spark.sql.shuffle.partitions")))
+
+
+def values(v: DataFrame, nodes: int) -> DataFrame:
+    """``v`` with the hint of the way in which it meets a table that :func:`laid` wrote."""
+    return F.broadcast(v) if nodes <= BROADCAST_NODES else v.hint("shuffle_hash")
 
 
 def _iterate(state: DataFrame, step, iters: int, chain: int, tolerance: float | None = None, value: str = "vw", stats: Stats | None = None) -> DataFrame:
     """``step`` ``iters`` times; lineage is cut every ``chain`` rounds, and there the largest change is measured."""
     stats = stats if stats is not None else Stats()
-    now, last = cut(state), 0
-    held = now
+    now, held, last = state, state, 0
     for k in range(1, iters + 1):
         now = step(now)
         stats.iterations = k
@@ -46,11 +55,6 @@ def _iterate(state: DataFrame, step, iters: int, chain: int, tolerance: float |
     return now
 
 
-def _product(e: DataFrame, v: DataFrame, on: str, **how) -> DataFrame:
-    """A product whose edges stay where they lie: the values come to them, hashed or broadcast."""
-    return matvec(e, v.hint("shuffle_hash"), PLUS_TIMES, on=on, **how)
-
-
 def pagerank(
     g: Graph, c: float = 0.85, iters: int = 15, init: float | None = None, sources: str = "teleport", dangling: str = "ignore",
     weighted: bool = False, strategy: str = "outer_join", tolerance: float | None = None, chain: int = CHAIN,
@@ -64,18 +68,17 @@ def pagerank(
     once; a round exchanges the partial sums alone."""
     if sources not in ("teleport", "keep", "drop") or dangling not in ("ignore", "uniform"):
         raise ValueError("unknown mode")
-    g = g.held()
-    e = _laid(normalise(g.edges.select("src", "dst", "ew"), "src", weighted), "src")
-    nodes = _laid(g.nodes.select("id"), "id")
-    n = nodes.count()
+    of, g = g, g.held()
+    n = g.nodes.count()
+    e, nodes = laid(normalise(g.edges.select("src", "dst", "ew"), "src", weighted), "src", n), laid(g.nodes.select("id"), "id", n)
     first = (1.0 / n if n else 0.0) if init is None else float(init)
     base = (1 - c) / n if n else 0.0
     lost = cut(nodes.join(e.select(F.col("src").alias("id")).distinct(), "id", "left_anti")) if dangling == "uniform" else None
 
     def step(v: DataFrame) -> DataFrame:
-        sent = _product(e, v, "src", post=lambda t: c * t + base)
+        sent = matvec(e, values(v, n), PLUS_TIMES, on="src", post=lambda t: c * t + base)
         if sources == "teleport":
-            new = nodes.join(sent.hint("shuffle_hash"), "id", "left").select("id", F.coalesce("vw", F.lit(base)).alias("vw"))
+            new = nodes.join(values(sent, n), "id", "left").select("id", F.coalesce("vw", F.lit(base)).alias("vw"))
         elif sources == "keep":
             new = union_by_update(v, sent, ["id"], strategy, check=False)
         else:
@@ -90,25 +93,25 @@ def pagerank(
         state = nodes.join(start.select("id", F.col("rank").alias("_r")), "id", "left").select("id", F.coalesce("_r", F.lit(first)).alias("vw"))
     # keep reads the state twice a round and would double the plan with each chained round
     out = _iterate(state, step, iters, 1 if sources == "keep" or lost is not None else chain, tolerance, stats=stats)
-    unpin(e, nodes)
-    g.release()
-    drop(lost)
+    remove(e, nodes, lost)
+    g.release(of)
     return out.select("id", F.col("vw").alias("rank"))
 
 
 def restart_rank(g: Graph, restart: DataFrame, c: float = 0.85, iters: int = 15, chain: int = CHAIN, stats: Stats | None = None) -> DataFrame:
     """(id, rank) with teleports to ``restart`` (id, vw, sum 1); with vw = 1/n everywhere it is PageRank."""
-    g = g.held()
-    e = _laid(normalise(g.edges.select("src", "dst", "ew"), "src"), "src")
-    back = _laid(g.nodes.select("id").join(restart.select("id", F.col("vw").alias("_p")), "id", "left").select("id", F.coalesce("_p", F.lit(0.0)).alias("_p")), "id")
+    of, g = g, g.held()
+    n = g.nodes.count()
+    e = laid(normalise(g.edges.select("src", "dst", "ew"), "src"), "src", n)
+    back = laid(g.nodes.select("id").join(restart.select("id", F.col("vw").alias("_p")), "id", "left").select("id", F.coalesce("_p", F.lit(0.0)).alias("_p")), "id", n)
 
     def step(v: DataFrame) -> DataFrame:
-        sent = _product(e, v, "src").hint("shuffle_hash")
-        return back.join(sent, "id", "left").select("id", (c * F.coalesce("vw", F.lit(0.0)) + (1 - c) * F.col("_p")).alias("vw"))
+        sent = matvec(e, values(v, n), PLUS_TIMES, on="src")
+        return back.join(values(sent, n), "id", "left").select("id", (c * F.coalesce("vw", F.lit(0.0)) + (1 - c) * F.col("_p")).alias("vw"))
 
     out = _iterate(back.select("id", F.col("_p").alias("vw")), step, iters, chain, stats=stats)
-    unpin(e, back)
-    g.release()
+    remove(e, back)
+    g.release(of)
     return out.select("id", F.col("vw").alias("rank"))
 
 
@@ -121,16 +124,18 @@ def hits(g: Graph, iters: int = 15, orientation: str = "textbook", missing: str
     if orientation not in ("textbook", "printed") or missing not in ("zero", "drop") or norm not in ("l2", "l1"):
         raise ValueError("unknown mode")
     stats = stats if stats is not None else Stats()
-    g = g.held()
+    of, g = g, g.held()
+    n = g.nodes.count()
     e = g.edges.select("src", "dst", F.lit(1.0).alias("ew"))
     e = e if orientation == "textbook" else transpose(e)
-    by_src, by_dst, nodes = _laid(e, "src"), _laid(e, "dst"), _laid(g.nodes.select("id"), "id")
+    by_src, nodes = laid(e, "src", n), laid(g.nodes.select("id"), "id", n)
+    by_dst = by_src if n <= BROADCAST_NODES else laid(e, "dst", n)
     size = (lambda x: F.sqrt(F.sum(F.col(x) * F.col(x)))) if norm == "l2" else (lambda x: F.sum(F.abs(x)))
 
-    now = cut(nodes.select("id", F.lit(1.0).alias("hub"), F.lit(1.0).alias("authority")))
+    now = nodes.select("id", F.lit(1.0).alias("hub"), F.lit(1.0).alias("authority"))
     for _ in range(iters):
-        a = _product(by_src, now.select("id", F.col("hub").alias("vw")), "src").withColumnRenamed("vw", "authority")
-        b = _product(by_dst, a.select("id", F.col("authority").alias("vw")), "dst").withColumnRenamed("vw", "hub")
+        a = matvec(by_src, values(now.select("id", F.col("hub").alias("vw")), n), PLUS_TIMES, on="src").withColumnRenamed("vw", "authority")
+        b = matvec(by_dst, values(a.select("id", F.col("authority").alias("vw")), n), PLUS_TIMES, on="dst").withColumnRenamed("vw", "hub")
         both = b.join(a, "id", "inner" if missing == "drop" else "full_outer")
         if missing == "zero":
             both = nodes.join(both, "id", "left").select("id", F.coalesce("hub", F.lit(0.0)).alias("hub"), F.coalesce("authority", F.lit(0.0)).alias("authority"))
@@ -142,8 +147,8 @@ def hits(g: Graph, iters: int = 15, orientation: str = "textbook", missing: str
         drop(old)
         stats.tick(seen["rows"])
     stats.status = "done"
-    unpin(by_src, by_dst, nodes)
-    g.release()
+    remove(by_src, by_dst, nodes)
+    g.release(of)
     return now
 
 

@@ -9,9 +9,10 @@ from ..functions.semiring import OR_AND, PLUS_TIMES, priority
 from ..model import Graph, simple, undirected
 from ..operators.antijoin import anti_join
 from ..operators.products import matmat, normalise
-from ..plans.layout import pin, unpin
+from ..plans.layout import remove
 from ..plans.loop import Stats
 from ..plans.storage import Generations, cut, cut_with, drop
+from .ranking import laid, values
 from .traversal import relax
 
 
@@ -122,11 +123,11 @@ def majority_labels(g: Graph, labels: DataFrame, iters: int = 15, stats: Stats |
     A node's own label is not counted; nodes without incoming arcs keep theirs. Arcs lie by their source, so a round
     moves the votes, counted by (node, label), and not the arcs."""
     stats = stats if stats is not None else Stats()
-    buckets = int(g.edges.sparkSession.conf.get("spark.sql.shuffle.partitions"))
-    e = pin(g.edges.select("src", "dst"), "src", buckets)
-    now = cut(labels.select("id", F.col("label").cast("long").alias("label")))
+    now, seen = cut_with(labels.select("id", F.col("label").cast("long").alias("label")), rows=F.count(F.lit(1)))
+    n = seen["rows"]
+    e = laid(g.edges.select("src", "dst"), "src", n)
     for _ in range(iters):
-        votes = e.join(now.select(F.col("id").alias("src"), "label").hint("shuffle_hash"), "src").groupBy(F.col("dst").alias("id"), "label").agg(F.count("*").alias("n"))
+        votes = e.join(values(now.select(F.col("id").alias("src"), "label"), n), "src").groupBy(F.col("dst").alias("id"), "label").agg(F.count("*").alias("n"))
         best = votes.groupBy("id").agg(F.max_by("label", F.struct("n", -F.col("label"))).alias("new"))
         new = now.join(best, "id", "left").select("id", F.coalesce("new", "label").alias("label"), (F.col("new") != F.col("label")).alias("changed"))
         new, seen = cut_with(new, rows=F.count(F.lit(1)), changed=F.count(F.when(F.col("changed"), 1)))
@@ -137,7 +138,7 @@ def majority_labels(g: Graph, labels: DataFrame, iters: int = 15, stats: Stats |
         if not seen["changed"]:
             break
     stats.status = "done"
-    unpin(e)
+    remove(e)
     return now
 
 
@@ -180,13 +181,13 @@ def independent_set(g: Graph, seed: int = 42, order: str = "min", stats: Stats |
 
 def independent_runs(g: Graph, runs: int = 10, seed: int = 42, order: str = "min") -> DataFrame:
     """(seed, size, rounds) of ``runs`` runs with different numbers; their mean is what one reports."""
-    g, rows = g.held(), []
+    of, g, rows = g, g.held(), []
     for k in range(runs):
         stats = Stats()
         size = independent_set(g, seed + k, order, stats).count()
         rows.append((seed + k, size, stats.iterations))
-    g.release()
-    return g.nodes.sparkSession.createDataFrame(rows, "seed int, size long, rounds int")
+    g.release(of)
+    return of.nodes.sparkSession.createDataFrame(rows, "seed int, size long, rounds int")
 
 
 def node_matching(g: Graph, by: str = "node", stats: Stats | None = None) -> DataFrame:

@@ -152,7 +152,7 @@ def diameter(g: Graph, sketch: bool = False) -> DataFrame:
     """(diameter, effective_diameter_90, pairs) from the growth of neighbourhoods, until none grows.
 
     Exact: pairs grow along arcs, n * n rows at most. ``sketch`` keeps one HLL sketch a node instead."""
-    g = g.held()
+    of, g = g, g.held()
     spark, edges = g.nodes.sparkSession, g.edges.select("src", "dst")
     if sketch:
         one = g.nodes.groupBy("id").agg(F.hll_sketch_agg("id").alias("s"))
@@ -178,7 +178,7 @@ def diameter(g: Graph, sketch: bool = False) -> DataFrame:
             pairs.add(front)
             size.append(size[-1] + seen["n"])
         drop(front, *pairs.parts)
-    g.release()
+    g.release(of)
     far = next(k for k, s in enumerate(size) if s >= 0.9 * size[-1])
     return spark.createDataFrame([(len(size) - 1, far, int(round(size[-1])))], "diameter int, effective_diameter_90 int, pairs long")
 

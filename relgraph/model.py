@@ -27,6 +27,7 @@ class Graph:
     edges: DataFrame
     directed: bool = True
     derived: bool = False
+    kept: bool = False
 
     @staticmethod
     def of(edges: DataFrame, directed: bool = True, nodes: DataFrame | None = None) -> Graph:
@@ -36,12 +37,16 @@ class Graph:
 
     def held(self) -> Graph:
         """The graph written once to the shared folder: what follows does not derive it again."""
+        if self.kept:
+            return self
         edges = cut(self.edges)
         nodes = ends(edges).withColumn("vw", F.lit(1.0)) if self.derived else self.nodes
-        return Graph(cut(nodes), edges, self.directed, self.derived)
+        return Graph(cut(nodes), edges, self.directed, self.derived, True)
 
-    def release(self) -> None:
-        drop(self.nodes, self.edges)
+    def release(self, of: Graph) -> None:
+        """Delete what :meth:`held` wrote for ``of``, unless ``of`` was written before."""
+        if of is not self:
+            drop(self.nodes, self.edges)
 
     def validate(self) -> Graph:
         """Raise GraphError for null ids or a repeated (src, dst); two aggregates."""

@@ -28,6 +28,12 @@ def unpin(*tables: DataFrame) -> None:
             drop(t)
 
 
+def remove(*tables: DataFrame | None) -> None:
+    """Delete tables, pinned ones and those of ``storage.cut``."""
+    unpin(*tables)
+    drop(*tables)
+
+
 def hubs(edges: DataFrame, by: str = "src", least: int = 100_000) -> DataFrame:
     """(id, n) of ends with so many arcs; counted with map-side combination."""
     return edges.groupBy(F.col(by).alias("id")).agg(F.count("*").alias("n")).where(F.col("n") >= least)
