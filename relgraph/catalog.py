@@ -250,8 +250,6 @@ def _weighted(s: SparkSession, d: str, name: str):
 
 for _name, _n in (("turn_chain", 8), ("order_chain", 12)):
     add(f"node_matching_{_name}", lambda s, d, n=_name: structure.node_matching(_weighted(s, d, n)), O.matching(_name, _W, _n))
-for _name, _n in (("part_supplier", 16), ("doc_line", 30), ("copart", 16)):
-    add(f"node_matching_edges_{_name}", lambda s, d, n=_name: structure.node_matching(graphs.GRAPHS[n](s, d), by="edge"), O.matching_edges(_name, _n))
 for _way, _strict in (("strict", True), ("ge", False)):
     add(f"kcore_doc_line_k5_{_way}", lambda s, d, x=_strict: structure.kcore(graphs.doc_line(s, d), 5, x), O.core("doc_line", 5, _strict, 14))
 add("kcore_copart_k80", lambda s, d: structure.kcore(graphs.copart(s, d), 80), O.core("copart", 80, True, 10))
@@ -516,6 +514,16 @@ def _events(s: SparkSession, d: str) -> DataFrame:
     return stream.edge_stream(s, f"{d}/event[s].parquet", f"{d}/events.parquet")
 
 
+def _batches(s: SparkSession, d: str, number: int, youngest_first: bool = False) -> DataFrame:
+    """The same stream as ``number`` files, so as many batches, each of one stretch of time."""
+    events, folder = table(s, d, "events"), f"{shared_dir(s)}/events-{uuid.uuid4().hex}"
+    low, high = events.agg(F.unix_micros(F.min("ts").cast("timestamp")), F.unix_micros(F.max("ts").cast("timestamp"))).first()
+    part = F.least(F.floor((F.unix_micros(F.col("ts").cast("timestamp")) - low) * number / F.lit(max(high - low, 1))), F.lit(number - 1))
+    for k in sorted(range(number), reverse=youngest_first):
+        events.where(part == k).coalesce(1).write.mode("append").parquet(folder)
+    return stream.edge_stream(s, folder)
+
+
 def _day(df: DataFrame) -> DataFrame:
     return df.select(F.date_format("w.start", "yyyy-MM-dd HH:mm").alias("start"), "n")
 
@@ -535,7 +543,7 @@ add("stream_static_join", lambda s, d: stream.replay(stream.with_static(_events(
 
 def _stream_state(s: SparkSession, d: str) -> DataFrame:
     state = stream.KeyedState(s.createDataFrame([], "id long, vw double"), ["id"])
-    stream.replay(_events(s, d), "append", lambda batch, k: state(stream.last_value(batch), k))
+    stream.replay(_batches(s, d, 3), "append", lambda batch, k: state(stream.last_value(batch), k))
     return state.df
 
 
@@ -551,7 +559,7 @@ def _stream_components(s: SparkSession, d: str) -> DataFrame:
 
 
 add("stream_components", _stream_components, ORACLES["wcc_doc_line"])
-add("stream_transitions", lambda s, d: stream.replay(stream.transitions(_events(s, d)), "append").groupBy("src", "dst").agg(F.count("*").alias("ew")), ORACLES["graph_key_transition"])
+add("stream_transitions", lambda s, d: stream.replay(stream.transitions(_batches(s, d, 3)), "append").groupBy("src", "dst").agg(F.count("*").alias("ew")), ORACLES["graph_key_transition"])
 
 
 def _stream_paths(s: SparkSession, d: str) -> DataFrame:
@@ -566,15 +574,12 @@ add("stream_sssp", _stream_paths, ORACLES["sssp_part_supplier"])
 
 def _late(s: SparkSession, d: str) -> DataFrame:
     """Events in two batches, the younger half first: what comes over an hour behind the watermark is dropped and counted."""
-    events, folder = table(s, d, "events"), f"{shared_dir(s)}/late-{uuid.uuid4().hex}"
-    middle = events.agg(F.expr("min(ts) + (max(ts) - min(ts)) / 2").alias("t")).first().t
-    for part in (F.col("ts") >= F.lit(middle), F.col("ts") < F.lit(middle)):
-        events.where(part).coalesce(1).write.mode("append").parquet(folder)
-    kept, late = stream.replay_counting_late(stream.deduped(stream.edge_stream(s, folder)))
+    kept, late = stream.replay_counting_late(stream.deduped(_batches(s, d, 2, youngest_first=True)))
     return s.createDataFrame([(kept.count(), late)], "kept long, late long")
 
 
-add("stream_late", _late, "select count(*) filter (ts >= t or ts >= last - interval 1 hour) as kept, count(*) filter (ts < t and ts < last - interval 1 hour) as late from events cross join (select min(ts) + (max(ts) - min(ts)) / 2 as t, max(ts) as last from events)")
+add("stream_late", _late, "select count(*) filter (2 * (at - first) >= last - first or at >= last - 3600000000) as kept, count(*) filter (2 * (at - first) < last - first and at < last - 3600000000) as late "
+    "from (select epoch_us(ts) as at from events) cross join (select min(epoch_us(ts)) as first, max(epoch_us(ts)) as last from events)")
 
 
 def entry(spark: SparkSession, sf_dir: str) -> DataFrame:

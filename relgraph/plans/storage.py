@@ -8,6 +8,10 @@ import uuid
 from pyspark.sql import Column, DataFrame, Observation, SparkSession
 
 
+#: Folders that were written and not yet deleted.
+_written: set[str] = set()
+
+
 def shared_dir(spark: SparkSession) -> str:
     """The folder that driver and executors share. Where the session names none, a session of one process gets a
     local folder; on a cluster that would lose data, so it is refused."""
@@ -28,6 +32,7 @@ def cut(df: DataFrame) -> DataFrame:
     The table has an attribute ``table_path`` so that :func:`drop` can delete it."""
     spark = df.sparkSession
     path = f"{shared_dir(spark)}/relgraph-{uuid.uuid4().hex}"
+    _written.add(path)
     df.write.parquet(path)
     out = spark.read.schema(df.schema).parquet(path)
     out.table_path = path
@@ -72,3 +77,16 @@ def drop(*tables: DataFrame | None) -> None:
             jvm, conf = table.sparkSession._jvm, table.sparkSession._jsc.hadoopConfiguration()
             where = jvm.org.apache.hadoop.fs.Path(path)
             where.getFileSystem(conf).delete(where, True)
+            _written.discard(path)
+
+
+def clear(spark: SparkSession) -> int:
+    """Delete what :func:`cut` wrote in this process and nothing dropped; for use when the results are safe elsewhere.
+
+    Tables that a returned DataFrame still reads cannot be dropped by the function that returns it."""
+    conf, paths = spark._jsc.hadoopConfiguration(), sorted(_written)
+    for path in paths:
+        where = spark._jvm.org.apache.hadoop.fs.Path(path)
+        where.getFileSystem(conf).delete(where, True)
+        _written.discard(path)
+    return len(paths)

@@ -22,10 +22,12 @@ _LABEL = f"(id * 2654435761 + {SEED}) % 2147483647 % {LABELS}"
 _WEIGHT = f"(id * 2654435761 + 40503 + {SEED}) % 2147483647 % 1000 + 1"
 #: Rounds that the unrolled SQL has for each graph, at least as many as its loops need at scale factor 0.01.
 PATH_ROUNDS = {"doc_line": 14, "part_supplier": 10, "copart": 12, "key_transition": 12, "page_link": 8, "nation_flow": 8, "turn_chain": 10, "order_chain": 27, "user_key": 8}
-MATCH_ROUNDS = {"doc_line": 70, "part_supplier": 50, "copart": 150, "key_transition": 40, "page_link": 40, "nation_flow": 16, "turn_chain": 8, "order_chain": 12, "user_key": 60}
+MATCH_ROUNDS = {"page_link": 60, "nation_flow": 14, "turn_chain": 8, "order_chain": 12}
+EDGE_ROUNDS = {"doc_line": 30, "part_supplier": 16, "copart": 16, "key_transition": 16, "user_key": 16}
 CORE_ROUNDS = {"doc_line": 14, "part_supplier": 6, "copart": 10, "key_transition": 4, "page_link": 10, "nation_flow": 3, "turn_chain": 6, "order_chain": 14, "user_key": 4}
-#: Left out: matching by random node weights takes 60 to 130 rounds on these dense graphs, one heaviest neighbour at a time.
-LEFT_OUT = {("matching", "doc_line"), ("matching", "copart")}
+#: On dense graphs all nodes prefer the same heaviest neighbour and a round of matching by node weights makes a pair or two, so that
+#: it takes 40 to 130 rounds; there edges are weighed instead.
+BY_EDGE = tuple(EDGE_ROUNDS)
 
 
 def core_k(name: str) -> int:
@@ -64,6 +66,7 @@ RUN = {
     "labels": lambda g: structure.majority_labels(g, labelled(g)),
     "independent": lambda g: structure.independent_set(g),
     "matching": lambda g: structure.node_matching(weighted(g)),
+    "matching_edges": lambda g: structure.node_matching(g, by="edge"),
     "core": lambda g: structure.kcore(g, 5),
     "toposort": lambda g: structure.toposort(g, on_cycle="report"),
 }
@@ -81,6 +84,7 @@ def sql(algorithm: str, name: str) -> str:
         "labels": lambda: O.majority(name, f"select id, {_LABEL} as label from n", 15),
         "independent": lambda: O.independent(name, 42, 9),
         "matching": lambda: O.matching(name, _WEIGHT, MATCH_ROUNDS[name]),
+        "matching_edges": lambda: O.matching_edges(name, EDGE_ROUNDS[name]),
         "core": lambda: O.core(name, core_k(name), True, CORE_ROUNDS[name], total=directed),
         "toposort": lambda: O.topo(name, paths),
     }[algorithm]()
@@ -94,10 +98,15 @@ def _cell(algorithm: str, name: str):
     return query
 
 
-CELLS = [(a, n) for n in UNDIRECTED for a in RUN if a != "toposort"] + [(a, n) for n in DIRECTED for a in RUN]
+def algorithms(name: str) -> list[str]:
+    """The grid's algorithms on a graph: ten, and without an order on undirected graphs nine."""
+    out = {"toposort": name in DIRECTED, "matching": name not in BY_EDGE, "matching_edges": name in BY_EDGE}
+    return [a for a in RUN if out.get(a, True)]
+
+
+CELLS = [(a, n) for n in UNDIRECTED + DIRECTED for a in algorithms(n)]
 for _algorithm, _name in CELLS:
-    if (_algorithm, _name) not in LEFT_OUT:
-        add(f"exp2_{_algorithm}_{_name}", _cell(_algorithm, _name), sql(_algorithm, _name))
+    add(f"exp2_{_algorithm}_{_name}", _cell(_algorithm, _name), sql(_algorithm, _name))
 
 # the strategies of union by update and of the anti-join, on the small and on the large graph of each experiment
 for _name, _tag in (("user_key_flow", "exp1"), ("page_link", "exp1a"), ("cust_supplier", "exp1b")):

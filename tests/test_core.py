@@ -6,7 +6,9 @@ import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
+from relgraph import measures
 from relgraph.algos import components, ranking, structure, traversal
+from relgraph.algos.walks import walk
 from relgraph.baselines import recursion
 from relgraph.functions import semiring as S
 from relgraph.model import Graph, GraphError
@@ -14,10 +16,12 @@ from relgraph.operators import algebra, products
 from relgraph.operators.antijoin import STRATEGIES, anti_join
 from relgraph.operators.upsert import AmbiguousUpdateError, union_by_update
 from relgraph.plans import layout
-from relgraph.plans.loop import Append, AppendDistinct, Fold, Policy, run
-from relgraph.plans.query import IllegalCombineError, QueryError, RecursiveQuery, SchemaMismatchError, is_monotone, references
-from relgraph.plans.rules import Literal, Rule, bistate, is_stratified, is_xy_stratified
+from relgraph.plans.loop import Append, AppendDistinct, Fold, Policy, Stats, TimedOut, run
+from relgraph.plans.programs import PROGRAMS, UNSAFE
+from relgraph.plans.query import IllegalCombineError, MutualQuery, QueryError, RecursiveQuery, SchemaMismatchError, is_monotone, references
+from relgraph.plans.rules import Literal, Rule, bistate, is_stratified, is_xy_stratified, operator_counts, operator_rules
 from relgraph.plans.sqltext import graph_sql, parse
+from relgraph.plans.storage import Generations, cut
 from relgraph.sources import graphs, io
 from relgraph.streaming import edges as stream
 from tests.conftest import SF, SF2
@@ -309,6 +313,148 @@ def test_sources_and_model(spark, tmp_path):
         products.inverse(arcs(spark, [(1, 2, 1)]))
 
 
+def test_loops_run_to_the_end(spark):
+    chain = graph(spark, [(i, i + 1, 1) for i in range(80)])
+    assert rows(traversal.diameter(chain)) == {(80, 56, 3321)}
+    ((far, _, pairs),) = rows(traversal.diameter(chain, sketch=True))
+    assert far == 80 and abs(pairs - 3321) < 100
+    blocks = rows(structure.bisimulation(chain, chain.nodes.select("id", F.lit(0).alias("label"))))
+    assert len({b for _, b in blocks}) == 81
+    rng = random.Random(7)
+    dense = graph(spark, [(a, b, 1) for a in range(80) for b in range(80) if a != b and rng.random() < 0.9])
+    assert len(rows(structure.independent_set(dense, order="max"))) >= 1
+    weighted = Graph(dense.nodes.select("id", F.col("id").alias("vw")), dense.edges)
+    assert len(rows(structure.node_matching(weighted))) == 40
+
+
+def test_graphs_without_arcs(spark):
+    empty = Graph.of(arcs(spark, []), True, spark.createDataFrame([(1, 1.0), (2, 1.0)], "id long, vw double"))
+    assert rows(ranking.hits(empty)) == {(1, 0.0, 0.0), (2, 0.0, 0.0)}
+    assert rows(ranking.pagerank(empty, iters=2)) == {(1, 0.075), (2, 0.075)}
+    assert rows(products.normalise(arcs(spark, [(1, 2, 0), (1, 3, 0)]), weighted=True)) == {(1, 2, 0.0), (1, 3, 0.0)}
+    assert structure.toposort(empty).count() == structure.independent_set(empty).count() == 2
+    assert structure.node_matching(empty).count() == structure.kcore(empty, 1).count() == 0
+
+
+def test_directed_cores_count_both_kinds_of_arcs(spark):
+    g = graph(spark, [(1, 2, 1), (2, 3, 1), (3, 1, 1), (3, 4, 1), (4, 5, 1)])
+    assert {(a, b) for a, b in rows(structure.kcore(g, 2, strict=False))} == {(1, 2), (2, 3), (3, 1)}
+    assert dict(rows(structure.core_numbers(g))) == {1: 2, 2: 2, 3: 2, 4: 1, 5: 1}
+
+
+def test_pinned_pagerank_exchanges_partial_sums_alone(spark, monkeypatch):
+    g, seen, real = graphs.key_transition(spark, SF).held(), [], ranking.cut_with
+    usual = dict(rows(ranking.pagerank(g, iters=10)))
+    monkeypatch.setattr(ranking, "BROADCAST_NODES", 0)
+    monkeypatch.setattr(ranking, "cut_with", lambda df, **k: (seen.append(layout.exchanges(df)), real(df, **k))[1])
+    was = spark.conf.get("spark.sql.autoBroadcastJoinThreshold")
+    spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "-1")
+    try:
+        got = dict(rows(ranking.pagerank(g, iters=10, chain=5)))
+        hubs = rows(ranking.hits(g, iters=3))
+    finally:
+        spark.conf.set("spark.sql.autoBroadcastJoinThreshold", was)
+    # five rounds a job: an exchange of sums each, and one of the values where a job reads what the one before it wrote
+    assert seen[:2] == [5, 6] and all(math.isclose(usual[i], got[i], abs_tol=1e-12) for i in usual)
+    assert {(i, round(h, 9), round(a, 9)) for i, h, a in hubs} == {(i, round(h, 9), round(a, 9)) for i, h, a in rows(ranking.hits(g, iters=3))}
+
+
+def test_generations_are_merged(spark):
+    grown = Generations(cut(spark.createDataFrame([(0,)], "n long")))
+    for i in range(1, 30):
+        grown.add(cut(spark.createDataFrame([(i,)], "n long")))
+        assert len(grown.parts) <= Generations.MOST
+    assert rows(grown.df) == {(i,) for i in range(30)} and rows(grown.parts[-1]) == {(29,)}
+    many = run(spark.createDataFrame([(0,)], "n long"), lambda r, d, k: d.select((F.col("n") + 1).alias("n")), Append(), Policy(max_iterations=20))
+    assert sorted(r.n for r in many.df.collect()) == list(range(21))
+
+
+def test_variants(spark):
+    two = graph(spark, [(1, 2, 1), (3, 4, 1), (4, 5, 1)])
+    assert dict(rows(traversal.weak_components(two, extreme="max"))) == {1: 2, 2: 2, 3: 5, 4: 5, 5: 5}
+    g = graphs.part_supplier(spark, SF)
+    full, stats = dict(rows(traversal.sssp(g, 0))), Stats()
+    for target in (3, 40):
+        assert dict(rows(traversal.sssp(g, 0, target=target, stats=stats)))[target] == full[target]
+    with pytest.raises(ValueError):
+        traversal.sssp(graph(spark, [(1, 2, -1)]), 1, target=2)
+    keys = spark.createDataFrame([(1, 1), (5, 2)], "id long, mask long")
+    back = graph(spark, [(3, 1, 1), (3, 4, 1), (4, 5, 1), (2, 5, 1)])
+    assert rows(structure.keyword_roots(back, keys, 2, 2)) == {(3, 3)} and rows(structure.keyword_roots_columns(back, keys, 2, 2)) == {(3, 1, 1)}
+    assert rows(structure.token_masks(spark.createDataFrame([(1, "The  und"), (2, None), (3, "x")], "id long, text string"), ["the", "und"])) == {(1, 3)}
+    runs = structure.independent_runs(graph(spark, [(1, 2, 1), (2, 3, 1)]), 3).collect()
+    assert [r.seed for r in runs] == [42, 43, 44] and {r.size for r in runs} <= {1, 2}
+    lost = graph(spark, [(1, 2, 2), (1, 3, 1), (2, 1, 1)])
+    ranks = dict(rows(ranking.pagerank(lost, iters=60)))
+    again, st = dict(rows(ranking.pagerank(lost, iters=60, tolerance=1e-9, start=ranking.pagerank(lost, iters=60)))), Stats()
+    assert all(math.isclose(ranks[i], again[i], abs_tol=1e-6) for i in ranks)
+    with pytest.raises(TimedOut):
+        ranking.hits(lost, stats=Stats(deadline_s=0.0))
+    structure.toposort(graph(spark, [(1, 2, 1), (2, 3, 1)]), stats=st)
+    assert st.iterations == 3 and st.status == "done"
+
+
+def test_walks_mark_cycles(spark):
+    loop = arcs(spark, [(1, 2, 1), (2, 1, 1), (2, 3, 1), (1, 4, 1)])
+    got = {(tuple(r.path), r.is_cycle): r.turn for r in walk(loop, [1], search="depth").collect()}
+    assert got == {((1,), False): 0, ((1, 2), False): 1, ((1, 2, 1), True): 2, ((1, 2, 3), False): 3, ((1, 4), False): 4}
+    wide = [tuple(r.path) for r in walk(loop, [1], search="breadth").orderBy("turn").collect()]
+    assert wide == [(1,), (1, 2), (1, 4), (1, 2, 1), (1, 2, 3)] and walk(loop, [1], depth=1).count() == 3
+
+
+def test_programs_and_rules():
+    for name, (loops, body) in PROGRAMS.items():
+        assert is_xy_stratified(operator_rules(body, loops)).ok, name
+    for loops, body in UNSAFE.values():
+        assert not is_xy_stratified(operator_rules(body, loops)).ok
+    assert operator_counts(PROGRAMS["hits"][1])["matvec"] == 2
+    assert operator_rules([("anti", "t", "r", "s")], []) == [Rule("t", (Literal("r"), Literal("s", True)))]
+    assert operator_rules([("ubu", "r", "r", "s")], ["r"]) == [Rule("r", (Literal("r"), Literal("s"), Literal("s", True)))]
+    with pytest.raises(ValueError):
+        operator_rules([("matvec", "t", "a")], [])
+
+
+def test_mutual_and_semi_naive_queries(spark):
+    arcs(spark, [(1, 2, 1), (2, 3, 1), (3, 1, 1), (3, 4, 1)]).createOrReplaceTempView("t_arcs")
+    q = MutualQuery(spark, ["id"]).relation("t_even", "select 1", "select dst from t_arcs join t_odd on src = id").relation("t_odd", "select 1 where false", "select dst from t_arcs join t_even on src = id")
+    assert q.classify() == "mutual" and {(r.part, r.id) for r in q.run().df.collect()} == {(p, i) for p in ("t_even", "t_odd") for i in range(1, 5)}
+    with pytest.raises(QueryError):
+        MutualQuery(spark, ["id"]).relation("t_even", "select 1", "select max(id) from t_odd").relation("t_odd", "select 2", "select id from t_even").validate()
+    r = RecursiveQuery(spark, "t_r", ["src", "dst"], ["select src, dst from t_arcs"], ["select r.src, a.dst from t_r r join t_arcs a on r.dst = a.src"])
+    assert r.semi_naive() and r.run().df.count() == 12
+    squares = RecursiveQuery(spark, "t_r", ["src", "dst"], ["select src, dst from t_arcs"], ["select x.src, y.dst from t_r x join t_r y on x.dst = y.src"])
+    assert not squares.semi_naive() and squares.run().df.count() == 12
+    with pytest.raises(QueryError):
+        squares.to_recursive_cte()
+    text = "ITERATE t_c(a) FROM (select 1 -- one ) and '\n) LET t_n(b) AS (select a /* ) */ + 1 from t_c where a < 4) STEP (select b from t_n) APPEND DISTINCT"
+    assert rows(graph_sql(spark, text)) == {(1,), (2,), (3,), (4,)}
+    with pytest.raises(QueryError):
+        parse(spark, "ITERATE t_c(a) FROM (select 1 /* ) STEP (select 1) APPEND")
+
+
+def test_measures(spark):
+    used = measures.usage(spark, lambda: spark.range(100_000).groupBy((F.col("id") % 7).alias("k")).count().collect())
+    assert used.wall_s > 0 and used.stages >= 1 and used.shuffle_bytes > 0 and used.busy(8) >= 0
+    assert measures.line_fit([(1, 3), (2, 5), (3, 7)]) == (1.0, 2.0, 1.0) and measures.mean_of_runs(lambda k: k, 3)[0] == 1.0
+    a, b = (spark.createDataFrame(list(enumerate(x)), "id long, rank double") for x in ([0.5, 0.3, 0.2], [0.4, 0.4, 0.2]))
+    ((l1, largest, shared),) = rows(measures.rank_accuracy(a, b, 2))
+    assert math.isclose(l1, 0.2) and math.isclose(largest, 0.1) and shared == 2
+
+
+def test_sinks_and_layouts(spark, tmp_path):
+    e = arcs(spark, [(1, 2, 1.0), (1, 3, 2.0), (2, 3, 4.0)], "double")
+    e.write.json(str(tmp_path / "j"))
+    assert rows(io.read_edge_json(spark, str(tmp_path / "j"))) == rows(e)
+    io.write_edges(e, str(tmp_path / "p"))
+    assert rows(spark.read.parquet(str(tmp_path / "p"))) == rows(e)
+    io.write_stats(Stats(), str(tmp_path / "s.json"))
+    assert "iterations" in (tmp_path / "s.json").read_text()
+    assert rows(layout.hubs(e, least=2)) == {(1, 2)}
+    spark.sql("drop table if exists t_bucketed")
+    assert rows(io.write_bucketed(e, "t_bucketed", "src", 2)) == rows(e)
+    spark.sql("drop table t_bucketed")
+
+
 def test_results_do_not_depend_on_partitions(spark):
     g = graphs.key_transition(spark, SF)
     first = rows(structure.independent_set(g))

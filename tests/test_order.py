@@ -28,3 +28,19 @@ def test_a_cluster_needs_a_shared_folder(spark, monkeypatch):
         assert "spark.checkpoint.dir" in str(e)
     else:
         raise AssertionError("a local folder was made up")
+
+
+def test_what_is_left_can_be_cleared(spark):
+    import os
+
+    kept, gone = storage.cut(spark.range(3)), storage.cut(spark.range(3))
+    storage.drop(gone)
+    path = kept.table_path.removeprefix("file:")
+    assert os.path.isdir(path) and gone.table_path not in storage._written
+    mine = set(storage._written)
+    try:
+        storage._written.clear()
+        storage._written.add(kept.table_path)
+        assert storage.clear(spark) == 1 and not os.path.isdir(path)
+    finally:
+        storage._written.update(mine - {kept.table_path})
