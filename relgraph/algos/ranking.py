@@ -35,6 +35,8 @@ def values(v: DataFrame, nodes: int) -> DataFrame:
 def _iterate(state: DataFrame, step, iters: int, chain: int, tolerance: float | None = None, value: str = "vw", stats: Stats | None = None) -> DataFrame:
     """``step`` ``iters`` times; lineage is cut every ``chain`` rounds, and there the largest change is measured."""
     stats = stats if stats is not None else Stats()
+    if not iters:
+        return cut(state)
     now, held, last = state, state, 0
     for k in range(1, iters + 1):
         now = step(now)
@@ -133,6 +135,7 @@ def hits(g: Graph, iters: int = 15, orientation: str = "textbook", missing: str
     size = (lambda x: F.sqrt(F.sum(F.col(x) * F.col(x)))) if norm == "l2" else (lambda x: F.sum(F.abs(x)))
 
     now = nodes.select("id", F.lit(1.0).alias("hub"), F.lit(1.0).alias("authority"))
+    now = now if iters else cut(now)
     for _ in range(iters):
         a = matvec(by_src, values(now.select("id", F.col("hub").alias("vw")), n), PLUS_TIMES, on="src").withColumnRenamed("vw", "authority")
         b = matvec(by_dst, values(a.select("id", F.col("authority").alias("vw")), n), PLUS_TIMES, on="dst").withColumnRenamed("vw", "hub")

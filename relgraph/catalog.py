@@ -31,10 +31,6 @@ from .sources import graphs
 from .sources.tables import table
 from .streaming import edges as stream
 
-#: Largest core number of doc_line that the unrolled SQL reaches.
-CORES = 64
-
-
 def _rank(df: DataFrame) -> DataFrame:
     return df.select("id", F.round("rank", 6).alias("rank"))
 
@@ -265,8 +261,8 @@ def _kinds(s: SparkSession, d: str) -> DataFrame:
 
 add("bisimulation_hierarchy", _kinds, O.bisimulation("schema_hierarchy", "select id, id % 8 as label from n", 6))
 add("triangles_doc_line", lambda s, d: s.createDataFrame([(structure.triangle_count(graphs.doc_line(s, d)),)], "n long"), f"{O.start('doc_line')}, t as materialized (select distinct least(src, dst) as a, greatest(src, dst) as b from e) select count(*) as n from t p join t q on p.b = q.a join t s on s.a = p.a and s.b = q.b")
-add("core_numbers_doc_line", lambda s, d: structure.core_numbers(graphs.doc_line(s, d)).groupBy("core").agg(F.count("*").alias("n")), O.core_numbers("doc_line", CORES, 7))
-add("core_numbers_nation", lambda s, d: structure.core_numbers(graphs.nation_flow(s, d).undirected()).groupBy("core").agg(F.count("*").alias("n")), O.core_numbers("nation_flow", 30, 2, both=True))
+add("core_numbers_doc_line", lambda s, d: structure.core_numbers(graphs.doc_line(s, d)).groupBy("core").agg(F.count("*").alias("n")), O.core_numbers("doc_line", 40))
+add("core_numbers_nation", lambda s, d: structure.core_numbers(graphs.nation_flow(s, d).undirected()).groupBy("core").agg(F.count("*").alias("n")), O.core_numbers("nation_flow", 6, both=True))
 
 # ---- baselines and their measures
 add("window_pagerank_rows", lambda s, d: recursion.rows_per_level(recursion.windowed_pagerank(graphs.key_transition(s, d), 15)), f"{O.start('key_transition')} select cast(range as integer) as level, (select count(*) from n) as n_rows from range(16)")
@@ -573,13 +569,17 @@ add("stream_sssp", _stream_paths, ORACLES["sssp_part_supplier"])
 
 
 def _late(s: SparkSession, d: str) -> DataFrame:
-    """Events in two batches, the younger half first: what comes over an hour behind the watermark is dropped and counted."""
-    kept, late = stream.replay_counting_late(stream.deduped(_batches(s, d, 2, youngest_first=True)))
+    """Events in three batches, the youngest first. Spark drops what lies over an hour behind the watermark that the batch before last
+    left, so of the oldest third, which comes last, every row is late."""
+    kept, late = stream.replay_counting_late(stream.deduped(_batches(s, d, 3, youngest_first=True)))
     return s.createDataFrame([(kept.count(), late)], "kept long, late long")
 
 
-add("stream_late", _late, "select count(*) filter (2 * (at - first) >= last - first or at >= last - 3600000000) as kept, count(*) filter (2 * (at - first) < last - first and at < last - 3600000000) as late "
-    "from (select epoch_us(ts) as at from events) cross join (select min(epoch_us(ts)) as first, max(epoch_us(ts)) as last from events)")
+add(
+    "stream_late", _late,
+    "select count(*) filter (3 * (us - low) >= high - low) as kept, count(*) filter (3 * (us - low) < high - low) as late "
+    "from (select epoch_us(ts) as us from events) cross join (select min(epoch_us(ts)) as low, max(epoch_us(ts)) as high from events)",
+)
 
 
 def entry(spark: SparkSession, sf_dir: str) -> DataFrame:

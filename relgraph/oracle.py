@@ -192,18 +192,15 @@ def core(name: str, k: int, strict: bool, rounds: int, total: bool = False, out:
     return f"{start(name)}, {', '.join(ctes)} " + (out or f"select src, dst from c{rounds}")
 
 
-def core_numbers(name: str, most: int, rounds: int, both: bool = False) -> str:
-    """Cores of k = 1, 2, ..., each peeled from the one before."""
+def core_numbers(name: str, rounds: int, both: bool = False) -> str:
+    """Core numbers as the limit of h-indices: a node's value is the largest h such that h neighbours have h or more."""
     first = "select src, dst from e union select dst, src from e" if both else "select distinct src, dst from e"
-    ctes, last = [f"c0 as materialized ({first})"], "c0"
-    for k in range(1, most + 1):
-        for r in range(rounds):
-            own = f"c{k}_{r}"
-            ctes.append(f"{own} as materialized (with k as (select src as id from {last} group by src having count(*) >= {k}) select src, dst from {last} where src in (select id from k) and dst in (select id from k))")
-            last = own
-        ctes.append(f"m{k} as (select distinct src as id, {k} as core from {last})")
-    every = " union all ".join(["select id, 0 as core from n", *(f"select id, core from m{k}" for k in range(1, most + 1))])
-    return f"{start(name)}, {', '.join(ctes)} select core, count(*) as n from (select id, max(core) as core from ({every}) group by id) group by core"
+    ctes = [f"a as materialized ({first})", "v0 as materialized (select src as id, count(*) as core from a group by 1)"]
+    for k in range(1, rounds + 1):
+        ranked = f"select a.src, v.core, row_number() over (partition by a.src order by v.core desc) as r from a join v{k - 1} v on a.dst = v.id"
+        ctes.append(f"v{k} as materialized (select src as id, max(least(core, r)) as core from ({ranked}) group by 1)")
+    every = f"select n.id, coalesce(core, 0) as core from n left join v{rounds} v on n.id = v.id"
+    return f"{start(name)}, {', '.join(ctes)} select cast(core as integer) as core, count(*) as n from ({every}) group by 1"
 
 
 def topo(name: str, rounds: int) -> str:

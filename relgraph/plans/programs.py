@@ -26,5 +26,5 @@ PROGRAMS: dict[str, tuple[tuple[str, ...], tuple[tuple[str, ...], ...]]] = {
 
 #: Bodies that have no single answer, with the recursive relations read as they come to be in the round.
 UNSAFE: dict[str, tuple[tuple[str, ...], tuple[tuple[str, ...], ...]]] = {
-    "hubs of this round": ((), (("matvec", "authorities", "arcs", "hubs"), ("matvec", "hubs", "arcs", "authorities"))),
+    "hubs of this round": ((), (("matvec", "authorities", "arcs", "hubs+"), ("matvec", "hubs", "arcs", "authorities"))),
 }

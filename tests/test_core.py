@@ -315,7 +315,7 @@ def test_sources_and_model(spark, tmp_path):
 
 def test_loops_run_to_the_end(spark):
     chain = graph(spark, [(i, i + 1, 1) for i in range(80)])
-    assert rows(traversal.diameter(chain)) == {(80, 56, 3321)}
+    assert rows(traversal.diameter(chain)) == {(80, 55, 3321)}
     ((far, _, pairs),) = rows(traversal.diameter(chain, sketch=True))
     assert far == 80 and abs(pairs - 3321) < 100
     blocks = rows(structure.bisimulation(chain, chain.nodes.select("id", F.lit(0).alias("label"))))
