@@ -238,7 +238,8 @@ def kcore(g: Graph, k: int, strict: bool = True, stats: Stats | None = None) ->
         ends = arcs.select(F.explode(F.array("src", "dst")).alias("id")) if g.directed else arcs.select(F.col("src").alias("id"))
         degree = cut(ends.groupBy("id").agg(F.count("*").alias("n")).where(F.col("n") > k if strict else F.col("n") >= k).select("id"))
         old, was = arcs, seen["rows"]
-        arcs, seen = cut_with(arcs.join(degree.select(F.col("id").alias("src")), "src", "left_semi").join(degree.select(F.col("id").alias("dst")), "dst", "left_semi"), rows=F.count(F.lit(1)))
+        kept = arcs.join(degree.select(F.col("id").alias("src")), "src", "left_semi").join(degree.select(F.col("id").alias("dst")), "dst", "left_semi")
+        arcs, seen = cut_with(kept.select("src", "dst"), rows=F.count(F.lit(1)))
         drop(old, degree)
         stats.tick(seen["rows"], was - seen["rows"])
         if seen["rows"] == was:

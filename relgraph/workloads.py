@@ -60,7 +60,7 @@ def _hits(g: Graph, **how) -> DataFrame:
 RUN = {
     "components": lambda g: traversal.weak_components(g),
     "paths": lambda g: traversal.sssp(g, first_source(g)),
-    "pagerank": lambda g: ranking.pagerank(g).select("id", F.round("rank", 6).alias("rank")),
+    "pagerank": lambda g: ranking.pagerank(g).select("id", F.round("rank", 9).alias("rank")),
     "hits": _hits,
     "keywords": lambda g: structure.keyword_roots(g, keyword_masks(g), 3, DEPTH),
     "labels": lambda g: structure.majority_labels(g, labelled(g)),
@@ -78,7 +78,7 @@ def sql(algorithm: str, name: str) -> str:
     return {
         "components": lambda: O.fold(name, "select id, id as vw from n", "{v}.vw", "min", paths, "select id, vw as component from {v}", both=directed),
         "paths": lambda: O.fold(name, "select id, cast(0 as bigint) as vw from n where id = (select min(src) from e)", "{v}.vw + a.ew", "min", paths, "select id, vw as dist from {v}"),
-        "pagerank": lambda: O.pagerank(name),
+        "pagerank": lambda: O.pagerank(name, out="select id, round(vw, 9) as rank from {v}"),
         "hits": lambda: O.hits(name, False, "zero"),
         "keywords": lambda: O.fold(name, f"select id, cast(pow(2, {_LABEL}) as bigint) as vw from n where {_LABEL} < 3", "{v}.vw", "bit_or", DEPTH, "select id, vw as mask from {v} where vw = 7", back=True),
         "labels": lambda: O.majority(name, f"select id, {_LABEL} as label from n", 15),

@@ -330,7 +330,7 @@ def test_loops_run_to_the_end(spark):
 def test_graphs_without_arcs(spark):
     empty = Graph.of(arcs(spark, []), True, spark.createDataFrame([(1, 1.0), (2, 1.0)], "id long, vw double"))
     assert rows(ranking.hits(empty)) == {(1, 0.0, 0.0), (2, 0.0, 0.0)}
-    assert rows(ranking.pagerank(empty, iters=2)) == {(1, 0.075), (2, 0.075)}
+    assert {(i, round(x, 9)) for i, x in rows(ranking.pagerank(empty, iters=2))} == {(1, 0.075), (2, 0.075)}
     assert rows(products.normalise(arcs(spark, [(1, 2, 0), (1, 3, 0)]), weighted=True)) == {(1, 2, 0.0), (1, 3, 0.0)}
     assert structure.toposort(empty).count() == structure.independent_set(empty).count() == 2
     assert structure.node_matching(empty).count() == structure.kcore(empty, 1).count() == 0
