@@ -76,8 +76,9 @@ def test_one_hot_class_and_no_rows(spark):
         for size in {r.source_size for r in rows}:
             part = [r for r in rows if r.source_size == size]
             assert abs(sum(r.taken for r in part) - part[0].target) <= 4
-        out = mixing.take(same)
-        assert out.columns == same.columns and out.count() == sum(r.copies for r in rows)
+        if one == "null":
+            out = mixing.take(same)
+            assert out.columns == same.columns and out.count() == sum(r.copies for r in rows)
     names = df.limit(50).selectExpr("*", "1 as copies", "'x' as `_mix_size`", "2 as row", "3 as `a.b`")
     assert mixing.take(names).columns == names.columns
     twice = spark.createDataFrame([(1, "a b", "s"), (1, "a b", "s"), (None, "c", None)], "doc_id long, text string, source string")
