@@ -23,7 +23,7 @@ _WEIGHT = f"(id * 2654435761 + 40503 + {SEED}) % 2147483647 % 1000 + 1"
 #: Rounds that the unrolled SQL has for each graph, at least as many as its loops need at scale factor 0.01.
 PATH_ROUNDS = {"doc_line": 14, "part_supplier": 10, "copart": 12, "key_transition": 12, "page_link": 8, "nation_flow": 8, "turn_chain": 10, "order_chain": 27, "user_key": 8}
 MATCH_ROUNDS = {"page_link": 60, "nation_flow": 14, "turn_chain": 8, "order_chain": 12}
-EDGE_ROUNDS = {"doc_line": 38, "part_supplier": 20, "copart": 26, "key_transition": 16, "user_key": 16}
+EDGE_ROUNDS = {"doc_line": 38, "part_supplier": 20, "copart": 40, "key_transition": 16, "user_key": 16}
 CORE_ROUNDS = {"doc_line": 14, "part_supplier": 6, "copart": 10, "key_transition": 4, "page_link": 10, "nation_flow": 3, "turn_chain": 6, "order_chain": 14, "user_key": 4}
 #: On dense graphs all nodes prefer the same heaviest neighbour and a round of matching by node weights makes a pair or two, so that
 #: it takes 40 to 130 rounds; there edges are weighed instead.
