@@ -96,6 +96,17 @@ def test_anti_join_strategies(spark):
     assert "LeftAnti" in plan and "CartesianProduct" not in plan
 
 
+def test_not_in_of_any_size(spark, monkeypatch):
+    monkeypatch.setattr("relgraph.operators.antijoin.NOT_IN_ROWS", 1)
+    r = spark.createDataFrame([(1,), (2,), (2,), (None,)], "a long")
+    for inner, want in (([1, 3], [2, 2]), ([1, 3, None], []), ([4, 5], [1, 2, 2]), ([None, None], []), ([], [1, 2, 2, None])):
+        s = spark.createDataFrame([(x,) for x in inner], "b long")
+        got = anti_join(r, s, ("a", "b"), "not_in")
+        assert got.columns == ["a"] and sorted((x.a for x in got.collect()), key=str) == sorted(want, key=str), inner
+    chain = graph(spark, [(i, i + 1, 1) for i in range(4)])
+    assert rows(structure.toposort(chain, "not_in")) == {(i, i) for i in range(5)}
+
+
 def test_overwriting_loses_what_folding_keeps(spark):
     two = graph(spark, [(1, 2, 1), (2, 1, 1)])
     assert rows(traversal.weak_components(two, literal_rounds=1)) == {(1, 2), (2, 1)}
