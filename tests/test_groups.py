@@ -1,8 +1,9 @@
 import random
 
 import pytest
+from pyspark.sql import functions as F
 
-from relgraph.algos import components, groups, structure, traversal
+from relgraph.algos import classes, components, groups, ranking, structure, traversal
 from relgraph.model import Graph
 from relgraph.plans.loop import Stats
 from relgraph.sources import graphs
@@ -50,3 +51,23 @@ def test_documents_meet_over_lines(spark):
     assert rows(of.select("id")) == rows(g.nodes.select("id")) == rows(stars.nodes.select("id"))
     assert rows(traversal.weak_components(stars)) == rows(traversal.weak_components(g)) == rows(components.star_components(stars.edges, "src", "dst"))
     assert stars.edges.count() <= 2 * of.count()
+
+
+def test_classes_of_twins(spark, both):
+    """Every result on classes is that on edges; fewer pairs are held."""
+    of, g = both
+    c = classes.twins(of)
+    assert c.pairs.count() < g.edges.count()
+    assert rows(classes.expand(c.pairs, c.members)) == rows(g.edges.select("src", "dst"))
+    assert rows(classes.degree_distribution(c)) == rows(structure.degree_distribution(g.edges))
+    assert rows(classes.core_numbers(c).join(c.members, "class").select("id", "core")) == rows(structure.core_numbers(g))
+    assert rows(classes.triangle_count(c)) == {(structure.triangle_count(g),)}
+    for k in (4, 8):
+        assert rows(classes.kcore_pairs(c, k)) == rows(structure.kcore(g, k))
+        assert rows(classes.ktruss(c, k + 1)) == rows(structure.ktruss(g, k + 1))
+    near = lambda df: {r[0]: pytest.approx(tuple(r[1:]), abs=1e-9) for r in df.collect()}
+    plain = lambda df: {r[0]: tuple(r[1:]) for r in df.collect()}
+    assert plain(classes.pagerank(c)) == near(ranking.pagerank(g))
+    assert plain(classes.hits(c)) == near(ranking.hits(g).select("id", "hub", "authority"))
+    labels = g.nodes.select("id", (F.col("id") * 7 % 5).alias("label"))
+    assert rows(classes.majority_labels(c, labels)) == rows(structure.majority_labels(g, labels).select("id", "label"))
