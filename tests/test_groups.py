@@ -67,6 +67,24 @@ def test_classes_of_twins(both):
     assert rows(classes.ktruss(c, 8)) == rows(structure.ktruss(g, 8))
 
 
+def test_common_groups_over_classes(both, monkeypatch):
+    """Numbers of common groups, and distances by them, from classes: also when a class is cut into parts."""
+    of, g = both
+    c = classes.alike(of)
+    assert c.pairs.count() < g.edges.count() and c.sizes.where("w > 1").count() > 0
+    for part in (2, 256):
+        monkeypatch.setattr(classes, "PART", part)
+        assert rows(classes.edges(of)) == rows(g.edges.select("src", "dst", "ew"))
+    for source in (0, 50, 52):  # 50 and 51 are of one class
+        assert rows(classes.paths(of, source)) == rows(traversal.sssp(g, source).select("id", "dist"))
+
+
+def test_queries_over_classes_equal_those_over_edges(spark):
+    of, g = graphs.shared_lines(spark, SF), graphs.doc_line(spark, SF).held()
+    assert rows(classes.edges(of)) == rows(g.edges.select("src", "dst", "ew"))
+    assert rows(classes.paths(of, of.agg(F.min("id")).first()[0])) == rows(traversal.sssp(g, of.agg(F.min("id")).first()[0]).select("id", "dist"))
+
+
 def test_sums_over_classes(both):
     of, g = both
     c = classes.twins(of)
