@@ -96,6 +96,21 @@ def test_anti_join_strategies(spark):
     assert "LeftAnti" in plan and "CartesianProduct" not in plan
 
 
+@pytest.mark.parametrize("block, width", [(2, 3), (2048, 4096)])
+def test_products_of_blocks(spark, monkeypatch, block, width):
+    """Blocks give what the join gives: signs that cancel, values above 2**53, keys and rows that are null, empty sides."""
+    monkeypatch.setattr(products, "BLOCK", block)
+    monkeypatch.setattr(products, "WIDTH", width)
+    a = [(i, k, (i * 7 + k * 3) % 11 - 5) for i in range(9) for k in range(8) if (i + k) % 3] + [(None, 2, 4), (3, None, 9), (20, 99, 1)]
+    b = [(k % 5, i, (1 << 40) + k * i) for k in range(8) for i in range(6)]
+    e, f = (spark.createDataFrame(x, "src long, dst long, ew long") for x in (a, b))
+    for x, y, on in ((e, e, ("dst", "dst")), (e, e, ("src", "src")), (e, f.groupBy("src", "dst").agg(F.max("ew").alias("ew")), ("dst", "src"))):
+        assert rows(products.matmat_blocks(x, y, *on)) == rows(products.matmat(x, y, S.PLUS_TIMES, *on))
+    big = spark.createDataFrame([(1, 1, 1 << 30), (1, 2, 3), (2, 1, (1 << 30) + 1), (2, 2, 1)], "src long, dst long, ew long")
+    assert rows(products.matmat_blocks(big, big, "dst", "dst")) == rows(products.matmat(big, big, S.PLUS_TIMES, "dst", "dst"))
+    assert products.matmat_blocks(e.where("false"), e, "dst", "dst").count() == 0
+
+
 def test_not_in_of_any_size(spark, monkeypatch):
     monkeypatch.setattr("relgraph.operators.antijoin.NOT_IN_ROWS", 1)
     r = spark.createDataFrame([(1,), (2,), (2,), (None,)], "a long")
