@@ -101,3 +101,18 @@ def test_counter_reads_its_values(spark):
         got = recursion.sql99_counter_of(spark, spark.createDataFrame([(v,) for v in values], "v double"))
         assert sorted(r.n for r in got.collect()) == list(range(1, int(max(values)) + 1))
     assert recursion.sql99_counter_of(spark, spark.createDataFrame([], "v double")).count() == 0
+
+
+def test_lines_are_read_once(spark, monkeypatch):
+    """Lines go on as digests: the first table written has them, and none has a text."""
+    written, plain = [], graphs.cut
+    monkeypatch.setattr(graphs, "cut", lambda df: written.append(dict(df.dtypes)) or plain(df))
+    of = graphs.shared_lines(spark, SF)
+    assert written[0] == {"doc_id": "bigint", "line": "binary"} and not any("string" in kinds.values() for kinds in written)
+    each = {}
+    for doc, text in spark.read.parquet(f"{SF}/documents.parquet").select("doc_id", "text").collect():
+        for line in (text or "").split("\n"):
+            if len(line.strip(" ")) >= 40:
+                each.setdefault(line.strip(" "), set()).add(doc)
+    want = sorted(tuple(sorted(docs)) for docs in each.values() if len(docs) > 1)
+    assert sorted(tuple(sorted(r.ids)) for r in of.groupBy("grp").agg(F.collect_list("id").alias("ids")).collect()) == want
