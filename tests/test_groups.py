@@ -116,3 +116,15 @@ def test_lines_are_read_once(spark, monkeypatch):
                 each.setdefault(line.strip(" "), set()).add(doc)
     want = sorted(tuple(sorted(docs)) for docs in each.values() if len(docs) > 1)
     assert sorted(tuple(sorted(r.ids)) for r in of.groupBy("grp").agg(F.collect_list("id").alias("ids")).collect()) == want
+
+
+@pytest.mark.parametrize("order", ["min", "max"])
+def test_runs_side_by_side(spark, both, monkeypatch, order):
+    """All runs take the rounds of the longest one, and give what each gives alone."""
+    of, g = both
+    rounds, plain = [], groups.cut_with
+    monkeypatch.setattr(groups, "cut_with", lambda *a, **b: rounds.append(1) or plain(*a, **b))
+    got = groups.independent_runs(of, 4, 7, order).collect()
+    assert len(rounds) == max(r.rounds for r in got)
+    assert {tuple(r) for r in got} == rows(structure.independent_runs(g, 4, 7, order))
+    assert rows(groups.independent_runs(of.where("false"), 2)) == {(42, 0, 0), (43, 0, 0)}
