@@ -1,5 +1,6 @@
 import random
 
+import pyarrow as pa
 import pytest
 from pyspark.sql import functions as F
 
@@ -128,3 +129,50 @@ def test_runs_side_by_side(spark, both, monkeypatch, order):
     assert len(rounds) == max(r.rounds for r in got)
     assert {tuple(r) for r in got} == rows(structure.independent_runs(g, 4, 7, order))
     assert rows(groups.independent_runs(of.where("false"), 2)) == {(42, 0, 0), (43, 0, 0)}
+
+
+def preferred(weight):
+    """Rounds of mutual preferences in plain Python; ``weight`` has an edge's ends in order."""
+    left, out, r = dict(weight), set(), 0
+    while left:
+        r, best = r + 1, {}
+        for e in sorted(left, key=lambda e: (-left[e], e)):
+            for x in e:
+                best.setdefault(x, e)
+        made = [e for e in left if best[e[0]] == best[e[1]] == e]
+        out |= {(*e, r) for e in made}
+        gone = {x for e in made for x in e}
+        left = {e: w for e, w in left.items() if not gone & set(e)}
+    return out
+
+
+def test_matching_over_classes(spark, both):
+    """Pairs and rounds are those on edges; a class of copies takes one pass, not a round for every two."""
+    of, g = both
+    assert rows(classes.matching(of)) == rows(structure.node_matching(g, by="edge"))
+    assert classes.matching(of.where("false")).count() == 0
+    copies = spark.range(600).select("id", F.lit(1).cast("long").alias("grp"))
+    assert rows(classes.matching(copies)) == {(i, i + 1, i // 2 + 1) for i in range(0, 600, 2)}
+
+
+@pytest.mark.parametrize("seed", range(40))
+def test_pairs_of_classes_in_order(seed):
+    rng = random.Random(seed)
+    ids = rng.sample(range(500), 60)
+    sets = [rng.sample(ids[: rng.choice([20, 60])], rng.choice([2, 3, 6, 12])) for _ in range(rng.choice([4, 9, 20]))]
+    sets += [ids[20:34], ids[20:34], ids[18:40], ids[18:26] + ids[50:54], ids[30:60], ids[40:60]][: rng.randrange(7)]
+    lines, weight = {}, {}
+    for k, some in enumerate(sets):
+        for i in some:
+            lines.setdefault(i, set()).add(k)
+    for a in lines:
+        for b in lines:
+            if a < b and lines[a] & lines[b]:
+                weight[a, b] = len(lines[a] & lines[b])
+    name = {i: min(j for j in lines if lines[j] == lines[i]) for i in lines}
+    pairs = {(w, name[a], name[b]) if name[a] <= name[b] else (w, name[b], name[a]) for (a, b), w in weight.items()}
+    stream = [(None, name[i], i) for i in lines] + sorted(pairs, key=lambda x: -x[0])
+    size = rng.choice([3, 50, 10_000])
+    batches = [pa.RecordBatch.from_arrays([pa.array(x, pa.int64()) for x in zip(*stream[at : at + size], strict=True)], ["level", "a", "b"]) for at in range(0, len(stream), size)]
+    got = [tuple(r.values()) for b in classes._matched(iter(batches)) for r in b.to_pylist()]
+    assert len(got) == len(set(got)) and set(got) == preferred(weight)
