@@ -176,3 +176,12 @@ def test_pairs_of_classes_in_order(seed):
     batches = [pa.RecordBatch.from_arrays([pa.array(x, pa.int64()) for x in zip(*stream[at : at + size], strict=True)], ["level", "a", "b"]) for at in range(0, len(stream), size)]
     got = [tuple(r.values()) for b in classes._matched(iter(batches)) for r in b.to_pylist()]
     assert len(got) == len(set(got)) and set(got) == preferred(weight)
+
+
+def test_wide_groups_grow_with_their_members(spark):
+    """Classes of one wide group: as many rows as classes, where the pairs grow with the square."""
+    of = spark.range(400).select("id", F.lit(1).cast("long").alias("grp")).unionByName(spark.range(400).select("id", (F.col("id") + 2).alias("grp")))
+    of = of.unionByName(spark.range(400).select((F.col("id") + 1000).alias("id"), (F.col("id") + 2).alias("grp")))
+    c = classes.twins(of)
+    assert c.bundles.near.count() == 1 and c.bundles.rest.count() < 5 * 400
+    assert rows(classes.degree_distribution(c)) == {(400, 400), (1, 400)}
