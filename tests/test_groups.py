@@ -178,6 +178,23 @@ def test_pairs_of_classes_in_order(seed):
     assert len(got) == len(set(got)) and set(got) == preferred(weight)
 
 
+@pytest.mark.parametrize("wide", [1, 3, 64])
+def test_wide_groups_meet_over_bundles(both, monkeypatch, wide):
+    """Sums over neighbours never make the pairs of classes, and none is counted twice where wide and other groups overlap."""
+    monkeypatch.setattr(classes, "WIDE", wide)
+    of, g = both
+    c = classes.twins(of)
+    near = lambda df: {r[0]: pytest.approx(tuple(r[1:]), abs=1e-9) for r in df.collect()}
+    plain = lambda df: {r[0]: tuple(r[1:]) for r in df.collect()}
+    assert rows(classes.degree_distribution(c)) == rows(structure.degree_distribution(g.edges))
+    assert plain(classes.pagerank(c, 2)) == near(ranking.pagerank(g, iters=2))
+    assert plain(classes.hits(c, 2)) == near(ranking.hits(g, iters=2).select("id", "hub", "authority"))
+    labels = g.nodes.select("id", (F.col("id") * 7 % 5).alias("label"))
+    assert rows(classes.majority_labels(c, labels, 3)) == rows(structure.majority_labels(g, labels, 3).select("id", "label"))
+    assert "pairs" not in vars(c)
+    assert (c.bundles.of.count() > 0) == (wide < 64)
+
+
 def test_wide_groups_grow_with_their_members(spark):
     """Classes of one wide group: as many rows as classes, where the pairs grow with the square."""
     of = spark.range(400).select("id", F.lit(1).cast("long").alias("grp")).unionByName(spark.range(400).select("id", (F.col("id") + 2).alias("grp")))
