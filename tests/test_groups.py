@@ -202,3 +202,30 @@ def test_wide_groups_grow_with_their_members(spark):
     c = classes.twins(of)
     assert c.bundles.near.count() == 1 and c.bundles.rest.count() < 5 * 400
     assert rows(classes.degree_distribution(c)) == {(400, 400), (1, 400)}
+
+
+@pytest.mark.parametrize("wide, part", [(1, 2), (3, 256)])
+def test_pairs_over_bundles(both, monkeypatch, wide, part):
+    """Pairs come once from bundles or from classes, with all their common groups, also where a pair has wide and other groups in common."""
+    monkeypatch.setattr(classes, "WIDE", wide)
+    monkeypatch.setattr(classes, "PART", part)
+    monkeypatch.setattr(classes, "DEALT", 50)
+    of, g = both
+    each = lambda df: sorted(tuple(r) for r in df.collect())
+    assert each(classes.edges(of)) == each(g.edges.select("src", "dst", "ew"))
+    c = classes.alike(of)
+    assert each(c.spread(c.members).select("src", "dst")) == each(g.edges.select("src", "dst"))
+    a, b = c.sets.select("grp", F.col("class").alias("src")), c.sets.select("grp", F.col("class").alias("dst"))
+    met = a.join(b, "grp").groupBy("src", "dst").agg(F.count("*").alias("ew")).join(c.sizes, F.col("src") == F.col("class")).where("src <> dst or w > 1")
+    assert each(c.pairs) == each(met.select("src", "dst", "ew"))
+
+
+def test_a_wide_group_makes_no_pairs_of_classes(spark, monkeypatch):
+    """400 classes in one group and 400 groups of two: what is written before the pairs of nodes grows with the classes."""
+    of = spark.range(400).select("id", F.lit(1).cast("long").alias("grp")).unionByName(spark.range(400).select("id", (F.col("id") + 2).alias("grp")))
+    of = of.unionByName(spark.range(400).select((F.col("id") + 1000).alias("id"), (F.col("id") + 2).alias("grp")))
+    seen, write = [], classes.cut
+    monkeypatch.setattr(classes, "cut", lambda df: seen.append(out := write(df)) or out)
+    made = classes.edges(of)
+    assert max(df.count() for df in seen) <= 1600
+    assert made.count() == 400 * 399 + 800
