@@ -213,6 +213,8 @@ def test_pairs_over_bundles(both, monkeypatch, wide, part):
     of, g = both
     each = lambda df: sorted(tuple(r) for r in df.collect())
     assert each(classes.edges(of)) == each(g.edges.select("src", "dst", "ew"))
+    c = classes.twins(of)
+    assert each(classes.kcore_pairs(c, 8)) == each(structure.kcore(g, 8))
     c = classes.alike(of)
     assert each(c.spread(c.members).select("src", "dst")) == each(g.edges.select("src", "dst"))
     a, b = c.sets.select("grp", F.col("class").alias("src")), c.sets.select("grp", F.col("class").alias("dst"))
@@ -229,3 +231,13 @@ def test_a_wide_group_makes_no_pairs_of_classes(spark, monkeypatch):
     made = classes.edges(of)
     assert max(df.count() for df in seen) <= 1600
     assert made.count() == 400 * 399 + 800
+
+
+def test_pairs_of_a_core_are_dealt_over_tasks(spark, monkeypatch):
+    """400 nodes in one group, each with a group of its own: their pairs are made by several tasks, and each once."""
+    of = spark.range(400).select("id", F.lit(1).cast("long").alias("grp")).unionByName(spark.range(400).select("id", (F.col("id") + 2).alias("grp")))
+    monkeypatch.setattr(classes, "PART", 32)
+    monkeypatch.setattr(classes, "DEALT", 20_000, raising=False)
+    made = classes.kcore_pairs(classes.alike(of), 5).select("src", "dst", F.spark_partition_id().alias("task"))
+    assert made.select("task").distinct().count() >= 4
+    assert made.select("src", "dst").distinct().count() == made.count() == 400 * 399
