@@ -241,3 +241,13 @@ def test_pairs_of_a_core_are_dealt_over_tasks(spark, monkeypatch):
     made = classes.kcore_pairs(classes.alike(of), 5).select("src", "dst", F.spark_partition_id().alias("task"))
     assert made.select("task").distinct().count() >= 4
     assert made.select("src", "dst").distinct().count() == made.count() == 400 * 399
+
+
+@pytest.mark.parametrize("wide, k", [(3, 4), (1, 5), (64, 4)])
+def test_trusses_count_open_pairs_alone(both, monkeypatch, wide, k):
+    """The truss of a graph on edges, with and without wide groups; triangles of classes are not listed."""
+    of, g = both
+    monkeypatch.setattr(classes, "WIDE", wide, raising=False)
+    monkeypatch.setattr(classes, "_closed", None)
+    made = classes.ktruss(classes.twins(of), k).collect()
+    assert len(made) == len(set(made)) and {tuple(r) for r in made} == rows(structure.ktruss(g, k))
